@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table, texts
 
 SPACE = "▁"
-REMEMBERED = 300_000  # runs, and as many words, kept by a Python worker
+REMEMBERED = 600_000  # runs, and as many words, in each of the two generations that a Python worker keeps
 OUT = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, checked boolean"
 
 
@@ -39,8 +39,11 @@ class Agenda:
         if any(SPACE in p.lstrip(SPACE) for p in self.ids):
             raise ValueError("this vocabulary has pieces that reach over a space")
         self.words = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+").findall
+        self.rank = {p: -scores[i] for p, i in self.ids.items()}
+        self.seen = [p.replace(SPACE, " ") for p in pieces]
         self.runs: dict[str, tuple[int, ...]] = {}
         self.known: dict[str, tuple[str, int, str]] = {}
+        self.old_runs, self.old_known = {}, {}
 
     @classmethod
     def from_model(cls, path: str) -> Agenda:
@@ -60,11 +63,8 @@ class Agenda:
         symbols: list[str | None] = list(run)
         n = len(symbols)
         left, right = list(range(-1, n - 1)), list(range(1, n + 1))
-        ids, scores, agenda = self.ids, self.scores, []
-        for i in range(n - 1):
-            k = ids.get(run[i : i + 2])
-            if k is not None:
-                agenda.append((-scores[k], i, i + 1, 2))
+        ids, rank = self.ids, self.rank
+        agenda = [(k, i, i + 1, 2) for i in range(n - 1) if (k := rank.get(run[i : i + 2])) is not None]
         heapq.heapify(agenda)
         while agenda:
             _, i, j, size = heapq.heappop(agenda)
@@ -75,14 +75,14 @@ class Agenda:
             right[i] = after = right[j]
             if after < n:
                 left[after] = i
-                k = ids.get(whole + symbols[after])
+                k = rank.get(whole + symbols[after])
                 if k is not None:
-                    heapq.heappush(agenda, (-scores[k], i, after, size + len(symbols[after])))
+                    heapq.heappush(agenda, (k, i, after, size + len(symbols[after])))
             before = left[i]
             if before >= 0:
-                k = ids.get(symbols[before] + whole)
+                k = rank.get(symbols[before] + whole)
                 if k is not None:
-                    heapq.heappush(agenda, (-scores[k], before, i, size + len(symbols[before])))
+                    heapq.heappush(agenda, (k, before, i, size + len(symbols[before])))
         out: list[int] = []
         for s in symbols:
             if s is not None:
@@ -92,28 +92,35 @@ class Agenda:
 
     def word(self, word: str) -> tuple[str, int, str]:
         """A word's ids joined by commas, their number, and what they decode to."""
+        got = self.old_known.get(word)
+        if got is not None:
+            self.known[word] = got
+            return got
         joins, runs, at = self.joins, self.runs, 0
         ids: list[int] = []
         for i in range(1, len(word) + 1):
             if i == len(word) or word[i - 1 : i + 1] not in joins:
                 got = runs.get(run := word[at:i])
                 if got is None:
-                    got = self.merge(run)
+                    got = self.old_runs.get(run) or self.merge(run)
                     if len(run) <= 40:
                         if len(runs) >= REMEMBERED:
-                            runs.clear()
+                            self.old_runs, self.runs = runs, {}
+                            runs = self.runs
                         runs[run] = got
                 ids.extend(got)
                 at = i
         got = (",".join(map(str, ids)), len(ids), self.surface(ids))
         if len(word) <= 80:
             if len(self.known) >= REMEMBERED:
-                self.known.clear()
+                self.old_known, self.known = self.known, {}
             self.known[word] = got
         return got
 
     def surface(self, ids: list[int]) -> str:
         """The text of ids, before the space that encoding put in front is taken away."""
+        if self.byte_of.keys().isdisjoint(ids):
+            return "".join([self.seen[i] for i in ids])
         out, held = [], bytearray()
         for i in ids:
             if i in self.byte_of:
@@ -122,10 +129,10 @@ class Agenda:
             if held:
                 out.append(held.decode("utf-8", "replace"))
                 held.clear()
-            out.append(self.pieces[i])
+            out.append(self.seen[i])
         if held:
             out.append(held.decode("utf-8", "replace"))
-        return "".join(out).replace(SPACE, " ")
+        return "".join(out)
 
     def parts(self, text: str) -> list[tuple[str, int, str]]:
         if not text:
@@ -153,7 +160,7 @@ def _load(path: str):
     return _KEPT[path]
 
 
-def encode_decode(docs: DataFrame, model: str, check_every: int = 16) -> DataFrame:
+def encode_decode(docs: DataFrame, model: str, check_every: int = 64) -> DataFrame:
     """Digests of every document's ids and of what they decode to.
 
     In each Arrow batch every check_every-th text is encoded and decoded by the library too;
