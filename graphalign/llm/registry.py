@@ -7,7 +7,8 @@ from .jaccard_join import OP3_SQL, op3_jaccard_join
 from .pii import op8_pii
 from .sentencepiece_bpe import op6_sentencepiece
 from .sharding import op10_sharding
+from .toxicity import op2_toxicity
 from .url_filter import OP9_SQL, op9_url_filter
 
-QUERIES = {"op3_jaccard_join": op3_jaccard_join, "op5_decontaminate": op5_decontaminate, "op6_sentencepiece": op6_sentencepiece, "op8_pii": op8_pii, "op9_url_filter": op9_url_filter, "op10_sharding": op10_sharding}
+QUERIES = {"op2_toxicity": op2_toxicity, "op3_jaccard_join": op3_jaccard_join, "op5_decontaminate": op5_decontaminate, "op6_sentencepiece": op6_sentencepiece, "op8_pii": op8_pii, "op9_url_filter": op9_url_filter, "op10_sharding": op10_sharding}
 SQL = {"op3_jaccard_join": OP3_SQL, "op5_decontaminate": OP5_SQL, "op9_url_filter": OP9_SQL}
