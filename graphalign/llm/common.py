@@ -19,8 +19,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+BATCH_ROWS = 1_000
+
+
 def texts(docs: DataFrame) -> DataFrame:
-    """doc_id and the whole text as UTF-8 bytes; a null text counts as empty, other columns go."""
+    """doc_id and the whole text as UTF-8 bytes; a null text counts as empty, other columns go.
+
+    Texts go to Python in Arrow batches of BATCH_ROWS rows at most, as the buffers of larger
+    ones would cost executors hundreds of MB.
+    """
+    conf, key = docs.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(key)) <= BATCH_ROWS:
+        conf.set(key, str(BATCH_ROWS))
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).cast("binary").alias("text"))
 
 
@@ -70,7 +80,7 @@ class Scratch:
 class WordHash(dict):
     """64-bit hashes of words, kept for words seen lately; emptied when it is full."""
 
-    def __init__(self, most: int = 400_000):
+    def __init__(self, most: int = 100_000):
         super().__init__()
         self.most = most
 

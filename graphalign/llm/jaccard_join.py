@@ -32,7 +32,7 @@ from .components import components
 SHINGLE = 5
 TABLE_ROWS = 1 << 17  # most entries of the table of frequent tokens, which is broadcast (2 MB); it only shapes the order
 LOCAL_LEAST = 3  # times that a token must occur in CHUNK tokens of one task to be counted
-CHUNK = 3_000_000
+CHUNK = 1_000_000
 TRIPLES = 1024  # documents from which a token is used in threes
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
@@ -70,7 +70,7 @@ def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 s = shingles(raw.as_py(), memo)
                 if not len(s) or (k := node_of(s)) in seen:
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= 100_000:
                     seen.clear()
                 seen.add(k)
                 held.append(s)
@@ -165,7 +165,7 @@ def profile(docs: DataFrame, common) -> DataFrame:
                     one.append(None)
                     more.append(None)
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= 100_000:
                     seen.clear()
                 seen.add(k)
                 a, b = signatures(s, tokens, count)
