@@ -8,13 +8,9 @@ import tempfile
 import uuid
 
 import numpy as np
-import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-MASK = (1 << 64) - 1
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -77,21 +73,60 @@ class Scratch:
         return self.spark.read.schema(df.schema).parquet(path)
 
 
-class WordHash(dict):
-    """64-bit hashes of words, kept for words seen lately; emptied when it is full."""
+class Words:
+    """64-bit hashes of the words of many texts at once, straight from an Arrow column's bytes.
 
-    def __init__(self, most: int = 100_000):
-        super().__init__()
-        self.most = most
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= self.most:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
+    keep: for each of the 256 bytes the byte that it counts as, or None if it stands between
+    words.  A word's hash is the sum of its bytes' random numbers times powers of an odd base,
+    mixed with its length; a running sum over the bytes gives those of all words together.
+    """
 
-    def array(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+    SEGMENT = 1 << 20  # bytes worked at a time; one longer text is worked alone
+
+    def __init__(self, keep: list[int | None]):
+        number = np.random.default_rng(20240229).integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
+        self.value = np.array([0 if k is None else number[k] for k in keep], np.uint64)
+        self.powers = self.inverse = np.ones(1, np.uint64)
+
+    def _grow(self, n: int) -> None:
+        if len(self.powers) < n:
+            base, n = 0x9E3779B97F4A7C15, max(n, self.SEGMENT)
+            self.powers = np.cumprod(np.r_[np.uint64(1), np.full(n - 1, base, np.uint64)], dtype=np.uint64)
+            self.inverse = np.cumprod(np.r_[np.uint64(1), np.full(n - 1, pow(base, -1, 1 << 64), np.uint64)], dtype=np.uint64)
+
+    def __call__(self, column) -> list[np.ndarray]:
+        """A row of word hashes for each text of a binary column without nulls."""
+        n, kind = len(column), np.int64 if str(column.type).startswith("large") else np.int32
+        _, offsets, data = column.buffers()
+        at = np.frombuffer(offsets, kind)[column.offset : column.offset + n + 1].astype(np.int64)
+        raw = np.frombuffer(data, np.uint8) if data is not None and data.size else np.empty(0, np.uint8)
+        out: list[np.ndarray] = []
+        i = 0
+        while i < n:
+            j = max(i + 1, int(np.searchsorted(at, at[i] + self.SEGMENT, "right")) - 1)
+            out.extend(self._segment(raw[at[i] : at[j]], at[i : j + 1] - at[i]))
+            i = j
+        return out
+
+    def _segment(self, raw: np.ndarray, at: np.ndarray) -> list[np.ndarray]:
+        if len(raw) == 0:
+            return [np.empty(0, np.uint64)] * (len(at) - 1)
+        self._grow(len(raw))
+        v = self.value[raw]
+        inside = v != 0
+        edge = np.zeros(len(raw) + 1, bool)
+        edge[at] = True
+        starts = inside.copy()
+        starts[1:] &= ~inside[:-1] | edge[1:-1]
+        ends = inside.copy()
+        ends[:-1] &= ~inside[1:] | edge[1:-1]
+        a, b = np.flatnonzero(starts), np.flatnonzero(ends)
+        v *= self.powers[: len(v)]
+        total = np.cumsum(v, dtype=np.uint64)
+        h = total[b] - np.where(a > 0, total[a - 1], np.uint64(0))
+        h = mix(h * self.inverse[a] + (b - a + 1).astype(np.uint64))
+        cut = np.searchsorted(a, at)
+        return [h[cut[k] : cut[k + 1]] for k in range(len(at) - 1)]
 
 
 def mix(x: np.ndarray) -> np.ndarray:

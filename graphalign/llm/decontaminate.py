@@ -20,19 +20,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WordHash, grams, table, texts
+from .common import Words, grams, table, texts
 
 K, WINDOW = 5, 6
 SPAN = K + WINDOW - 1
 BLOCK_BYTES = 32_000_000  # of item texts in one broadcast index
 SPANS = "array<struct<start:int,end:int>>"
 
-#: Bytes outside words become spaces, A-Z lower case; bytes above 7F belong to words.
-_TO_WORDS = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b > 127 else 32 for b in range(256))
-
-
-def words(raw: bytes) -> list[bytes]:
-    return raw.translate(_TO_WORDS).split()
+#: Letters, digits and bytes above 7F belong to words, A-Z counts as lower case.
+WORDS = [b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b > 127 else None for b in range(256)]
 
 
 def winnow(h: np.ndarray, window: int = WINDOW) -> np.ndarray:
@@ -55,12 +51,10 @@ class Index:
     """Fingerprints of a block of items."""
 
     def __init__(self, items: list[tuple[int, bytes]]):
-        memo = WordHash()
         self.ids, self.words = [], []
         fps, owner, place = [], [], []
         short: dict[int, list[tuple[int, int]]] = {}
-        for item, raw in items:
-            w = memo.array(words(raw))
+        for (item, _), w in zip(items, Words(WORDS)(pa.array([raw for _, raw in items], pa.binary())), strict=True):
             if not len(w):
                 continue
             n = len(self.ids)
@@ -147,11 +141,10 @@ def find_hits(docs: DataFrame, items: DataFrame, most: int = BLOCK_BYTES) -> Dat
 
     def through(index):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            memo, x = WordHash(), index.value
+            hashes, x = Words(WORDS), index.value
             for batch in batches:
                 n, spans, items = [], [], []
-                for raw, s, i in zip(batch.column(1), batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
-                    w = memo.array(words(raw.as_py()))
+                for w, s, i in zip(hashes(batch.column(1)), batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
                     new, found = x.find(w)
                     n.append(len(w))
                     spans.append([{"start": a, "end": b} for a, b in union([(y["start"], y["end"]) for y in s] + new)] if new else s)

@@ -26,24 +26,26 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHash, grams, mix, table, texts
+from .common import Scratch, Words, grams, mix, table, texts
 from .components import components
 
 SHINGLE = 5
 TABLE_ROWS = 1 << 17  # most entries of the table of frequent tokens, which is broadcast (2 MB); it only shapes the order
 LOCAL_LEAST = 3  # times that a token must occur in CHUNK tokens of one task to be counted
-CHUNK = 1_000_000
+CHUNK = 2_500_000
 TRIPLES = 1024  # documents from which a token is used in threes
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
+SLICE = 0.3  # share of the tokens (those of the lowest hashes) that candidates are first compared on
 
 
-def shingles(raw: bytes, memo: WordHash) -> np.ndarray:
-    """The sorted distinct shingle hashes of a text."""
-    w = memo.array(raw.lower().split())
-    if len(w) == 0:
-        return np.empty(0, np.uint64)
-    return np.unique(grams(w, min(SHINGLE, len(w))))
+#: All bytes but white space belong to words, A-Z counts as lower case.
+WORDS = [None if b == 32 or 9 <= b <= 13 else b + 32 if 65 <= b <= 90 else b for b in range(256)]
+
+
+def shingles(w: np.ndarray) -> np.ndarray:
+    """The sorted distinct shingle hashes of a text's word hashes."""
+    return np.unique(grams(w, min(SHINGLE, len(w)))) if len(w) else w
 
 
 def node_of(s: np.ndarray) -> int:
@@ -57,7 +59,7 @@ def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, held, size = WordHash(), [], 0
+        hashes, held, size = Words(WORDS), [], 0
         seen: set[int] = set()
 
         def flush():
@@ -66,8 +68,8 @@ def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
             return pa.RecordBatch.from_arrays([pa.array(t.view(np.int64)), pa.array(n.astype(np.int64))], ["token", "n"])
 
         for batch in batches:
-            for raw in batch.column(1):
-                s = shingles(raw.as_py(), memo)
+            for w in hashes(batch.column(1)):
+                s = shingles(w)
                 if not len(s) or (k := node_of(s)) in seen:
                     continue
                 if len(seen) >= 100_000:
@@ -151,14 +153,14 @@ def profile(docs: DataFrame, common) -> DataFrame:
     """doc_id, size of its set, node (a hash of the set, null if it is empty), signatures; a task gives those of equal sets once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHash()
+        hashes = Words(WORDS)
         tokens, count = common.value
         seen: set[int] = set()
         kind = pa.list_(pa.int64())
         for batch in batches:
             n, node, one, more = [], [], [], []
-            for raw in batch.column(1):
-                s = shingles(raw.as_py(), memo)
+            for w in hashes(batch.column(1)):
+                s = shingles(w)
                 n.append(len(s))
                 node.append(k := node_of(s) if len(s) else None)
                 if k is None or k in seen:
@@ -194,8 +196,11 @@ def _fitting(pairs: DataFrame) -> DataFrame:
     return pairs.where("a is not null and 5 * least(na, nb) >= 4 * greatest(na, nb)").groupBy("a", "b").agg(F.first("na").alias("na"), F.first("nb").alias("nb"))
 
 
-def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
-    """node, set of the nodes in pairs.  Texts are read again through a filter of fixed size (512 kB), which passes every wanted one."""
+def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str, share: float) -> DataFrame:
+    """node, set of the nodes in pairs, or that share of each set with the lowest hashes.
+
+    Texts are read again through a filter of fixed size (1 MB), which passes every wanted one.
+    """
     ids = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(reps, "node").select("node", F.col("rep").alias("doc_id"))
     ids = scratch.put(ids, f"{name}-ids")
     bit = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(BITS))
@@ -204,25 +209,40 @@ def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch,
     for r in rows:
         filled[r.at] = r.b
     bits = docs.sparkSession.sparkContext.broadcast(filled)
+    last = np.uint64(int(share * 2**64)) if share < 1 else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, held = WordHash(), bits.value
+        hashes, held = Words(WORDS), bits.value
         for batch in batches:
             at = batch.column(2).to_numpy(zero_copy_only=False)
-            keep = np.flatnonzero(held[at >> 5] >> (at & 31) & 1)
-            sets = [shingles(batch.column(1)[k].as_py(), memo) for k in keep.tolist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep)), pa.array([node_of(s) if len(s) else None for s in sets], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["doc_id", "node", "set"])
+            keep = pa.array(np.flatnonzero(held[at >> 5] >> (at & 31) & 1))
+            sets = [shingles(w) for w in hashes(batch.column(1).take(keep))]
+            node = [node_of(s) if len(s) else None for s in sets]
+            if last is not None:
+                sets = [s[: np.searchsorted(s, last)] for s in sets]
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(keep), pa.array(node, pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["doc_id", "node", "set"])
 
     read = texts(docs).where("doc_id is not null").select("doc_id", "text", F.pmod(F.xxhash64(F.col("doc_id")), F.lit(BITS)).alias("bit"))
     found = read.mapInArrow(run, "doc_id long, node long, set array<long>").join(ids, ["doc_id", "node"])
-    return scratch.put(found.select("node", "set").dropDuplicates(["node"]), f"{name}-sets")
+    return scratch.put(found.select("node", "set"), f"{name}-sets")
 
 
-def _links(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Pairs whose sets have 100 * intersection >= 80 * union."""
+def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """pairs with the sizes of both sets and of what they share."""
     left, right = sets.select(F.col("node").alias("a"), F.col("set").alias("sa")), sets.select(F.col("node").alias("b"), F.col("set").alias("sb"))
-    both = F.size(F.array_intersect("sa", "sb"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", (100 * both >= 80 * (F.col("na") + F.col("nb") - both)).alias("linked")).where("linked").select("a", "b")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", F.size("sa").alias("la"), F.size("sb").alias("lb"), F.size(F.array_intersect("sa", "sb")).alias("both"))
+
+
+def links(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+    """Pairs whose sets have 100 * intersection >= 80 * union.
+
+    A linked set has a fifth of its tokens outside the other at most, so pairs of which a slice
+    alone has more than that go first; the others are compared on their whole sets.
+    """
+    part = _compared(pairs, _sets(docs, pairs, reps, scratch, f"{name}-slices", SLICE)).where("la - both <= na div 5 and lb - both <= nb div 5")
+    part = scratch.put(part.select("a", "b", "na", "nb"), f"{name}-likely")
+    whole = _compared(part, _sets(docs, part, reps, scratch, f"{name}-whole", 1.0))
+    return scratch.put(whole.where("100 * both >= 80 * (na + nb - both)").select("a", "b"), f"{name}-links")
 
 
 def join_documents(docs: DataFrame) -> DataFrame:
@@ -243,8 +263,8 @@ def join_documents(docs: DataFrame) -> DataFrame:
     met2 = scratch.put(stars.select("sig", "node", "n", "lo", "lo_n"), "met-joint")
     star2 = met2.select(F.col("lo").alias("a"), F.col("node").alias("b"), F.col("lo_n").alias("na"), F.col("n").alias("nb")).where("a < b")
     pairs = scratch.put(_fitting(_pairs(met).unionByName(_fitting(star2))), "pairs")
-    links = scratch.put(_links(pairs, _sets(docs, pairs, reps, scratch, "first")), "links")
-    roots = components(links, scratch, "first-cc")
+    linked = links(docs, pairs, reps, scratch, "first")
+    roots = components(linked, scratch, "first-cc")
 
     # signatures that still hold several components: all pairs between those
     rows = met.select("sig", "node", "n").unionByName(met2.select("sig", "node", "n")).join(roots, "node", "left").select("sig", "node", "n", F.coalesce("root", "node").alias("root"))
@@ -254,9 +274,9 @@ def join_documents(docs: DataFrame) -> DataFrame:
     cross = left.withColumnsRenamed({"node": "a", "n": "na", "root": "ra"}).join(other, "sig").where("a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb)")
     rest = scratch.put(_fitting(cross.select("a", "b", "na", "nb")).join(pairs.select("a", "b"), ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
-        more = scratch.put(_links(rest, _sets(docs, rest, reps, scratch, "rest")), "more")
+        more = links(docs, rest, reps, scratch, "rest")
         if not more.isEmpty():
-            roots = components(links.unionByName(more), scratch, "all-cc")
+            roots = components(linked.unionByName(more), scratch, "all-cc")
 
     named = reps.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = named.groupBy("root").agg(F.min("rep").alias("component_id"))
