@@ -13,6 +13,7 @@ the other; repeated rows are scored each; extra columns are ignored.
 from __future__ import annotations
 
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,7 +26,7 @@ from .common import table, texts
 BUCKETS = 1 << 16
 DIM = 4
 WINDOW = 48  # words
-SAMPLE = (1_200, 6_000)  # most toxic and most other labelled documents that are learnt from
+SAMPLE = (1_200, 4_000)  # most toxic and most other labelled documents that are learnt from
 RARE = 8  # n-grams of fewer windows keep a zero vector
 REMEMBERED = 400_000  # words in each of the two generations that a worker keeps
 
@@ -99,22 +100,24 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Mode
         share = float(y.mean()) if len(rows) else 0.5
         return Model(np.zeros(BUCKETS), float(np.log(max(share, 1e-3) / max(1 - share, 1e-3))))
     index: dict[bytes, int] = {}
-    tokens, starts, owner, sizes, at = [], [], [], [], 0
+    tokens, starts, owner, sizes = array("i"), [], [], []
     for d, (raw, _) in enumerate(rows):
-        ws = [index.setdefault(w, len(index)) for w in words(raw)]
-        tokens.extend(ws)
-        for i in range(0, len(ws), WINDOW):
-            starts.append(at + i)
+        at = len(tokens)
+        tokens.extend([index.setdefault(w, len(index)) for w in words(raw)])
+        for i in range(at, len(tokens), WINDOW):
+            starts.append(i)
             owner.append(d)
-            sizes.append(max(min(WINDOW, len(ws) - i), WINDOW // 2))
-        at += len(ws)
-    tokens, starts, owner, sizes = np.array(tokens, np.int64), np.array(starts, np.int64), np.array(owner, np.int64), np.array(sizes, np.float64)
-    window = np.repeat(np.arange(len(starts)), np.diff(np.append(starts, len(tokens))))
-    grams = [buckets(w) for w in index]
-    lens = np.array([len(g) for g in grams])
-    flat = np.array([b for g in grams for b in g], np.int64)
-    word = np.repeat(np.arange(len(grams)), lens)
-    often = np.bincount(flat, np.bincount(tokens, minlength=len(grams))[word], BUCKETS) >= RARE
+            sizes.append(max(min(WINDOW, len(tokens) - i), WINDOW // 2))
+    tokens, starts, owner, sizes = np.array(tokens), np.array(starts, np.int64), np.array(owner, np.int64), np.array(sizes, np.float64)
+    window = np.repeat(np.arange(len(starts), dtype=np.int32), np.diff(np.append(starts, len(tokens))))
+    flat, lens = array("i"), array("i")
+    for w in index:
+        flat.extend(own := buckets(w))
+        lens.append(len(own))
+    flat, lens = np.array(flat), np.array(lens)
+    grams = len(lens)
+    word = np.repeat(np.arange(grams, dtype=np.int32), lens)
+    often = np.bincount(flat, np.bincount(tokens, minlength=grams)[word], BUCKETS) >= RARE
     keep = often[flat]
     flat, word = flat[keep], word[keep]
     rng = np.random.default_rng(seed)
@@ -123,7 +126,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Mode
     first = np.flatnonzero(np.r_[True, owner[1:] != owner[:-1]])
     per_doc = 1 / np.bincount(owner, minlength=len(rows))[owner] / len(first)
     for step in range(1, steps + 1):
-        v = np.stack([np.bincount(word, e[flat, k], len(grams)) for k in range(DIM)], 1) / lens[:, None]
+        v = np.stack([np.bincount(word, e[flat, k], grams) for k in range(DIM)], 1) / lens[:, None]
         x = np.stack([np.add.reduceat(v[tokens, k], starts) for k in range(DIM)], 1) / sizes[:, None]
         z = x @ w.T + b
         p = np.exp(z - z.max(1, keepdims=True))
@@ -136,7 +139,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Mode
         g[np.arange(len(owner)), y[owner].astype(int)] -= 1
         g *= weight[:, None]
         gx = (g @ w) / sizes[:, None]
-        gv = np.stack([np.bincount(tokens, gx[window, k], len(grams)) for k in range(DIM)], 1) / lens[:, None]
+        gv = np.stack([np.bincount(tokens, gx[window, k], grams) for k in range(DIM)], 1) / lens[:, None]
         ge = np.stack([np.bincount(flat, gv[word, k], BUCKETS) for k in range(DIM)], 1)
         for p_, g_, (m1, m2), rate in zip((e, w, b), (ge, g.T @ x, g.sum(0)), state, (0.3, 0.2, 0.2), strict=True):
             m1 += 0.1 * (g_ - m1)
