@@ -1,7 +1,7 @@
 """Toxicity: subword-bag embeddings averaged into a linear softmax.
 
 A word is the mean of the vectors of its character n-grams and of itself (hashed buckets), a
-window the mean of its words, and two linear outputs give a softmax; buckets and outputs are
+window the mean over its places (equal words count once), and two linear outputs give a softmax; buckets and outputs are
 trained jointly in numpy.  A document counts by its worst window, so that length does not dilute
 it.  A misspelling that was never seen shares most n-grams with the word, hence its vector.
 
@@ -12,6 +12,7 @@ the other; repeated rows are scored each; extra columns are ignored.
 
 from __future__ import annotations
 
+import math
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -25,9 +26,9 @@ from .common import table, texts
 
 BUCKETS = 1 << 16
 DIM = 4
-WINDOW = 48  # words
+WINDOW = 16  # words; equal ones count once
 SAMPLE = (1_200, 4_000)  # most toxic and most other labelled documents that are learnt from
-RARE = 8  # n-grams of fewer windows keep a zero vector
+RARE = 6, 0.008  # n-grams keep a zero vector that occur less often than so many times and than in this share of the toxic documents
 REMEMBERED = 400_000  # words in each of the two generations that a worker keeps
 
 _LETTERS = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b > 127 else 32 for b in range(256))
@@ -80,35 +81,48 @@ class Model:
         self.known[w] = got
         return got
 
-    def score(self, raw: bytes) -> float:
-        ws = words(raw)
-        known = self.known
+    def odds(self, raw: bytes) -> float:
+        ws, known = words(raw), self.known
         at = -np.inf
-        if ws:
-            x = np.array([known[w] if w in known else self.word(w) for w in ws])
-            starts = np.arange(0, len(x), WINDOW)
-            sizes = np.diff(np.append(starts, len(x)))
-            at = float((np.add.reduceat(x, starts) / np.maximum(sizes, WINDOW // 2)).max())
-        z = self.bias + (at if ws else 0.0)
-        return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
-
+        for i in range(0, len(ws), WINDOW):
+            at = max(at, sum([known[w] if w in known else self.word(w) for w in set(ws[i : i + WINDOW])]))
+        return self.bias + (at / WINDOW if ws else 0.0)
 
-def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Model:
+    def score(self, raw: bytes) -> float:
+        return 1 / (1 + math.exp(-min(30.0, max(-30.0, self.odds(raw)))))
+
+
+def train(rows: list[tuple[bytes, int]], steps: int = 40) -> Model:
+    """A model whose bias is set on every fifth document, which is kept aside, so that its verdicts err least there."""
+    aside, rest = rows[::5], [r for i, r in enumerate(rows) if i % 5]
+    model = _train(rest, steps)
+    y = np.array([t for _, t in aside])
+    if len(y) == 0 or y.min() == y.max():
+        return model
+    odds = np.array([model.odds(raw) for raw, _ in aside])
+    order = np.argsort(odds, kind="stable")
+    wrong = np.r_[0, np.cumsum(np.where(y[order] == 1, 1, -1))] + (y == 0).sum()  # with the cut before each place
+    z = np.r_[odds[order[0]] - 1, odds[order], odds[order[-1]] + 1]
+    best = np.flatnonzero(wrong == wrong.min())
+    at = best[np.argmax(z[best + 1] - z[best])]  # the widest gap of those
+    return Model(model.weight, model.bias - float(z[at] + z[at + 1]) / 2)
+
+
+def _train(rows: list[tuple[bytes, int]], steps: int, seed: int = 7) -> Model:
     """Full-batch Adam over windows: first all windows of a document, then its worst one alone."""
     y = np.array([r[1] for r in rows], np.float64)
     if len(rows) == 0 or y.min() == y.max():
         share = float(y.mean()) if len(rows) else 0.5
         return Model(np.zeros(BUCKETS), float(np.log(max(share, 1e-3) / max(1 - share, 1e-3))))
     index: dict[bytes, int] = {}
-    tokens, starts, owner, sizes = array("i"), [], [], []
+    tokens, starts, owner = array("i"), [], []
     for d, (raw, _) in enumerate(rows):
-        at = len(tokens)
-        tokens.extend([index.setdefault(w, len(index)) for w in words(raw)])
-        for i in range(at, len(tokens), WINDOW):
-            starts.append(i)
+        ws = words(raw)
+        for i in range(0, len(ws), WINDOW):
+            starts.append(len(tokens))
             owner.append(d)
-            sizes.append(max(min(WINDOW, len(tokens) - i), WINDOW // 2))
-    tokens, starts, owner, sizes = np.array(tokens), np.array(starts, np.int64), np.array(owner, np.int64), np.array(sizes, np.float64)
+            tokens.extend([index.setdefault(w, len(index)) for w in sorted(set(ws[i : i + WINDOW]))])
+    tokens, starts, owner = np.array(tokens), np.array(starts, np.int64), np.array(owner, np.int64)
     window = np.repeat(np.arange(len(starts), dtype=np.int32), np.diff(np.append(starts, len(tokens))))
     flat, lens = array("i"), array("i")
     for w in index:
@@ -117,7 +131,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Mode
     flat, lens = np.array(flat), np.array(lens)
     grams = len(lens)
     word = np.repeat(np.arange(grams, dtype=np.int32), lens)
-    often = np.bincount(flat, np.bincount(tokens, minlength=grams)[word], BUCKETS) >= RARE
+    often = np.bincount(flat, np.bincount(tokens, minlength=grams)[word], BUCKETS) >= max(RARE[0], RARE[1] * y.sum())
     keep = often[flat]
     flat, word = flat[keep], word[keep]
     rng = np.random.default_rng(seed)
@@ -127,7 +141,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Mode
     per_doc = 1 / np.bincount(owner, minlength=len(rows))[owner] / len(first)
     for step in range(1, steps + 1):
         v = np.stack([np.bincount(word, e[flat, k], grams) for k in range(DIM)], 1) / lens[:, None]
-        x = np.stack([np.add.reduceat(v[tokens, k], starts) for k in range(DIM)], 1) / sizes[:, None]
+        x = np.stack([np.add.reduceat(v[tokens, k], starts) for k in range(DIM)], 1) / WINDOW
         z = x @ w.T + b
         p = np.exp(z - z.max(1, keepdims=True))
         p /= p.sum(1, keepdims=True)
@@ -138,7 +152,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40, seed: int = 7) -> Mode
         g = p.copy()
         g[np.arange(len(owner)), y[owner].astype(int)] -= 1
         g *= weight[:, None]
-        gx = (g @ w) / sizes[:, None]
+        gx = (g @ w) / WINDOW
         gv = np.stack([np.bincount(tokens, gx[window, k], grams) for k in range(DIM)], 1) / lens[:, None]
         ge = np.stack([np.bincount(flat, gv[word, k], BUCKETS) for k in range(DIM)], 1)
         for p_, g_, (m1, m2), rate in zip((e, w, b), (ge, g.T @ x, g.sum(0)), state, (0.3, 0.2, 0.2), strict=True):
