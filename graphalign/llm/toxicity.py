@@ -101,7 +101,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40) -> Model:
         return model
     odds = np.array([model.odds(raw) for raw, _ in aside])
     order = np.argsort(odds, kind="stable")
-    wrong = np.r_[0, np.cumsum(np.where(y[order] == 1, 1, -1))] + (y == 0).sum()  # with the cut before each place
+    wrong = np.r_[0, np.cumsum(np.where(y[order] == 1, 1, -2))] + 2 * (y == 0).sum()  # with the cut before each place
     z = np.r_[odds[order[0]] - 1, odds[order], odds[order[-1]] + 1]
     best = np.flatnonzero(wrong == wrong.min())
     at = best[np.argmax(z[best + 1] - z[best])]  # the widest gap of those
