@@ -17,6 +17,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -162,6 +163,25 @@ def find_hits(docs: DataFrame, items: DataFrame, most: int = BLOCK_BYTES) -> Dat
     return out
 
 
+def keep_clean(docs: DataFrame, items: DataFrame, most: int = BLOCK_BYTES) -> DataFrame:
+    """The documents without hit words, with all their columns; one pass a block, no shuffle."""
+    sc, at = docs.sparkSession.sparkContext, docs.columns.index("text")
+    texts(docs)  # for the size of Arrow batches
+
+    def without(index):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            hashes = Words(WORDS)
+            for batch in batches:
+                raw = pc.fill_null(batch.column(at), "").cast(pa.binary())
+                yield batch.filter(pa.array([not index.value.find(w)[0] for w in hashes(raw)], pa.bool_()))
+
+        return run
+
+    for block in blocks(items, most):
+        docs = docs.mapInArrow(without(sc.broadcast(Index(block))), docs.schema)
+    return docs
+
+
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     hits = find_hits(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     n_hit = F.aggregate("spans", F.lit(0).cast("long"), lambda n, s: n + s["end"] - s["start"])

@@ -284,6 +284,13 @@ def join_documents(docs: DataFrame) -> DataFrame:
     return base.select("doc_id", "n", "node").join(classes, "node", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def keep_one(docs: DataFrame) -> DataFrame:
+    """One document of each group of near duplicates (the smallest doc_id), with all columns; rows without doc_id stay."""
+    kept = join_documents(docs).where("doc_id = component_id").select("doc_id").distinct()
+    with_id = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return with_id.unionByName(docs.where("doc_id is null")).select(*docs.columns)
+
+
 def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return join_documents(table(spark, sf_dir, "documents"))
 

@@ -189,6 +189,22 @@ def encode_decode(docs: DataFrame, model: str, check_every: int = 64) -> DataFra
     return texts(docs).mapInArrow(run, OUT)
 
 
+def tokenize(docs: DataFrame, model: str) -> DataFrame:
+    """doc_id, ids and their number, and whether decoding gives the text back, for every whole text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        agenda, _ = _load(model)
+        for batch in batches:
+            ids, same = [], []
+            for raw in batch.column(1):
+                text = raw.as_py().decode("utf-8", "replace")
+                ids.append(own := agenda.encode(text))
+                same.append(agenda.decode(own) == text)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(i) for i in ids], pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)], ["doc_id", "n_tokens", "ids", "round_trip"])
+
+    return texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
+
+
 def default_model() -> str:
     from graphalign import _tokenizer_assets
 
