@@ -36,6 +36,8 @@ CHUNK = 2_500_000
 TRIPLES = 1024  # documents from which a token is used in threes
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
+MAP = 32  # longs of the bit map of a set; sets of FULL tokens and more have none
+FULL = 4_000
 SLICE = 0.3  # share of the tokens (those of the lowest hashes) that candidates are first compared on
 
 
@@ -149,8 +151,15 @@ def signatures(s: np.ndarray, common: np.ndarray, count: np.ndarray) -> tuple[np
     return rare, np.unique(np.concatenate(out)) if out else none
 
 
+def bit_map(s: np.ndarray) -> np.ndarray:
+    """One bit for each token's hash: bits that another map lacks are tokens that the other set lacks."""
+    out = np.zeros(MAP * 64, np.uint8)
+    out[(mix(s) % np.uint64(MAP * 64)).astype(np.int64)] = 1
+    return np.packbits(out).view(np.int64)
+
+
 def profile(docs: DataFrame, common) -> DataFrame:
-    """doc_id, size of its set, node (a hash of the set, null if it is empty), signatures; a task gives those of equal sets once."""
+    """doc_id, size of its set, node (a hash of the set, null if it is empty), signatures, bit map; a task gives those of equal sets once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = Words(WORDS)
@@ -158,7 +167,7 @@ def profile(docs: DataFrame, common) -> DataFrame:
         seen: set[int] = set()
         kind = pa.list_(pa.int64())
         for batch in batches:
-            n, node, one, more = [], [], [], []
+            n, node, one, more, bits = [], [], [], [], []
             for w in hashes(batch.column(1)):
                 s = shingles(w)
                 n.append(len(s))
@@ -166,6 +175,7 @@ def profile(docs: DataFrame, common) -> DataFrame:
                 if k is None or k in seen:
                     one.append(None)
                     more.append(None)
+                    bits.append(None)
                     continue
                 if len(seen) >= 100_000:
                     seen.clear()
@@ -173,9 +183,10 @@ def profile(docs: DataFrame, common) -> DataFrame:
                 a, b = signatures(s, tokens, count)
                 one.append(a.view(np.int64))
                 more.append(b.view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(one, kind), pa.array(more, kind)], ["doc_id", "n", "node", "single", "joint"])
+                bits.append(bit_map(s) if len(s) < FULL and len(a) + len(b) else None)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(one, kind), pa.array(more, kind), pa.array(bits, kind)], ["doc_id", "n", "node", "single", "joint", "bits"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, n long, node long, single array<long>, joint array<long>")
+    return texts(docs).mapInArrow(run, "doc_id long, n long, node long, single array<long>, joint array<long>, bits array<long>")
 
 
 def _starred(rows: DataFrame, *by: str) -> DataFrame:
@@ -266,12 +277,18 @@ def join_documents(docs: DataFrame) -> DataFrame:
     linked = links(docs, pairs, reps, scratch, "first")
     roots = components(linked, scratch, "first-cc")
 
-    # signatures that still hold several components: all pairs between those
-    rows = met.select("sig", "node", "n").unionByName(met2.select("sig", "node", "n")).join(roots, "node", "left").select("sig", "node", "n", F.coalesce("root", "node").alias("root"))
-    mixed = rows.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("sig")
-    left = scratch.put(rows.join(mixed, "sig", "left_semi").distinct(), "mixed")
-    other = left.select("sig", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("root").alias("rb"))
-    cross = left.withColumnsRenamed({"node": "a", "n": "na", "root": "ra"}).join(other, "sig").where("a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb)")
+    # Nodes that meet in a signature also share its smallest node, so that node's family holds all
+    # pairs.  Where a family still has several components, those are compared in full: first by
+    # bit maps in the join itself, which lets only promising pairs out.
+    member = met.select("lo", "node", "n").unionByName(met2.select("lo", "node", "n")).distinct()
+    rows = member.join(roots, "node", "left").select("lo", "node", "n", F.coalesce("root", "node").alias("root"))
+    mixed = rows.groupBy("lo").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("lo")
+    maps = base.where("bits is not null").select("node", "bits").dropDuplicates(["node"])
+    left = scratch.put(rows.join(mixed, "lo", "left_semi").join(maps, "node", "left"), "mixed")
+    other = left.withColumnsRenamed({"node": "b", "n": "nb", "root": "rb", "bits": "mb"})
+    lacks = lambda x, y: " + ".join(f"bit_count({x}[{i}] & ~{y}[{i}])" for i in range(MAP))
+    near = f"(ma is null or mb is null or (({lacks('ma', 'mb')}) <= na div 5 and ({lacks('mb', 'ma')}) <= nb div 5))"
+    cross = left.withColumnsRenamed({"node": "a", "n": "na", "root": "ra", "bits": "ma"}).join(other, "lo").where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {near}")
     rest = scratch.put(_fitting(cross.select("a", "b", "na", "nb")).join(pairs.select("a", "b"), ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
         more = links(docs, rest, reps, scratch, "rest")
