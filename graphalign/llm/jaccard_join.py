@@ -38,6 +38,7 @@ SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
 MAP = 32  # longs of the bit map of a set; sets of FULL tokens and more have none
 FULL = 4_000
+SHARED = "((4 * (na + nb) + 8) div 9)"  # tokens that linked sets of na and nb share at least
 SLICE = 0.3  # share of the tokens (those of the lowest hashes) that candidates are first compared on
 
 
@@ -111,7 +112,7 @@ def _combined(tokens: np.ndarray, k: int, tag: int) -> list[np.ndarray]:
     out = []
     for a in range(m - 2):
         x, y = i[i > a], j[i > a]
-        out.append(mix((tokens[a] * np.uint64(0x9E3779B97F4A7C15) + tokens[x]) * np.uint64(0x9E3779B97F4A7C15) + tokens[y] + np.uint64(tag + 1)))
+        out.append(mix((tokens[a : a + 1] * np.uint64(0x9E3779B97F4A7C15) + tokens[x]) * np.uint64(0x9E3779B97F4A7C15) + tokens[y] + np.uint64(tag + 1)))
     return out
 
 
@@ -247,10 +248,10 @@ def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 def links(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
     """Pairs whose sets have 100 * intersection >= 80 * union.
 
-    A linked set has a fifth of its tokens outside the other at most, so pairs of which a slice
-    alone has more than that go first; the others are compared on their whole sets.
+    Linked sets share SHARED tokens at least, so pairs go first of which a slice alone has more
+    outside the other set than that allows; the others are compared on their whole sets.
     """
-    part = _compared(pairs, _sets(docs, pairs, reps, scratch, f"{name}-slices", SLICE)).where("la - both <= na div 5 and lb - both <= nb div 5")
+    part = _compared(pairs, _sets(docs, pairs, reps, scratch, f"{name}-slices", SLICE)).where(f"la - both <= na - {SHARED} and lb - both <= nb - {SHARED}")
     part = scratch.put(part.select("a", "b", "na", "nb"), f"{name}-likely")
     whole = _compared(part, _sets(docs, part, reps, scratch, f"{name}-whole", 1.0))
     return scratch.put(whole.where("100 * both >= 80 * (na + nb - both)").select("a", "b"), f"{name}-links")
@@ -287,7 +288,7 @@ def join_documents(docs: DataFrame) -> DataFrame:
     left = scratch.put(rows.join(mixed, "lo", "left_semi").join(maps, "node", "left"), "mixed")
     other = left.withColumnsRenamed({"node": "b", "n": "nb", "root": "rb", "bits": "mb"})
     lacks = lambda x, y: " + ".join(f"bit_count({x}[{i}] & ~{y}[{i}])" for i in range(MAP))
-    near = f"(ma is null or mb is null or (({lacks('ma', 'mb')}) <= na div 5 and ({lacks('mb', 'ma')}) <= nb div 5))"
+    near = f"(ma is null or mb is null or (({lacks('ma', 'mb')}) <= na - {SHARED} and ({lacks('mb', 'ma')}) <= nb - {SHARED}))"
     cross = left.withColumnsRenamed({"node": "a", "n": "na", "root": "ra", "bits": "ma"}).join(other, "lo").where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {near}")
     rest = scratch.put(_fitting(cross.select("a", "b", "na", "nb")).join(pairs.select("a", "b"), ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
