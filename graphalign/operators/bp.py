@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.columns import bounded, damped
 from ..session import checkpointed
+from . import bounded as bounded_task
 from . import matching, score
 
 
@@ -91,15 +92,20 @@ def rounded(now: DataFrame, finish: int = matching.FINISH) -> DataFrame:
     return matching.dominant(now.select("eid", "u", "v", F.explode(sides).alias("s")).select("eid", "u", "v", "s.side", "s.m"), "m", 0.0, finish)
 
 
-def align(cand: DataFrame, pairs: DataFrame, alpha: float = 1.0, beta: float = 2.0, gamma: float = 0.9, iterations: int = 20, floor_zero: bool = True, damping_kind: str = "power", score_initial: bool = False, patience: int | None = None, fused: bool = True, seconds: float | None = None, overlap_only: bool = False) -> Result:
+def align(cand: DataFrame, pairs: DataFrame, alpha: float = 1.0, beta: float = 2.0, gamma: float = 0.9, iterations: int = 20, floor_zero: bool = True, damping_kind: str = "power", score_initial: bool = False, patience: int | None = None, fused: bool = True, seconds: float | None = None, overlap_only: bool = False, engine: str = "auto") -> Result:
     """Iterates, rounds after each update and keeps the best matching of any step (the earliest of equals, y before z).
 
-    Each generation is written to the checkpoint folder; two numbers a side reach the driver.
+    engine: tables (each generation is written to the checkpoint folder, two numbers a side reach
+    the driver), task (one task, for instances within bounded's limits), or auto, which checks them.
     """
     import time
 
     cand, pairs = checkpointed(cand), checkpointed(pairs)
     result, began, last = Result(None, 0.0), time.time(), 0
+    if engine == "task" or engine == "auto" and seconds is None and bounded_task.fits(cand, pairs):
+        weights = [damping(damping_kind, gamma, p) for p in range(1, iterations + 1)]
+        m, history = bounded_task.align(cand, pairs, alpha=alpha, beta=beta, weights=weights, floor_zero=floor_zero, overlap_only=overlap_only, score_initial=score_initial, patience=patience)
+        return Result(m, max([0.0, *(h[4] for h in history)]), history)
 
     def judge(m: DataFrame, p: int) -> None:
         nonlocal last

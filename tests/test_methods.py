@@ -58,13 +58,34 @@ def test_messages_of_three_iterations(spark, tiny):
 
 def test_alignment_reaches_the_optimum(spark, tiny):
     pairs = spark.createDataFrame(sorted(SQUARES), "e long, f long")
-    got = bp.align(tiny[2], pairs, gamma=0.95, iterations=2, floor_zero=False)
+    got = bp.align(tiny[2], pairs, gamma=0.95, iterations=2, floor_zero=False, engine="tables")
+    other = bp.align(tiny[2], pairs, gamma=0.95, iterations=2, floor_zero=False)
+    assert [(*h[:2], round(h[4], 9)) for h in got.history] == [(*h[:2], round(h[4], 9)) for h in other.history]
+    assert {r.eid for r in other.mapping.collect()} == {r.eid for r in got.mapping.collect()}
     best, ids = baselines.Local(CAND, sorted(SQUARES)).brute_force()
     assert round(got.best, 9) == round(best, 9) == 10.85
     assert {r.eid for r in got.mapping.collect()} == set(ids) == {1, 3, 4, 6}
     assert max(h[4] for h in got.history) == got.best
-    none = bp.align(tiny[2], pairs, beta=0)
-    assert {r.eid for r in none.mapping.collect()} == {1, 3, 5, 7}
+    for engine in ("tables", "task"):
+        none = bp.align(tiny[2], pairs, beta=0, engine=engine)
+        assert {r.eid for r in none.mapping.collect()} == {1, 3, 5, 7}
+
+
+def test_one_task_follows_the_twin():
+    import pandas as pd
+
+    from graphalign.operators import bounded
+
+    rng = random.Random(9)
+    for floor_zero in (False, True):
+        cand = sorted({(u * 20 + v, u, v, rng.choice([0.25, 0.5, 0.75, 1.0])) for u, v in ((rng.randrange(20), rng.randrange(20)) for _ in range(90))})
+        cand = list({c[0]: c for c in cand}.values())
+        ids = [c[0] for c in cand]
+        pairs = sorted({tuple(sorted(rng.sample(ids, 2))) for _ in range(150)})
+        got = bounded.solve(pd.DataFrame(cand, columns=["eid", "u", "v", "w"]), pd.DataFrame(pairs, columns=["e", "f"]), 1.0, 2.0, [0.5**p for p in range(1, 7)], floor_zero, False, False, None)
+        best, m = baselines.Local(cand, pairs).align(0.5, 6, floor_zero)
+        assert got[got.kind == "h"].objective.max() == best
+        assert set(got[got.kind == "m"].eid) == set(m)
 
 
 def test_matching_equals_greedy_and_is_half_of_the_optimum(spark):
