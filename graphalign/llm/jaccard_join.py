@@ -39,7 +39,6 @@ BITS = 1 << 22  # of the filter that picks the texts to read again
 MAP = 32  # longs of the bit map of a set; sets of FULL tokens and more have none
 FULL = 4_000
 SHARED = "((4 * (na + nb) + 8) div 9)"  # tokens that linked sets of na and nb share at least
-SLICE = 0.3  # share of the tokens (those of the lowest hashes) that candidates are first compared on
 
 
 #: All bytes but white space belong to words, A-Z counts as lower case.
@@ -200,61 +199,52 @@ def _starred(rows: DataFrame, *by: str) -> DataFrame:
 def _pairs(starred: DataFrame) -> DataFrame:
     """Distinct pairs of star and chain whose sizes allow a link."""
     ends = F.array(F.struct(F.col("lo").alias("a"), F.col("lo_n").alias("na")), F.struct(F.col("prev").alias("a"), F.col("prev_n").alias("na")))
-    flat = starred.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.explode(ends).alias("e")).select("e.a", "b", "e.na", "nb")
-    return _fitting(flat.where("a < b"))
+    return _fitting(starred.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.explode(ends).alias("e")).select("e.a", "b", "e.na", "nb"))
 
 
 def _fitting(pairs: DataFrame) -> DataFrame:
-    return pairs.where("a is not null and 5 * least(na, nb) >= 4 * greatest(na, nb)").groupBy("a", "b").agg(F.first("na").alias("na"), F.first("nb").alias("nb"))
+    return pairs.where("a < b and 5 * least(na, nb) >= 4 * greatest(na, nb)").select("a", "b").distinct()
 
 
-def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str, share: float) -> DataFrame:
-    """node, set of the nodes in pairs, or that share of each set with the lowest hashes.
+def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+    """node, set of the nodes in pairs, and of a few others.
 
     Texts are read again through a filter of fixed size (1 MB), which passes every wanted one.
     """
-    ids = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(reps, "node").select("node", F.col("rep").alias("doc_id"))
-    ids = scratch.put(ids, f"{name}-ids")
+    ids = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct().join(reps, "node").select(F.col("rep").alias("doc_id"))
     bit = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(BITS))
     rows = ids.select(bit.alias("bit")).selectExpr("cast(bit div 32 as int) AS at", "shiftleft(1L, cast(bit % 32 AS int)) AS b").groupBy("at").agg(F.bit_or("b").alias("b")).collect()
     filled = np.zeros(BITS // 32, np.int64)
     for r in rows:
         filled[r.at] = r.b
     bits = docs.sparkSession.sparkContext.broadcast(filled)
-    last = np.uint64(int(share * 2**64)) if share < 1 else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes, held = Words(WORDS), bits.value
         for batch in batches:
-            at = batch.column(2).to_numpy(zero_copy_only=False)
+            at = batch.column(1).to_numpy(zero_copy_only=False)
             keep = pa.array(np.flatnonzero(held[at >> 5] >> (at & 31) & 1))
-            sets = [shingles(w) for w in hashes(batch.column(1).take(keep))]
-            node = [node_of(s) if len(s) else None for s in sets]
-            if last is not None:
-                sets = [s[: np.searchsorted(s, last)] for s in sets]
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(keep), pa.array(node, pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["doc_id", "node", "set"])
+            sets = [s for s in map(shingles, hashes(batch.column(0).take(keep))) if len(s)]
+            yield pa.RecordBatch.from_arrays([pa.array([node_of(s) for s in sets], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["node", "set"])
 
-    read = texts(docs).where("doc_id is not null").select("doc_id", "text", F.pmod(F.xxhash64(F.col("doc_id")), F.lit(BITS)).alias("bit"))
-    found = read.mapInArrow(run, "doc_id long, node long, set array<long>").join(ids, ["doc_id", "node"])
-    return scratch.put(found.select("node", "set"), f"{name}-sets")
+    read = texts(docs).where("doc_id is not null").select("text", F.pmod(F.xxhash64(F.col("doc_id")), F.lit(BITS)).alias("bit"))
+    return scratch.put(read.mapInArrow(run, "node long, set array<long>"), f"{name}-sets")
 
 
-def _compared(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """pairs with the sizes of both sets and of what they share."""
-    left, right = sets.select(F.col("node").alias("a"), F.col("set").alias("sa")), sets.select(F.col("node").alias("b"), F.col("set").alias("sb"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "na", "nb", F.size("sa").alias("la"), F.size("sb").alias("lb"), F.size(F.array_intersect("sa", "sb")).alias("both"))
+def _near(x: str, y: str) -> str:
+    """Whether two bit maps leave room for SHARED common tokens; true without maps."""
+    lacks = lambda x, y: " + ".join(f"bit_count(m{x}[{i}] & ~m{y}[{i}])" for i in range(MAP))
+    return f"(m{x} is null or m{y} is null or (({lacks(x, y)}) <= n{x} - {SHARED} and ({lacks(y, x)}) <= n{y} - {SHARED}))"
 
 
-def links(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
-    """Pairs whose sets have 100 * intersection >= 80 * union.
-
-    Linked sets share SHARED tokens at least, so pairs go first of which a slice alone has more
-    outside the other set than that allows; the others are compared on their whole sets.
-    """
-    part = _compared(pairs, _sets(docs, pairs, reps, scratch, f"{name}-slices", SLICE)).where(f"la - both <= na - {SHARED} and lb - both <= nb - {SHARED}")
-    part = scratch.put(part.select("a", "b", "na", "nb"), f"{name}-likely")
-    whole = _compared(part, _sets(docs, part, reps, scratch, f"{name}-whole", 1.0))
-    return scratch.put(whole.where("100 * both >= 80 * (na + nb - both)").select("a", "b"), f"{name}-links")
+def links(docs: DataFrame, pairs: DataFrame, maps: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+    """Pairs whose sets have 100 * intersection >= 80 * union: those that bit maps cannot rule out are compared on their whole sets."""
+    side = lambda k: maps.toDF(k, f"n{k}", f"m{k}")
+    likely = scratch.put(pairs.join(side("a"), "a").join(side("b"), "b").where(_near("a", "b")).select("a", "b", "na", "nb"), f"{name}-likely")
+    sets = _sets(docs, likely, reps, scratch, name)
+    both = F.size(F.array_intersect("sa", "sb"))
+    met = likely.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
+    return scratch.put(met.where(100 * both >= 80 * (F.col("na") + F.col("nb") - both)).select("a", "b"), f"{name}-links")
 
 
 def join_documents(docs: DataFrame) -> DataFrame:
@@ -271,28 +261,26 @@ def join_documents(docs: DataFrame) -> DataFrame:
     # frequent tokens: stars within each part, then among the parts' smallest
     by_part = joint.groupBy("sig", "salt").agg(F.min(F.struct("node", "n")).alias("lo"), F.max("node").alias("hi"))
     spans = by_part.groupBy("sig").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).where("lo.node <> hi")
-    stars = joint.select("sig", "node", "n").distinct().join(spans.select("sig", "lo.node", "lo.n").toDF("sig", "lo", "lo_n"), "sig")
+    stars = joint.select("sig", "node", "n").join(spans.select("sig", "lo.node", "lo.n").toDF("sig", "lo", "lo_n"), "sig")
     met2 = scratch.put(stars.select("sig", "node", "n", "lo", "lo_n"), "met-joint")
-    star2 = met2.select(F.col("lo").alias("a"), F.col("node").alias("b"), F.col("lo_n").alias("na"), F.col("n").alias("nb")).where("a < b")
-    pairs = scratch.put(_fitting(_pairs(met).unionByName(_fitting(star2))), "pairs")
-    linked = links(docs, pairs, reps, scratch, "first")
+    star2 = met2.select(F.col("lo").alias("a"), F.col("node").alias("b"), F.col("lo_n").alias("na"), F.col("n").alias("nb"))
+    pairs = scratch.put(_pairs(met).unionByName(_fitting(star2)).distinct(), "pairs")
+    maps = scratch.put(base.where("single is not null").groupBy("node").agg(F.first("n").alias("n"), F.first("bits").alias("bits")), "maps")
+    linked = links(docs, pairs, maps, reps, scratch, "first")
     roots = components(linked, scratch, "first-cc")
 
     # Nodes that meet in a signature also share its smallest node, so that node's family holds all
     # pairs.  Where a family still has several components, those are compared in full: first by
     # bit maps in the join itself, which lets only promising pairs out.
-    member = met.select("lo", "node", "n").unionByName(met2.select("lo", "node", "n")).distinct()
-    rows = member.join(roots, "node", "left").select("lo", "node", "n", F.coalesce("root", "node").alias("root"))
+    member = met.select("lo", "node").unionByName(met2.select("lo", "node")).distinct()
+    rows = member.join(roots, "node", "left").select("lo", "node", F.coalesce("root", "node").alias("root"))
     mixed = rows.groupBy("lo").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("lo")
-    maps = base.where("bits is not null").select("node", "bits").dropDuplicates(["node"])
-    left = scratch.put(rows.join(mixed, "lo", "left_semi").join(maps, "node", "left"), "mixed")
-    other = left.withColumnsRenamed({"node": "b", "n": "nb", "root": "rb", "bits": "mb"})
-    lacks = lambda x, y: " + ".join(f"bit_count({x}[{i}] & ~{y}[{i}])" for i in range(MAP))
-    near = f"(ma is null or mb is null or (({lacks('ma', 'mb')}) <= na - {SHARED} and ({lacks('mb', 'ma')}) <= nb - {SHARED}))"
-    cross = left.withColumnsRenamed({"node": "a", "n": "na", "root": "ra", "bits": "ma"}).join(other, "lo").where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {near}")
-    rest = scratch.put(_fitting(cross.select("a", "b", "na", "nb")).join(pairs.select("a", "b"), ["a", "b"], "left_anti"), "rest")
+    left = scratch.put(rows.join(mixed, "lo", "left_semi").join(maps, "node").select("lo", "node", "root", "n", "bits"), "mixed")
+    one, other = left.toDF("lo", "a", "ra", "na", "ma"), left.toDF("lo", "b", "rb", "nb", "mb")
+    cross = one.join(other, "lo").where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {_near('a', 'b')}")
+    rest = scratch.put(_fitting(cross).join(pairs, ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
-        more = links(docs, rest, reps, scratch, "rest")
+        more = links(docs, rest, maps, reps, scratch, "rest")
         if not more.isEmpty():
             roots = components(linked.unionByName(more), scratch, "all-cc")
 
