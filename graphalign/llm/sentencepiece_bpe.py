@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table, texts
 
 SPACE = "▁"
-REMEMBERED = 600_000  # runs, and as many words, in each of the two generations that a Python worker keeps
+REMEMBERED = 300_000  # runs, and as many words, in each of the two generations that a Python worker keeps
 OUT = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, checked boolean"
 
 
