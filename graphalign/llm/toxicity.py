@@ -95,10 +95,10 @@ class Model:
 def train(rows: list[tuple[bytes, int]], steps: int = 40) -> Model:
     """A model whose bias is set on every fifth document, which is kept aside, so that its verdicts err least there."""
     aside, rest = rows[::5], [r for i, r in enumerate(rows) if i % 5]
+    if {t for _, t in aside} != {0, 1} or {t for _, t in rest} != {0, 1}:
+        return _train(rows, steps)
     model = _train(rest, steps)
     y = np.array([t for _, t in aside])
-    if len(y) == 0 or y.min() == y.max():
-        return model
     odds = np.array([model.odds(raw) for raw, _ in aside])
     order = np.argsort(odds, kind="stable")
     wrong = np.r_[0, np.cumsum(np.where(y[order] == 1, 1, -2))] + 2 * (y == 0).sum()  # with the cut before each place
