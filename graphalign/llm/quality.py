@@ -105,18 +105,25 @@ def logit(x: np.ndarray, w: np.ndarray) -> np.ndarray:
 
 
 def calibrate(z: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Slope and offset that turn log-odds into those of the labels (Platt), by Newton steps."""
-    a, b = 1.0, 0.0
+    """Slope and offset that turn log-odds into those of the labels (Platt), by Newton steps that are halved until they help."""
     goal = np.where(y == 1, (y.sum() + 1) / (y.sum() + 2), 1 / ((1 - y).sum() + 2))
-    for _ in range(50):
-        p = 1 / (1 + np.exp(-np.clip(a * z + b, -30, 30)))
-        r, s = p - goal, p * (1 - p) + 1e-9
-        h = np.array([[(s * z * z).sum() + 1e-3, (s * z).sum()], [(s * z).sum(), s.sum() + 1e-6]])
-        d = np.linalg.solve(h, [(r * z).sum() + 1e-3 * (a - 1), r.sum()])
-        a, b = a - d[0], b - d[1]
-        if abs(d).max() < 1e-8:
+
+    def loss(ab: np.ndarray) -> float:
+        t = ab[0] * z + ab[1]
+        return float((np.logaddexp(0, t) - goal * t).sum() + 0.5 * (ab[0] - 1) ** 2 + 0.05 * ab[1] ** 2)
+
+    ab = np.array([1.0, 0.0])
+    for _ in range(30):
+        p = 1 / (1 + np.exp(-np.clip(ab[0] * z + ab[1], -30, 30)))
+        r, s = p - goal, p * (1 - p)
+        h = np.array([[(s * z * z).sum() + 1, (s * z).sum()], [(s * z).sum(), s.sum() + 0.1]])
+        d, size = np.linalg.solve(h, [(r * z).sum() + ab[0] - 1, r.sum() + 0.1 * ab[1]]), 1.0
+        while size > 1e-4 and loss(ab - size * d) > loss(ab):
+            size /= 2
+        if size <= 1e-4 or abs(d).max() < 1e-8:
             break
-    return max(float(a), 0.0), float(b)
+        ab = ab - size * d
+    return max(float(ab[0]), 0.0), float(ab[1])
 
 
 class CoTrained:
