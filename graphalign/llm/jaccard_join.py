@@ -36,8 +36,7 @@ CHUNK = 2_500_000
 TRIPLES = 1024  # documents from which a token is used in threes
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
-MAP = 32  # longs of the bit map of a set; sets of FULL tokens and more have none
-FULL = 4_000
+MAP, DENSE = 32, 700  # longs of the bit map of a set of up to DENSE tokens; twice as many for each doubling beyond
 SHARED = "((4 * (na + nb) + 8) div 9)"  # tokens that linked sets of na and nb share at least
 
 
@@ -152,9 +151,15 @@ def signatures(s: np.ndarray, common: np.ndarray, count: np.ndarray) -> tuple[np
 
 
 def bit_map(s: np.ndarray) -> np.ndarray:
-    """One bit for each token's hash: bits that another map lacks are tokens that the other set lacks."""
-    out = np.zeros(MAP * 64, np.uint8)
-    out[(mix(s) % np.uint64(MAP * 64)).astype(np.int64)] = 1
+    """One bit for each token's hash: bits that another map lacks are tokens that the other set lacks.
+
+    A map folds onto one of half the length by joining its halves.
+    """
+    size = MAP * 64
+    while size * DENSE < len(s) * MAP * 64:
+        size *= 2
+    out = np.zeros(size, np.uint8)
+    out[(mix(s) % np.uint64(size)).astype(np.int64)] = 1
     return np.packbits(out).view(np.int64)
 
 
@@ -183,7 +188,7 @@ def profile(docs: DataFrame, common) -> DataFrame:
                 a, b = signatures(s, tokens, count)
                 one.append(a.view(np.int64))
                 more.append(b.view(np.int64))
-                bits.append(bit_map(s) if len(s) < FULL and len(a) + len(b) else None)
+                bits.append(bit_map(s))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(one, kind), pa.array(more, kind), pa.array(bits, kind)], ["doc_id", "n", "node", "single", "joint", "bits"])
 
     return texts(docs).mapInArrow(run, "doc_id long, n long, node long, single array<long>, joint array<long>, bits array<long>")
@@ -232,9 +237,12 @@ def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch,
 
 
 def _near(x: str, y: str) -> str:
-    """Whether two bit maps leave room for SHARED common tokens; true without maps."""
-    lacks = lambda x, y: " + ".join(f"bit_count(m{x}[{i}] & ~m{y}[{i}])" for i in range(MAP))
-    return f"(m{x} is null or m{y} is null or (({lacks(x, y)}) <= n{x} - {SHARED} and ({lacks(y, x)}) <= n{y} - {SHARED}))"
+    """Whether two bit maps leave room for SHARED common tokens.  Short maps are compared in compiled code."""
+    room = lambda x, y, lacks: f"{lacks(f'm{x}', f'm{y}')} <= n{x} - {SHARED} and {lacks(f'm{y}', f'm{x}')} <= n{y} - {SHARED}"
+    short = lambda p, q: "(" + " + ".join(f"bit_count({p}[{i}] & ~{q}[{i}])" for i in range(MAP)) + ")"
+    fold = lambda p, q: f"if(size({p}) > size({q}), zip_with(slice({p}, 1, size({p}) div 2), slice({p}, size({p}) div 2 + 1, size({p}) div 2), (s, t) -> s | t), {p})"
+    long = lambda p, q: f"aggregate(zip_with({fold(p, q)}, {fold(q, p)}, (s, t) -> bit_count(s & ~t)), 0, (n, b) -> n + b)"
+    return f"if(size(m{x}) = {MAP} and size(m{y}) = {MAP}, {room(x, y, short)}, {room(x, y, long)})"
 
 
 def links(docs: DataFrame, pairs: DataFrame, maps: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
