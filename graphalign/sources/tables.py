@@ -133,10 +133,9 @@ def attachment(spark: SparkSession, n: int, m: int = 3, seed: int = 1) -> DataFr
     A draw follows the chain of picks back (copying model), so every vertex is made on its own.
     """
     rows = spark.range(1, n).select(F.col("id").alias("src"), F.explode(F.sequence(F.lit(0), F.lit(m - 1))).alias("j"))
-    pick, target = F.col("src"), F.col("src")
+    rows = rows.withColumn("dst", F.col("src"))
     for hop in range(4):
-        draw = F.xxhash64(F.lit(seed), pick, F.col("j"), F.lit(hop))
-        go = (F.lit(True) if hop == 0 else F.pmod(F.shiftright(draw, 32), F.lit(2)) == 0) & (pick > 0)
-        pick = F.when(go, F.pmod(draw, F.greatest(pick, F.lit(1)))).otherwise(pick)
-        target = pick
-    return canonical(rows.select("src", target.alias("dst")))
+        rows = rows.withColumn("draw", F.xxhash64(F.lit(seed), "dst", "j", F.lit(hop)))
+        go = F.lit(True) if hop == 0 else (F.pmod(F.shiftright("draw", 32), F.lit(2)) == 0) & (F.col("dst") > 0)
+        rows = rows.withColumn("dst", F.when(go, F.pmod("draw", F.greatest("dst", F.lit(1)))).otherwise(F.col("dst")))
+    return canonical(rows.select("src", "dst"))
