@@ -13,7 +13,7 @@ from ..operators import baselines, bp, embed, matching, overlap, score, skew, sp
 from ..session import checkpointed
 from ..sources import tables as S
 from ..streaming import windows
-from . import alignment
+from . import alignment, costs
 
 ALPHA, BETA, GAMMA = 1.0, 2.0, 0.5  # of the runs on dyadic weights, which are exact
 
@@ -119,6 +119,19 @@ def bp_strength_unfused(s, d):
     return bp.strengths(edges, squares, ALPHA, BETA, fused=False).select("eid", "d")
 
 
+def read_volume(s, d):
+    """Rows of squares read for the strengths, by plan."""
+    i = instance(s, d)
+    rows = costs.read_volume(i.cand, checkpointed(_pairs(i)), BETA)
+    return s.createDataFrame(sorted(rows.items()), "plan string, n_rows long")
+
+
+def problem_size(s, d):
+    """Candidates, non-zeros of the square table, and the most of one row."""
+    i = instance(s, d)
+    return overlap.stats(checkpointed(_pairs(i)), i.cand)
+
+
 def other_max_row(s, d):
     return bp.other_max(instance(s, d).cand, "w", "u", "om").select("eid", "om")
 
@@ -453,7 +466,7 @@ QUERIES = GRAPHS | {
     for f in (
         permuted_graph, noisy_graph, unequal_pair, temporal_pair, embed_degree_profile, embed_walk_matrix, embed_proximity, embed_subspace, sinkhorn_step, procrustes_residual,
         knn_candidates, density_candidates, complete_candidates, prior_candidates, merge_candidates, filter_candidates, density_sweep,
-        overlap_pairs, overlap_row_degree, top_overlap_edges, bp_bound, bp_strength, bp_strength_unfused, other_max_row, other_max_col, bp_iter1, bp_pair_update, bp_iter3, bp_history, running_best, score_pivot, round_y_z,
+        overlap_pairs, overlap_row_degree, top_overlap_edges, bp_bound, bp_strength, bp_strength_unfused, read_volume, problem_size, other_max_row, other_max_col, bp_iter1, bp_pair_update, bp_iter3, bp_history, running_best, score_pivot, round_y_z,
         match_dominant, match_dominant_rounds, match_phase1, objective, degree_bins, lane_utilisation, baseline_nearest, baseline_nearest_matched, half_approx_ratio, align_given, align_end_to_end, align_vs_baseline,
         ncv_gs3, is_matching, node_accuracy, candidate_recall, neighbourhood_consistency, accuracy_by_label, accuracy_rollup, conserved_edges, lost_edges, unmatched_vertices,
         degree_cube, degree_quantiles, adjacency_lists, distinct_neighbours, rank_variants, cosine_pairs, line_shingles, href_extract, props_json, event_interval_pairs, event_asof, turn_graph, events_tumbling, events_sliding, events_session,

@@ -148,6 +148,8 @@ SELECT id, degree, mean_nbr, max_nbr, coalesce(triangles, 0) AS triangles FROM d
     "bp_bound": f"WITH {iterations(1)} SELECT e, f, greatest(0.0, least({BETA}, {BETA} + s_fe)) AS f_ef, greatest(0.0, least({BETA}, {BETA} + s_ef)) AS f_fe FROM q1",
     "bp_strength": f"WITH {iterations(1)} SELECT eid, d FROM c1",
     "bp_strength_unfused": f"WITH {iterations(1)} SELECT eid, d FROM c1",
+    "read_volume": f"WITH {base()} SELECT 'fused' AS plan, count(*) AS n_rows FROM sq UNION ALL SELECT 'unfused', 2 * count(*) FROM sq",
+    "problem_size": f"WITH {base()}, r AS (SELECT eid, count(*) AS k FROM (SELECT e AS eid FROM sq UNION ALL SELECT f FROM sq) GROUP BY eid) SELECT (SELECT count(*) FROM cand) AS candidates, (SELECT sum(k) FROM r)::BIGINT AS nonzeros, (SELECT max(k) FROM r) AS most",
     "other_max_row": f"WITH {base()} SELECT eid, {other('w', 'u')} AS om FROM cand",
     "other_max_col": f"WITH {base()} SELECT eid, {other('w', 'v')} AS om FROM cand",
     "bp_iter1": f"WITH {iterations(1)} SELECT eid, d, yc AS y, zc AS z FROM c1",
