@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
+import gc
 import shutil
 import tempfile
 import uuid
@@ -73,6 +75,28 @@ class Scratch:
         return self.spark.read.schema(df.schema).parquet(path)
 
 
+_HELD: dict[str, object] = {}
+
+
+def held(owner: str, make):
+    """What an operator keeps in a Python worker from task to task; it ends when another operator comes to the worker."""
+    if owner not in _HELD:
+        let_go()
+        _HELD[owner] = make()
+    return _HELD[owner]
+
+
+def let_go() -> None:
+    """Gives memory that an earlier operator held in this worker back to the machine."""
+    if _HELD:
+        _HELD.clear()
+        gc.collect()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):  # another C library: memory stays with the worker
+            pass
+
+
 class Words:
     """64-bit hashes of the words of many texts at once, straight from an Arrow column's bytes.
 
@@ -84,6 +108,7 @@ class Words:
     SEGMENT = 1 << 20  # bytes worked at a time; one longer text is worked alone
 
     def __init__(self, keep: list[int | None]):
+        let_go()
         number = np.random.default_rng(20240229).integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1)
         self.value = np.array([0 if k is None else number[k] for k in keep], np.uint64)
         self.powers = self.inverse = np.ones(1, np.uint64)

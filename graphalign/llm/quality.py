@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table, texts
+from .common import let_go, table, texts
 from .toxicity import remainder
 
 CONTENT = 512  # hashed features of words
@@ -49,6 +49,7 @@ class Content:
     """Turns texts into the content view; the last feature is the share of words equal to the one before."""
 
     def __init__(self):
+        let_go()
         self.known: dict[bytes, tuple[int, ...]] = {}
 
     def __call__(self, words: list[bytes]) -> np.ndarray:

@@ -19,7 +19,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import table, texts
+from .common import held, table, texts
 
 SPACE = "▁"
 REMEMBERED = 300_000  # runs, and as many words, in each of the two generations that a Python worker keeps
@@ -148,16 +148,11 @@ class Agenda:
         return text[1:] if self.dummy_prefix and text.startswith(" ") else text
 
 
-_KEPT: dict[str, tuple[Agenda, object]] = {}
-
-
 def _load(path: str):
     """Once a Python worker: the agenda and the library's processor."""
-    if path not in _KEPT:
-        import sentencepiece
+    import sentencepiece
 
-        _KEPT[path] = Agenda.from_model(path), sentencepiece.SentencePieceProcessor(model_file=path)
-    return _KEPT[path]
+    return held(f"sentencepiece {path}", lambda: (Agenda.from_model(path), sentencepiece.SentencePieceProcessor(model_file=path)))
 
 
 def encode_decode(docs: DataFrame, model: str, check_every: int = 64) -> DataFrame:
