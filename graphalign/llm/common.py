@@ -10,6 +10,7 @@ import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -90,11 +91,27 @@ def let_go() -> None:
     """Gives memory that an earlier operator held in this worker back to the machine."""
     if _HELD:
         _HELD.clear()
-        gc.collect()
-        try:
-            ctypes.CDLL("libc.so.6").malloc_trim(0)
-        except (OSError, AttributeError):  # another C library: memory stays with the worker
-            pass
+        trim()
+
+
+def trim() -> None:
+    """Returns free memory to the machine, where the C library can."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: memory stays with the worker
+        pass
+
+
+def trimmed(run):
+    """run(batches) for mapInArrow, whose worker keeps no free memory while later stages need it."""
+
+    def whole(batches):
+        yield from run(batches)
+        trim()
+
+    return whole
 
 
 class Words:

@@ -21,7 +21,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Words, grams, table, texts
+from .common import Words, grams, table, texts, trimmed
 
 K, WINDOW = 5, 6
 SPAN = K + WINDOW - 1
@@ -178,7 +178,7 @@ def keep_clean(docs: DataFrame, items: DataFrame, most: int = BLOCK_BYTES) -> Da
         return run
 
     for block in blocks(items, most):
-        docs = docs.mapInArrow(without(sc.broadcast(Index(block))), docs.schema)
+        docs = docs.mapInArrow(trimmed(without(sc.broadcast(Index(block)))), docs.schema)
     return docs
 
 

@@ -26,13 +26,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import Scratch, Words, grams, mix, table, texts
+from .common import Scratch, Words, grams, mix, table, texts, trimmed
 from .components import components
 
 SHINGLE = 5
 TABLE_ROWS = 1 << 17  # most entries of the table of frequent tokens, which is broadcast (2 MB); it only shapes the order
 LOCAL_LEAST = 3  # times that a token must occur in CHUNK tokens of one task to be counted
-CHUNK = 2_500_000
+CHUNK = 1_500_000
 TRIPLES = 1024  # documents from which a token is used in threes
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
@@ -84,7 +84,7 @@ def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
         if held:
             yield flush()
 
-    found = texts(docs).mapInArrow(run, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "token").limit(TABLE_ROWS).collect()
+    found = texts(docs).mapInArrow(trimmed(run), "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "token").limit(TABLE_ROWS).collect()
     t, n = np.array([r.token for r in found], np.int64).view(np.uint64), np.array([r.n for r in found], np.int64)
     order = np.argsort(t)
     return t[order], n[order]
@@ -191,7 +191,7 @@ def profile(docs: DataFrame, common) -> DataFrame:
                 bits.append(bit_map(s))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(node, pa.int64()), pa.array(one, kind), pa.array(more, kind), pa.array(bits, kind)], ["doc_id", "n", "node", "single", "joint", "bits"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, n long, node long, single array<long>, joint array<long>, bits array<long>")
+    return texts(docs).mapInArrow(trimmed(run), "doc_id long, n long, node long, single array<long>, joint array<long>, bits array<long>")
 
 
 def _starred(rows: DataFrame, *by: str) -> DataFrame:
@@ -233,7 +233,7 @@ def _sets(docs: DataFrame, pairs: DataFrame, reps: DataFrame, scratch: Scratch,
             yield pa.RecordBatch.from_arrays([pa.array([node_of(s) for s in sets], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["node", "set"])
 
     read = texts(docs).where("doc_id is not null").select("text", F.pmod(F.xxhash64(F.col("doc_id")), F.lit(BITS)).alias("bit"))
-    return scratch.put(read.mapInArrow(run, "node long, set array<long>"), f"{name}-sets")
+    return scratch.put(read.mapInArrow(trimmed(run), "node long, set array<long>"), f"{name}-sets")
 
 
 def _near(x: str, y: str) -> str:

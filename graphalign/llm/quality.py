@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import let_go, table, texts
+from .common import let_go, table, texts, trimmed
 from .toxicity import remainder
 
 CONTENT = 512  # hashed features of words
@@ -33,7 +33,7 @@ ROUNDS = 4
 SHARED = 150  # most documents of each class that one view gives the other in a round
 SURE = 0.95
 HELD = 5
-REMEMBERED = 200_000
+REMEMBERED = 100_000
 
 _SHAPE = bytes(65 if 65 <= b <= 90 else 97 if 97 <= b <= 122 or b > 127 else 57 if 48 <= b <= 57 else b for b in range(256))
 
@@ -206,7 +206,7 @@ def score(docs: DataFrame, model: CoTrained) -> DataFrame:
             odds = [1 / (1 + np.exp(-np.clip(z, -30, 30))) for z in held.value.log_odds(_features(rows))]
             yield pa.RecordBatch.from_arrays([batch.column(0), *map(pa.array, odds)], ["doc_id", "text_score", "meta_score", "score"])
 
-    return views(docs).mapInArrow(run, "doc_id long, text_score double, meta_score double, score double").withColumn("keep", F.col("score") >= 0.5)
+    return views(docs).mapInArrow(trimmed(run), "doc_id long, text_score double, meta_score double, score double").withColumn("keep", F.col("score") >= 0.5)
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
@@ -223,7 +223,7 @@ def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
             rows = zip(((t or "").encode() for t in get("text")), get("lang"), get("source"), strict=True)
             yield batch.filter(pa.array(held.value.log_odds(_features(rows))[2] >= 0))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(trimmed(run), docs.schema)
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,10 +19,10 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import held, table, texts
+from .common import held, table, texts, trimmed
 
 SPACE = "▁"
-REMEMBERED = 300_000  # runs, and as many words, in each of the two generations that a Python worker keeps
+REMEMBERED = 250_000  # runs, and as many words, in each of the two generations that a Python worker keeps
 OUT = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, checked boolean"
 
 
@@ -181,7 +181,7 @@ def encode_decode(docs: DataFrame, model: str, check_every: int = 64) -> DataFra
                     c.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.bool_()), strict=True)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "checked"])
 
-    return texts(docs).mapInArrow(run, OUT)
+    return texts(docs).mapInArrow(trimmed(run), OUT)
 
 
 def tokenize(docs: DataFrame, model: str) -> DataFrame:
@@ -197,7 +197,7 @@ def tokenize(docs: DataFrame, model: str) -> DataFrame:
                 same.append(agenda.decode(own) == text)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(i) for i in ids], pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)], ["doc_id", "n_tokens", "ids", "round_trip"])
 
-    return texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
+    return texts(docs).mapInArrow(trimmed(run), "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
 
 
 def default_model() -> str:
