@@ -223,6 +223,25 @@ def test_language_model_base_scores_and_gain(spark, docs, odd, none):
     assert gru_lm.score_documents(none, none).count() == 0
 
 
+def test_language_model_learns_from_every_training_document(spark, monkeypatch):
+    import pyspark.sql.functions as F
+
+    ids = spark.range(2_200).withColumnRenamed("id", "doc_id").where(gru_lm.trained_on(F.col("doc_id"))).orderBy(F.xxhash64("doc_id"), "doc_id").collect()
+    rng, words = np.random.default_rng(5), [f"w{k}" for k in range(12)]
+    # the 800 ids of the smallest hashes have words in any order, all others run through them in turn
+    rows = [(r.doc_id, " ".join(rng.choice(words, 24) if k < 800 else np.roll(words * 2, -(k % 12)))) for k, r in enumerate(ids)]
+    held = [(10_000 + k, " ".join(np.roll(words * 2, -k))) for k in range(12)]
+    train, docs = (spark.createDataFrame(x, "doc_id long, text string").coalesce(2) for x in (rows, held))
+    got = gru_lm.score_documents(docs, train).collect()
+    assert all(r.score > r.base_score + 0.1 * r.n_tokens for r in got)
+    voc = gru_lm.Vocabulary.of([(k + 1, 9) for k in range(30)], 270, 30)
+    n = sum(len(t.split()) + 1 for _, t in rows)
+    for few in (gru_lm.FEW, 1):  # every round takes all, or its share; no token is left out
+        monkeypatch.setattr(gru_lm, "FEW", few)
+        assert gru_lm.learned(train, spark.sparkContext.broadcast(voc), n)[1] == n * (gru_lm.ROUNDS if few > 1 else 1)
+    assert gru_lm.outputs_of(10**10) > gru_lm.outputs_of(10**8) > gru_lm.outputs_of(10**6)
+
+
 def test_network_is_a_distribution_and_its_gradient_is_right():
     v = gru_lm.Vocabulary.of([(i + 1, 50 - i) for i in range(30)], sum(50 - i for i in range(30)), 30)
     v.outputs, net = 30, gru_lm.Network(v)
