@@ -100,6 +100,22 @@ def orthogonal_polar(g: np.ndarray) -> np.ndarray:
     return u @ vt
 
 
+def gram(y: DataFrame) -> np.ndarray:
+    """The sum over all vectors of each with itself; a task sums up its own first."""
+
+    def run(batches):
+        total = 0
+        for p in batches:
+            x = np.stack(p["vec"].to_numpy()).astype(float) if len(p) else np.empty((0, 0))
+            total = total + x.T @ x if len(p) else total
+        if np.ndim(total):
+            yield pd.DataFrame({"g": [total.ravel()]})
+
+    rows = y.select("vec").mapInPandas(run, "g array<double>").collect()
+    total = np.sum([r.g for r in rows], axis=0)
+    return total.reshape((int(np.sqrt(total.size)),) * 2)
+
+
 def sinkhorn(cost: DataFrame, reg: float = 0.05, sweeps: int = 50) -> DataFrame:
     """u, v, p from u, v, cost: rows and columns scaled in turn until both sum to one."""
     p = cost.select("u", "v", F.exp(-F.col("cost") / reg).alias("p"))

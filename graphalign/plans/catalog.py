@@ -386,17 +386,17 @@ def sinkhorn_step(s, d):
 
 
 def procrustes_residual(s, d):
+    """Over all vectors: x' x comes from Spark, and x' (x q0) is that times q0."""
     import numpy as np
 
-    y = S.vectors(s, d)
-    x = np.array([r.vec for r in y.orderBy("id").limit(300).collect()])
-    q0 = embed.orthogonal_polar(np.random.default_rng(3).normal(size=(x.shape[1],) * 2))
-    q = embed.orthogonal_polar(x.T @ (x @ q0))
+    g = embed.gram(S.vectors(s, d))
+    q0 = embed.orthogonal_polar(np.random.default_rng(3).normal(size=g.shape))
+    q = embed.orthogonal_polar(g @ q0)
     return s.createDataFrame([(bool(np.abs(q.T @ q - np.eye(len(q))).max() < 1e-9), bool(np.abs(q - q0).max() < 1e-6))], "orthogonal boolean, recovered boolean")
 
 
 def half_approx_ratio(s, d):
-    c = instance(s, d).cand.where("u < 60 and v < 250").orderBy("eid").collect()
+    c = instance(s, d).cand.orderBy("eid").collect()
     r = score.approx_ratio([(x.u, x.v, x.w) for x in c])
     return s.createDataFrame([(bool(r >= 0.5), bool(r <= 1 + 1e-9))], "half boolean, bounded boolean")
 

@@ -199,3 +199,17 @@ def test_scores_of_the_truth_are_perfect(spark, tiny):
     assert all(r.mnc == 1.0 for r in score.neighbourhood(tiny[0], tiny[1], truth).collect())
     assert score.is_matching(truth).first()[0]
     assert not score.is_matching(truth.union(truth.limit(1))).first()[0]
+
+
+def test_rotation_and_ratio_queries_read_every_row(spark, smallest, tmp_path, monkeypatch):
+    from graphalign.plans import catalog
+
+    rng = np.random.default_rng(2)
+    # the first 300 vectors span one direction, so that a rotation cannot be had from them
+    rows = [(i, [1.0] + [0.0] * 5 if i < 300 else [float(t) for t in rng.normal(size=6)]) for i in range(400)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<double>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    assert tuple(catalog.procrustes_residual(spark, str(tmp_path)).first()) == (True, True)
+    seen = []
+    monkeypatch.setattr(score, "approx_ratio", lambda edges: seen.append(len(edges)) or 1.0)
+    catalog.half_approx_ratio(spark, smallest)
+    assert seen == [catalog.knn_candidates(spark, smallest).count()]
