@@ -11,7 +11,7 @@ from ..session import checkpointed
 from ..sources.tables import degrees, symmetric
 
 DENSE = 4_096  # most vertices for the dense factorisation on the driver
-LANDMARKS = 2_000  # most vertices of each side that the rotation is fitted on
+LANDMARKS = 2_000  # most vertices of each side that the rotation is fitted on, the first by structure
 
 
 def degree_profile(edges: DataFrame, vertices: DataFrame) -> DataFrame:
@@ -156,20 +156,24 @@ def fit_rotation(y1: np.ndarray, y2: np.ndarray, f1: np.ndarray | None = None, f
     return best[1], best[2], history
 
 
+def landmark_rows(y: DataFrame, f: DataFrame | None, landmarks: int) -> pd.DataFrame:
+    """id, vec and, with features f, those as f: the rows of the largest features, equal ones by the hash of the id."""
+    if f is None:
+        return y.select("id", "vec").orderBy(F.xxhash64("id")).limit(landmarks).toPandas()
+    own = y.select("id", "vec").join(f.select("id", F.transform("vec", lambda x: F.round(x, 6)).alias("r"), F.col("vec").alias("f")), "id")
+    return own.orderBy(F.desc("r"), F.xxhash64("id")).limit(landmarks).select("id", "vec", "f").toPandas()
+
+
 def subspace_align(y1: DataFrame, y2: DataFrame, init: str = "structural", f1: DataFrame | None = None, f2: DataFrame | None = None, landmarks: int = LANDMARKS, **how) -> tuple[DataFrame, DataFrame, np.ndarray]:
     """The first embedding rotated onto the second, the second as it is, and the rotation.
 
-    It is fitted on a bounded number of landmark vertices of each side (the smallest hashes of
-    the id); all rows are then rotated by a matrix of fixed size.
+    It is fitted on a bounded number of landmark vertices of each side, the first by structural
+    features where there are any, so that landmarks of one side have their partners among those of
+    the other; all rows are then rotated by a matrix of fixed size.
     """
-    take = lambda y: y.orderBy(F.xxhash64("id")).limit(landmarks).toPandas()
-    a, b = take(y1), take(y2)
-    mat = lambda p: np.stack(p["vec"].to_numpy()).astype(float)
-    feats = [None, None]
-    if init == "structural" and f1 is not None and f2 is not None:
-        for k, (p, f) in enumerate(((a, f1), (b, f2))):
-            got = f.join(f.sparkSession.createDataFrame(p[["id"]]), "id").toPandas().set_index("id")["vec"]
-            feats[k] = np.stack([got[i] for i in p["id"]])
+    a, b = landmark_rows(y1, f1, landmarks), landmark_rows(y2, f2, landmarks)
+    mat = lambda p, c="vec": np.stack(p[c].to_numpy()).astype(float)
+    feats = [mat(a, "f"), mat(b, "f")] if init == "structural" and f1 is not None and f2 is not None else [None, None]
     q, _, _ = fit_rotation(mat(a), mat(b), *feats, **how)
     return rotated(y1, q), y2, q
 

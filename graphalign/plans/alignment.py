@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import bp, embed, overlap, score, sparsify
-from ..session import checkpointed
+from ..session import checkpointed, fits_broadcast
 
 
 @dataclass
@@ -41,6 +41,13 @@ def vertices_of(edges: DataFrame) -> DataFrame:
     return edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
 
 
+def embedding_of(method: str, va: DataFrame, vb: DataFrame) -> str:
+    """The method, or for both sides the one of any size where a side has too many vertices for the dense one."""
+    if method == "walk_factor" and not all(fits_broadcast(v, embed.DENSE) for v in (va, vb)):
+        return "subspace_iter"
+    return method
+
+
 def candidates(ya: DataFrame, yb: DataFrame, cfg: AlignConfig, n_b: int, prior: DataFrame | None = None) -> DataFrame:
     found = sparsify.by_density(ya, yb, cfg.density) if cfg.density else sparsify.nearest(ya, yb, cfg.k, cfg.side)
     if prior is not None:
@@ -54,7 +61,8 @@ def align(a: DataFrame, b: DataFrame, cfg: AlignConfig | None = None, va: DataFr
     a, b = checkpointed(a), checkpointed(b)
     va, vb = va or vertices_of(a), vb or vertices_of(b)
     if given is None:
-        y = [embed.proximity(g, v, cfg.dim, cfg.window, cfg.embedding) for g, v in ((a, va), (b, vb))]
+        method = embedding_of(cfg.embedding, va, vb)
+        y = [embed.proximity(g, v, cfg.dim, cfg.window, method) for g, v in ((a, va), (b, vb))]
         f = [embed.proximity(g, v, method="structural") for g, v in ((a, va), (b, vb))]
         ya, yb, _ = embed.subspace_align(y[0], y[1], f1=f[0], f2=f[1])
     else:

@@ -213,3 +213,25 @@ def test_rotation_and_ratio_queries_read_every_row(spark, smallest, tmp_path, mo
     monkeypatch.setattr(score, "approx_ratio", lambda edges: seen.append(len(edges)) or 1.0)
     catalog.half_approx_ratio(spark, smallest)
     assert seen == [catalog.knn_candidates(spark, smallest).count()]
+
+
+def test_landmarks_correspond_above_the_dense_bound(spark):
+    from graphalign.plans import alignment
+    from graphalign.session import checkpointed
+
+    n, kept = 4_200, 400
+    g = checkpointed(S.attachment(spark, n, 3))
+    v = spark.range(n)
+    assert alignment.embedding_of("walk_factor", v, v) == "subspace_iter"
+    assert alignment.embedding_of("walk_factor", v.limit(50), v.limit(50)) == "walk_factor"
+    h = checkpointed(S.permuted(g, n))
+    fa, fb = (checkpointed(embed.proximity(e, v, method="structural")) for e in (g, h))
+    one, two = (embed.landmark_rows(f, f, kept)["id"].tolist() for f in (fa, fb))
+    partners = {(i * factor(n) + 7) % n for i in one}
+    assert len(one) == len(two) == kept and len(partners & set(two)) > 0.95 * kept
+    x = np.random.default_rng(3).normal(size=(n, 4))
+    q0 = embed.orthogonal_polar(np.random.default_rng(4).normal(size=(4, 4)))
+    of = lambda rows: spark.createDataFrame([(i, [float(t) for t in r]) for i, r in rows], "id long, vec array<double>")
+    ya, yb = of(enumerate(x)), of(((i * factor(n) + 7) % n, x[i] @ q0) for i in range(n))
+    q = embed.subspace_align(ya, yb, f1=fa, f2=fb, landmarks=kept, outer=15)[2]
+    assert np.abs(q - q0).max() < 0.1
