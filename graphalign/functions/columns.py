@@ -22,6 +22,12 @@ def cosine(a: Column, b: Column) -> Column:
     return F.when(norm > 0, dot(a, b) / norm).otherwise(F.lit(0.0))
 
 
+def unit_vector(v: Column) -> Column:
+    """A vector at length one; the zero vector stays."""
+    norm = F.sqrt(dot(v, v))
+    return F.transform(doubles(v), lambda x: F.when(norm > 0, x / norm).otherwise(F.lit(0.0)))
+
+
 def dyadic(w: Column, bits: int = 10) -> Column:
     """A weight on a grid of powers of two, on which sums and damping by halves are exact."""
     return F.round(w * (1 << bits)) / (1 << bits)

@@ -13,7 +13,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.columns import bounded, damped
-from ..session import checkpointed
+from ..session import checkpointed, forget
 from . import bounded as bounded_task
 from . import matching, score
 
@@ -83,13 +83,14 @@ def iterated(cand: DataFrame, pairs: DataFrame, alpha: float, beta: float, gamma
 class Result:
     mapping: DataFrame | None
     best: float
-    history: list = field(default_factory=list)
+    history: list = field(default_factory=list)  # iteration, side, weight, overlaps, objective
+    rounds: list = field(default_factory=list)  # iteration, and what matching.dominant() tells of its rounds; of the tables engine
 
 
-def rounded(now: DataFrame, finish: int = matching.FINISH) -> DataFrame:
+def rounded(now: DataFrame, finish: int = matching.FINISH, history: list | None = None) -> DataFrame:
     """Matchings of the undamped y and z, both in one loop, told apart by side."""
     sides = F.array(F.struct(F.lit("y").alias("side"), F.col("yc").alias("m")), F.struct(F.lit("z").alias("side"), F.col("zc").alias("m")))
-    return matching.dominant(now.select("eid", "u", "v", F.explode(sides).alias("s")).select("eid", "u", "v", "s.side", "s.m"), "m", 0.0, finish)
+    return matching.dominant(now.select("eid", "u", "v", F.explode(sides).alias("s")).select("eid", "u", "v", "s.side", "s.m"), "m", 0.0, finish, history)
 
 
 def align(cand: DataFrame, pairs: DataFrame, alpha: float = 1.0, beta: float = 2.0, gamma: float = 0.9, iterations: int = 20, floor_zero: bool = True, damping_kind: str = "power", score_initial: bool = False, patience: int | None = None, fused: bool = True, seconds: float | None = None, overlap_only: bool = False, engine: str = "auto") -> Result:
@@ -100,6 +101,8 @@ def align(cand: DataFrame, pairs: DataFrame, alpha: float = 1.0, beta: float = 2
     """
     import time
 
+    if engine == "task" and seconds is not None:
+        raise ValueError("a budget of seconds needs the engine 'tables'")
     cand, pairs = checkpointed(cand), checkpointed(pairs)
     result, began, last = Result(None, 0.0), time.time(), 0
     if engine == "task" or engine == "auto" and seconds is None and bounded_task.fits(cand, pairs):
@@ -121,10 +124,15 @@ def align(cand: DataFrame, pairs: DataFrame, alpha: float = 1.0, beta: float = 2
         if beta == 0:
             return result
     edges, squares = start(cand, pairs)
+    old, rounds = (), []
     for p in range(1, iterations + 1):
-        now, squares = step(edges, squares, alpha, beta, damping(damping_kind, gamma, p), floor_zero, fused)
-        now, squares = checkpointed(now), checkpointed(squares)
-        judge(checkpointed(rounded(now)), p)
+        now, after = step(edges, squares, alpha, beta, damping(damping_kind, gamma, p), floor_zero, fused)
+        now, after = checkpointed(now), checkpointed(after)
+        judge(checkpointed(rounded(now, history=rounds)), p)
+        forget(*old)
+        result.rounds += [(p, *r) for r in rounds]
+        rounds.clear()
+        squares, old = after, (now, after)
         edges = now.select("eid", "u", "v", "w", "y", "z")
         if patience is not None and p - last >= patience or seconds is not None and time.time() - began > seconds:
             break

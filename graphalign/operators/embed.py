@@ -7,11 +7,14 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..session import checkpointed
+from ..functions.columns import unit_vector
+from ..session import checkpointed, fits_broadcast, forget
 from ..sources.tables import degrees, symmetric
+from .sparsify import nearest
 
-DENSE = 4_096  # most vertices for the dense factorisation on the driver
-LANDMARKS = 2_000  # most vertices of each side that the rotation is fitted on, the first by structure
+DENSE = 2_048  # most vertices of the dense factorisation, which is one task
+LANDMARKS = 2_000  # most vertices of each side that the first rotation is fitted on
+HOPS, CLASSES = 4, 12  # of propagated features: steps of a walk, classes of degrees
 
 
 def degree_profile(edges: DataFrame, vertices: DataFrame) -> DataFrame:
@@ -23,8 +26,13 @@ def degree_profile(edges: DataFrame, vertices: DataFrame) -> DataFrame:
 
 
 def triangles(edges: DataFrame) -> DataFrame:
-    e = edges
-    t = e.toDF("a", "b").join(e.toDF("b", "c"), "b").join(e.toDF("a", "c"), ["a", "c"], "left_semi")
+    """id, triangles.  Edges point to the end of larger degree, so that a hub opens no more wedges than the root of the edges."""
+    d = degrees(edges)
+    e = edges.join(d.toDF("src", "ds"), "src").join(d.toDF("dst", "dd"), "dst")
+    up = F.struct("ds", "src") < F.struct("dd", "dst")
+    e = e.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("a"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("b"))
+    wedge = e.toDF("a", "b").join(e.toDF("a", "c"), "a").where("b <> c")
+    t = wedge.join(e.toDF("b", "c"), ["b", "c"], "left_semi")
     return t.select(F.explode(F.array("a", "b", "c")).alias("id")).groupBy("id").agg(F.count("*").alias("triangles"))
 
 
@@ -37,61 +45,104 @@ def walk_step(edges: DataFrame, walks: DataFrame | None = None) -> DataFrame:
     return walks.toDF("x", "m", "p1").join(one.toDF("m", "y", "p2"), "m").groupBy("x", "y").agg(F.sum(F.col("p1") * F.col("p2")).alias("p"))
 
 
-def proximity(edges: DataFrame, vertices: DataFrame, dim: int = 32, window: int = 5, method: str = "walk_factor", rounds: int = 12, seed: int = 42) -> DataFrame:
+def proximity(edges: DataFrame, vertices: DataFrame, dim: int = 32, window: int = 5, method: str = "walk_factor", rounds: int = 8, seed: int = 42) -> DataFrame:
     """id, vec.
 
-    walk_factor: factors of the logarithm of co-visits within a window (dense, for few vertices);
-    subspace_iter: the same kind of space by block power iteration over the edges, any size;
-    structural: the degree profile.
+    walk_factor: factors of the logarithm of co-visits within a window; dense in one task, up to DENSE vertices;
+    subspace_iter: a smooth space by block power iteration over the edges, beside the propagated features, any size;
+    propagated: degree classes seen by walks, any size; structural: the degree profile.
     """
     if method == "structural":
         p = degree_profile(edges, vertices)
         return p.select("id", F.array(*[F.log1p(F.col(c).cast("double")) for c in p.columns[1:]]).alias("vec"))
+    if method == "propagated":
+        return propagated(edges, vertices)
     if method == "subspace_iter":
         return _subspace(edges, vertices, dim, rounds, seed)
-    n = vertices.limit(DENSE + 1).count()
-    if n > DENSE:
-        raise ValueError(f"more than {DENSE} vertices; use method='subspace_iter'")
-    ids = np.array(sorted(r.id for r in vertices.collect()))
-    pairs = np.array([(r.src, r.dst) for r in edges.collect()], np.int64).reshape(-1, 2)
-    a = np.zeros((n, n))
-    i, j = np.searchsorted(ids, pairs[:, 0]), np.searchsorted(ids, pairs[:, 1])
-    a[i, j] = a[j, i] = 1
-    deg = np.maximum(a.sum(1), 1)
-    step, power, total = a / deg[:, None], np.eye(n), np.zeros((n, n))
-    for _ in range(window):
-        power = power @ step
-        total += power
-    m = np.log(np.maximum(a.sum() / window * total / deg[None, :], 1))
-    m = (m + m.T) / 2
-    w, v = np.linalg.eigh(m)
-    top = np.argsort(-np.abs(w), kind="stable")[:dim]
-    y = v[:, top] * np.sqrt(np.abs(w[top]))
+    if not fits_broadcast(vertices, DENSE):
+        raise ValueError(f"more than {DENSE} vertices; use method='subspace_iter' or 'propagated'")
+    return _walk_dense(edges, vertices, dim, window)
+
+
+def propagated(edges: DataFrame, vertices: DataFrame, hops: int = HOPS, classes: int = CLASSES) -> DataFrame:
+    """id, vec: the chance that a walk of 0 to hops steps ends in a vertex of each class of degrees, in units of its spread.
+
+    A class is a hat over the logarithm of the degree.  The vectors depend on the graph alone,
+    not on the vertices' names, so those of two graphs are in one space without a rotation.
+    """
+    cols = [f"c{k}" for k in range(classes)]
+    d = degrees(edges)
+    log_d = F.log2(F.coalesce(F.col("degree"), F.lit(0)) + 1.0)
+    y = checkpointed(vertices.join(d, "id", "left").select("id", *[F.greatest(F.lit(0.0), 1 - F.abs(log_d - k)).alias(c) for k, c in enumerate(cols)]))
+    links, hop = checkpointed(symmetric(edges)), [y.toDF("id", *[f"h0_{c}" for c in cols])]
+    now = y
+    for t in range(1, hops + 1):
+        # every vertex has been counted by its ends before the shuffle, so a hub is one row a task
+        now = checkpointed(links.join(now.withColumnRenamed("id", "n"), "n").groupBy(F.col("x").alias("id")).agg(*[F.avg(c).alias(c) for c in cols]))
+        hop.append(now.toDF("id", *[f"h{t}_{c}" for c in cols]))
+    every = hop[0]
+    for h in hop[1:]:
+        every = every.join(h, "id", "left")
+    names = every.columns[1:]
+    every = checkpointed(every.select("id", *[F.coalesce(c, F.lit(0.0)).alias(c) for c in names]))
+    row = every.agg(*[F.avg(c).alias(f"m_{c}") for c in names], *[F.stddev_pop(c).alias(f"s_{c}") for c in names]).first()
+    unit = lambda c: (F.col(c) - F.lit(row[f"m_{c}"])) / F.lit(row[f"s_{c}"]) if row[f"s_{c}"] and row[f"s_{c}"] > 1e-12 else F.lit(0.0)
+    return every.select("id", F.array(*[unit(c) for c in names]).alias("vec"))
+
+
+def _logs(total: np.ndarray, deg: np.ndarray, window: int) -> np.ndarray:
+    """What is factorised: the logarithm of co-visits over chance, from sums of walks (rows: where they end)."""
+    return np.log(np.maximum(deg.sum() / window * total / deg[:, None], 1))
+
+
+def _unit(y: np.ndarray) -> np.ndarray:
     norm = np.linalg.norm(y, axis=1, keepdims=True)
-    y /= np.where(norm > 0, norm, 1)
-    return vertices.sparkSession.createDataFrame(pd.DataFrame({"id": ids, "vec": y.tolist()}), "id long, vec array<double>")
+    return y / np.where(norm > 0, norm, 1)
+
+
+def _walk_dense(edges: DataFrame, vertices: DataFrame, dim: int, window: int) -> DataFrame:
+    def run(v: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        ids = np.sort(v["id"].to_numpy(np.int64))
+        n = len(ids)
+        a = np.zeros((n, n))
+        i, j = np.searchsorted(ids, e["src"].to_numpy(np.int64)), np.searchsorted(ids, e["dst"].to_numpy(np.int64))
+        a[i, j] = a[j, i] = 1
+        deg = np.maximum(a.sum(1), 1)
+        step, power, total = a / deg[:, None], np.eye(n), np.zeros((n, n))
+        for _ in range(window):
+            power = power @ step
+            total += power
+        m = _logs(total.T, deg, window)
+        w, x = np.linalg.eigh((m + m.T) / 2)
+        top = np.argsort(-np.abs(w), kind="stable")[:dim]
+        return pd.DataFrame({"id": ids, "vec": _unit(x[:, top] * np.sqrt(np.abs(w[top]))).tolist()})
+
+    one = lambda df: df.withColumn("k", F.lit(0)).groupBy("k")
+    return checkpointed(one(vertices.select(F.col("id").cast("long").alias("id"))).cogroup(one(edges.select("src", "dst"))).applyInPandas(run, "id long, vec array<double>"))
 
 
 def _subspace(edges: DataFrame, vertices: DataFrame, dim: int, rounds: int, seed: int) -> DataFrame:
-    """Leading space of the normalised adjacency: a sum over neighbours, then a dim x dim orthonormalisation from the Gram matrix."""
-    cols = [f"c{k}" for k in range(dim)]
-    d = degrees(edges)
-    y = vertices.join(d, "id", "left").select("id", F.sqrt(F.greatest(F.lit(1), F.coalesce("degree", F.lit(1)))).alias("rd"), *[(F.pmod(F.xxhash64("id", F.lit(seed + k)), F.lit(2_000_003)) / 1_000_001.5 - 1).alias(c) for k, c in enumerate(cols)])
-    links = symmetric(edges)
+    """A smooth space over the normalised adjacency, from projections of the propagated features.
+
+    A round sums up neighbours and scales by a triangular factor of the Gram matrix.  The start
+    and both steps know nothing of the vertices' names, so two copies of a graph get equal vectors.
+    """
+    f = checkpointed(propagated(edges, vertices))
+    width = len(f.first().vec) if not f.isEmpty() else 1
+    y = checkpointed(times(f, np.random.default_rng(seed).normal(size=(width, dim)) / np.sqrt(width)))
+    links, d = checkpointed(symmetric(edges)), degrees(edges)
+    root = checkpointed(vertices.join(d, "id", "left").select("id", F.sqrt(F.coalesce("degree", F.lit(1)).cast("double")).alias("r")))
     for _ in range(rounds):
-        moved = links.join(y.withColumnRenamed("id", "n").withColumnRenamed("rd", "rn"), "n").groupBy("x").agg(*[F.sum(F.col(c) / F.col("rn")).alias(f"s_{c}") for c in cols]).withColumnRenamed("x", "id")
-        y = checkpointed(y.join(moved, "id", "left").select("id", "rd", *[(0.5 * F.col(c) + 0.5 * F.coalesce(f"s_{c}", F.lit(0.0)) / F.col("rd")).alias(c) for c in cols]))
-        gram_row = y.agg(*[F.sum(F.col(cols[i]) * F.col(cols[j])).alias(f"g_{i}_{j}") for i in range(dim) for j in range(i, dim)]).first()
-        g = np.zeros((dim, dim))
-        for i in range(dim):
-            for j in range(i, dim):
-                g[i, j] = g[j, i] = gram_row[f"g_{i}_{j}"]
-        w, v = np.linalg.eigh(g)
-        turn = v / np.sqrt(np.maximum(w, 1e-12))
-        turn = turn[:, ::-1]
-        vec = [sum((F.col(cols[i]) * float(turn[i, k]) for i in range(dim)), F.lit(0.0)).alias(cols[k]) for k in range(dim)]
-        y = checkpointed(y.select("id", "rd", *vec))
-    return y.select("id", F.array(*cols).alias("vec"))
+        cols = [F.col("vec")[k] / F.col("r") for k in range(dim)]
+        moved = links.join(y.join(root, "id").select(F.col("id").alias("n"), *[c.alias(f"s{k}") for k, c in enumerate(cols)]), "n").groupBy(F.col("x").alias("id")).agg(*[F.sum(f"s{k}").alias(f"s{k}") for k in range(dim)])
+        mixed = y.join(root, "id").join(moved, "id", "left").select("id", F.array(*[0.5 * F.col("vec")[k] + 0.5 * F.coalesce(F.col(f"s{k}"), F.lit(0.0)) / F.col("r") for k in range(dim)]).alias("vec"))
+        after = checkpointed(mixed)
+        forget(y)
+        g = gram(after)
+        y = checkpointed(times(after, np.linalg.inv(np.linalg.cholesky(g + 1e-9 * np.trace(g) / dim * np.eye(dim))).T))
+        forget(after)
+    both = y.join(f.withColumnRenamed("vec", "f"), "id")
+    return both.select("id", F.concat(unit_vector(F.col("vec")), unit_vector(F.col("f"))).alias("vec"))
 
 
 def orthogonal_polar(g: np.ndarray) -> np.ndarray:
@@ -100,20 +151,22 @@ def orthogonal_polar(g: np.ndarray) -> np.ndarray:
     return u @ vt
 
 
-def gram(y: DataFrame) -> np.ndarray:
-    """The sum over all vectors of each with itself; a task sums up its own first."""
+def gram(y: DataFrame, other: str | None = None) -> np.ndarray:
+    """The sum over all rows of each vector with itself, or with the one in column other; a task sums up its own first."""
 
     def run(batches):
         total = 0
         for p in batches:
-            x = np.stack(p["vec"].to_numpy()).astype(float) if len(p) else np.empty((0, 0))
-            total = total + x.T @ x if len(p) else total
+            if len(p):
+                x = np.stack(p["vec"].to_numpy()).astype(float)
+                total = total + x.T @ (x if other is None else np.stack(p[other].to_numpy()).astype(float))
         if np.ndim(total):
-            yield pd.DataFrame({"g": [total.ravel()]})
+            yield pd.DataFrame({"rows": [len(total)], "g": [total.ravel()]})
 
-    rows = y.select("vec").mapInPandas(run, "g array<double>").collect()
-    total = np.sum([r.g for r in rows], axis=0)
-    return total.reshape((int(np.sqrt(total.size)),) * 2)
+    rows = y.select("vec", *([other] if other else [])).mapInPandas(run, "rows int, g array<double>").collect()
+    if not rows:
+        return np.zeros((0, 0))
+    return np.sum([r.g for r in rows], axis=0).reshape(rows[0].rows, -1)
 
 
 def sinkhorn(cost: DataFrame, reg: float = 0.05, sweeps: int = 50) -> DataFrame:
@@ -128,20 +181,20 @@ def sinkhorn(cost: DataFrame, reg: float = 0.05, sweeps: int = 50) -> DataFrame:
 
 
 def transport(cost: np.ndarray, reg: float, sweeps: int) -> np.ndarray:
-    k = np.exp(-(cost - cost.min(1, keepdims=True)) / reg) + 1e-300
+    k = np.exp(-(cost - cost.min(1, keepdims=True)) / reg).astype(np.float32) + np.float32(1e-30)
     for _ in range(sweeps):
         k /= k.sum(1, keepdims=True)
         k /= k.sum(0, keepdims=True)
     return k
 
 
-def fit_rotation(y1: np.ndarray, y2: np.ndarray, f1: np.ndarray | None = None, f2: np.ndarray | None = None, outer: int = 20, sweeps: int = 50, reg: float = 0.05) -> tuple[np.ndarray, np.ndarray, list[float]]:
+def fit_rotation(y1: np.ndarray, y2: np.ndarray, f1: np.ndarray | None = None, f2: np.ndarray | None = None, outer: int = 15, sweeps: int = 30, reg: float = 0.05) -> tuple[np.ndarray, np.ndarray, list[float]]:
     """Q and a transport P that bring y1 Q to P y2, in turn; the start is a transport of structural features if given."""
     unit = lambda x: x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
     if f1 is not None and f2 is not None:
         scale = np.vstack([f1, f2]).std(0) + 1e-9
         a, b = f1 / scale, f2 / scale
-        p = transport(((a[:, None] - b[None]) ** 2).sum(2), reg * a.shape[1], sweeps)
+        p = transport((a * a).sum(1)[:, None] + (b * b).sum(1)[None] - 2 * a @ b.T, reg * a.shape[1], sweeps)
         q = orthogonal_polar(y1.T @ p @ y2)
     else:
         q = np.eye(y1.shape[1])
@@ -153,34 +206,65 @@ def fit_rotation(y1: np.ndarray, y2: np.ndarray, f1: np.ndarray | None = None, f
         history.append(float(np.linalg.norm(y1 @ q - p @ y2)))
         if best is None or history[-1] < best[0]:
             best = history[-1], q, p
+        if len(history) > 2 and history[-2] - history[-1] < 1e-4 * history[-1]:
+            break
     return best[1], best[2], history
 
 
-def landmark_rows(y: DataFrame, f: DataFrame | None, landmarks: int) -> pd.DataFrame:
-    """id, vec and, with features f, those as f: the rows of the largest features, equal ones by the hash of the id."""
-    if f is None:
-        return y.select("id", "vec").orderBy(F.xxhash64("id")).limit(landmarks).toPandas()
-    own = y.select("id", "vec").join(f.select("id", F.transform("vec", lambda x: F.round(x, 6)).alias("r"), F.col("vec").alias("f")), "id")
-    return own.orderBy(F.desc("r"), F.xxhash64("id")).limit(landmarks).select("id", "vec", "f").toPandas()
+def anchors(f1: DataFrame, f2: DataFrame, most: int | None = None) -> DataFrame:
+    """u, v, sim: vertices that are each other's nearest by features; the most alike of them, if so many are enough."""
+    met = nearest(f1, f2, 1, side="mutual")
+    return met if most is None else met.orderBy(F.desc("sim"), F.xxhash64("u"), "u").limit(most)
+
 
+def landmark_rows(y: DataFrame, f: DataFrame, ids: DataFrame | None) -> pd.DataFrame:
+    """id, vec, f of all vertices, or of those in ids (a bounded number)."""
+    own = y.select("id", "vec").join(f.select("id", F.col("vec").alias("f")), "id")
+    return (own if ids is None else own.join(F.broadcast(ids.toDF("id")), "id")).orderBy("id").toPandas()
 
-def subspace_align(y1: DataFrame, y2: DataFrame, init: str = "structural", f1: DataFrame | None = None, f2: DataFrame | None = None, landmarks: int = LANDMARKS, **how) -> tuple[DataFrame, DataFrame, np.ndarray]:
+
+def subspace_align(y1: DataFrame, y2: DataFrame, init: str = "structural", f1: DataFrame | None = None, f2: DataFrame | None = None, landmarks: int = LANDMARKS, refine: int = 2, known: DataFrame | None = None, **how) -> tuple[DataFrame, DataFrame, np.ndarray]:
     """The first embedding rotated onto the second, the second as it is, and the rotation.
 
-    It is fitted on a bounded number of landmark vertices of each side, the first by structural
-    features where there are any, so that landmarks of one side have their partners among those of
-    the other; all rows are then rotated by a matrix of fixed size.
+    init, with features f1, f2 of both sides:
+    structural: a transport between landmarks, started from the features.  Landmarks are all
+    vertices where they are few, else those that are each other's nearest by features, so that
+    landmarks of one side have their partners among those of the other;
+    anchors: pairs that are known (u, v), or each other's nearest by features, taken as they are;
+    identity: none.
+    Then refine rounds go over all vertices: those that are each other's nearest after the
+    rotation fit the next one, from a sum over all of them in Spark.
     """
-    a, b = landmark_rows(y1, f1, landmarks), landmark_rows(y2, f2, landmarks)
-    mat = lambda p, c="vec": np.stack(p[c].to_numpy()).astype(float)
-    feats = [mat(a, "f"), mat(b, "f")] if init == "structural" and f1 is not None and f2 is not None else [None, None]
-    q, _, _ = fit_rotation(mat(a), mat(b), *feats, **how)
+    dim = len(y2.select("vec").first().vec) if not y2.isEmpty() else 1
+    q = np.eye(dim)
+    if init == "anchors" or known is not None:
+        q = _fitted(y1, y2, known if known is not None else anchors(f1, f2))
+    elif init == "structural" and f1 is not None and f2 is not None:
+        some = None if fits_broadcast(y1, landmarks) and fits_broadcast(y2, landmarks) else checkpointed(anchors(f1, f2, landmarks))
+        a, b = (landmark_rows(y, f, some if some is None else some.select(k)) for y, f, k in ((y1, f1, "u"), (y2, f2, "v")))
+        if len(a) and len(b):
+            mat = lambda p, c: np.stack(p[c].to_numpy()).astype(float)
+            q = fit_rotation(mat(a, "vec"), mat(b, "vec"), mat(a, "f"), mat(b, "f"), **how)[0]
+    for _ in range(refine):
+        q = q @ _fitted(rotated(y1, q), y2, nearest(rotated(y1, q), y2, 1, side="mutual"))
     return rotated(y1, q), y2, q
 
 
-def rotated(y: DataFrame, q: np.ndarray) -> DataFrame:
+def _fitted(y1: DataFrame, y2: DataFrame, pairs: DataFrame) -> np.ndarray:
+    """The rotation that brings the first of each pair (u, v) nearest to the second."""
+    both = pairs.select("u", "v").join(y1.select(F.col("id").alias("u"), "vec"), "u").join(y2.select(F.col("id").alias("v"), F.col("vec").alias("other")), "v")
+    g = gram(both, "other")
+    return orthogonal_polar(g) if g.size else np.eye(len(y2.select("vec").first().vec))
+
+
+def times(y: DataFrame, m: np.ndarray) -> DataFrame:
+    """id, vec: every vector times a matrix of fixed size."""
+
     @F.pandas_udf("array<double>")
     def turn(v: pd.Series) -> pd.Series:
-        return pd.Series(list(np.stack(v.to_numpy()) @ q))
+        return pd.Series(list(np.stack(v.to_numpy()) @ m))
 
     return y.select("id", turn("vec").alias("vec"))
+
+
+rotated = times

@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..session import checkpointed
+from ..session import checkpointed, forget
 
 FINISH = 200_000  # active edges that one task may finish
 
@@ -29,6 +29,18 @@ def mutual(edges: DataFrame) -> DataFrame:
     return edges.join(pointers(edges, "u").select("side", "eid"), ["side", "eid"], "left_semi").join(pointers(edges, "v").select("side", "eid"), ["side", "eid"], "left_semi")
 
 
+def frontier(edges: DataFrame, points: DataFrame, by: str) -> DataFrame:
+    """Vertices of one side whose edge in points is gone while others of theirs are still there: only those point anew."""
+    lost = points.join(edges.select("side", "eid"), ["side", "eid"], "left_anti").select("side", by)
+    return edges.select("side", by).distinct().join(lost, ["side", by], "left_semi")
+
+
+def repointed(edges: DataFrame, points: DataFrame, by: str, moved: DataFrame) -> DataFrame:
+    """The pointers on the edges that are left: those of moved vertices are found anew, the others stay."""
+    kept = points.join(edges.select("side", "eid"), ["side", "eid"], "left_semi").select("side", by, "eid")
+    return kept.unionByName(pointers(edges.join(moved, ["side", by], "left_semi"), by))
+
+
 def retire(edges: DataFrame, matched: DataFrame) -> DataFrame:
     """Edges with neither end matched."""
     return edges.join(matched.select("side", "u"), ["side", "u"], "left_anti").join(matched.select("side", "v"), ["side", "v"], "left_anti")
@@ -57,22 +69,39 @@ def _finish(edges: DataFrame, columns: list[str]) -> DataFrame:
 def dominant(edges: DataFrame, weight: str = "w", least: float = 0.0, finish: int = FINISH, history: list | None = None) -> DataFrame:
     """eid, u, v, w (and side, if the edges have one: a matching for each) of the matched edges.
 
-    Only edges heavier than least take part.  Rounds run on ever fewer active edges; vertices
-    whose edges stayed keep their pointers, as the rest is recomputed on active edges alone.
+    Only edges heavier than least take part.  Rounds run on ever fewer active edges, and only
+    vertices whose pointer lost its edge point anew.  history gets (round, active edges, vertices
+    that point anew) of each round.
     """
     sided = "side" in edges.columns
     active = edges.where(F.col(weight) > least).select("eid", "u", "v", F.col(weight).alias("w"), (F.col("side") if sided else F.lit("w")).alias("side"))
-    columns, done = ["eid", "u", "v", "w", "side"], []
+    columns, done, points = ["eid", "u", "v", "w", "side"], [], {}
     for k in itertools.count():
         n = active.limit(finish + 1).count()
-        if history is not None:
-            history.append((k, n))
         if n <= finish:
+            if history is not None:
+                history.append((k, n, 0))
             done.append(_finish(active, columns))
             break
-        new = checkpointed(mutual(active).select(*columns))
+        if k == 0:
+            active = checkpointed(active)  # read once by each pointer, the pairs and what retires them
+        anew = 0
+        for by in ("u", "v"):
+            if k == 0:
+                points[by] = checkpointed(pointers(active, by))
+                anew += points[by].count() if history is not None else 0
+            else:
+                moved, old = checkpointed(frontier(active, points[by], by)), points[by]
+                anew += moved.count() if history is not None else 0
+                points[by] = checkpointed(repointed(active, old, by, moved))
+                forget(old, moved)
+        if history is not None:
+            history.append((k, active.count(), anew))
+        both = points["u"].select("side", "eid").intersect(points["v"].select("side", "eid"))
+        new = checkpointed(active.join(both, ["side", "eid"], "left_semi").select(*columns))
         done.append(new)
-        active = checkpointed(retire(active, new))
+        old, active = active, checkpointed(retire(active, new))
+        forget(old)
     out = done[0]
     for d in done[1:]:
         out = out.unionByName(d)
@@ -84,17 +113,17 @@ def exact(edges: list[tuple[int, int, float]]) -> tuple[float, list[tuple[int, i
     import numpy as np
 
     us, vs = sorted({e[0] for e in edges}), sorted({e[1] for e in edges})
-    n = len(us) + len(vs)
+    n, columns = len(us), len(us) + len(vs)  # a column of its own for each u that stays alone
     if not n:
         return 0.0, []
-    cost = np.zeros((n, n))
+    cost = np.zeros((n, columns))
     at_u, at_v = {u: i for i, u in enumerate(us)}, {v: i for i, v in enumerate(vs)}
     for u, v, w in edges:
         cost[at_u[u], at_v[v]] = min(cost[at_u[u], at_v[v]], -w)
-    pu, pv, way, match = np.zeros(n + 1), np.zeros(n + 1), np.zeros(n + 1, int), np.zeros(n + 1, int)
+    pu, pv, way, match = np.zeros(n + 1), np.zeros(columns + 1), np.zeros(columns + 1, int), np.zeros(columns + 1, int)
     for i in range(1, n + 1):
         match[0], j0 = i, 0
-        low, seen = np.full(n + 1, np.inf), np.zeros(n + 1, bool)
+        low, seen = np.full(columns + 1, np.inf), np.zeros(columns + 1, bool)
         while True:
             seen[j0] = True
             i0 = match[j0]

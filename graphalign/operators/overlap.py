@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.tables import degrees, symmetric
+from .skew import split_join
 
 
 def costs(a: DataFrame, b: DataFrame, cand: DataFrame) -> dict[str, float]:
@@ -20,7 +21,8 @@ def costs(a: DataFrame, b: DataFrame, cand: DataFrame) -> dict[str, float]:
 
 def squares(a: DataFrame, b: DataFrame, cand: DataFrame, plan: str = "auto") -> DataFrame:
     """e, f.  two_sided walks neighbours on both sides and looks the pair up; via_a (via_b) joins the candidates of
-    neighbours in A (B) and looks the edge of the other graph up.  All give the same rows; auto takes the cheapest."""
+    neighbours in A (B) and looks the edge of the other graph up; hubs are dealt to several tasks.  All give the same
+    rows; auto takes the cheapest."""
     if plan == "auto":
         plan = min(c := costs(a, b, cand), key=c.get)
     first, second = cand.select(F.col("eid").alias("e"), "u", "v"), cand.select(F.col("eid").alias("f"), F.col("u").alias("u2"), F.col("v").alias("v2"))
@@ -28,9 +30,9 @@ def squares(a: DataFrame, b: DataFrame, cand: DataFrame, plan: str = "auto") ->
     if plan == "two_sided":
         met = first.join(na, "u").join(nb, "v").join(second, ["u2", "v2"])
     elif plan == "via_a":
-        met = first.join(na, "u").join(second, "u2").where("e < f").join(nb, ["v", "v2"])
+        met = split_join(split_join(na, first, "u"), second, "u2").where("e < f").join(nb, ["v", "v2"])
     elif plan == "via_b":
-        met = first.join(nb, "v").join(second, "v2").where("e < f").join(na, ["u", "u2"])
+        met = split_join(split_join(nb, first, "v"), second, "v2").where("e < f").join(na, ["u", "u2"])
     else:
         raise ValueError(f"no such plan: {plan}")
     return met.where("e < f").select("e", "f")

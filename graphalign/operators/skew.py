@@ -46,3 +46,18 @@ def plan(df: DataFrame, key: str, parts: int, strategy: str = "binned") -> DataF
         return df.repartition(parts, key)
     size = df.groupBy(key).agg(F.count("*").alias("degree")).select(key, F.greatest(F.lit(1), F.floor(F.col("degree") / 512)).alias("pieces"))
     return df.join(size, key).withColumn("piece", F.pmod(F.xxhash64(F.struct(*df.columns)), F.col("pieces"))).repartition(parts, key, "piece").drop("pieces", "piece")
+
+
+def split_join(left: DataFrame, right: DataFrame, key: str, most: int = 4 * WIDTHS[-1]) -> DataFrame:
+    """The inner join on key.  A key with more than most rows on the left is dealt to several tasks, with its rows on the right in each."""
+    size = left.groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > most).select(key, F.ceil(F.col("n") / most).cast("int").alias("pieces"))
+    pieces = F.coalesce("pieces", F.lit(1))
+    one = left.join(size, key, "left").withColumn("piece", F.pmod(F.xxhash64(*left.columns), pieces).cast("int")).drop("pieces")
+    other = right.join(size, key, "left").withColumn("piece", F.explode(F.sequence(F.lit(0), pieces - 1))).drop("pieces")
+    return one.join(other, [key, "piece"]).drop("piece")
+
+
+def work(df: DataFrame, key: str, parts: int, strategy: str = "binned") -> DataFrame:
+    """strategy, most, mean: rows of the fullest partition, and of all on average, as plan() deals them."""
+    each = plan(df, key, parts, strategy).groupBy(F.spark_partition_id().alias("p")).agg(F.count("*").alias("n"))
+    return each.agg(F.lit(strategy).alias("strategy"), F.max("n").alias("most"), (F.sum("n") / parts).alias("mean"))

@@ -6,56 +6,85 @@ import math
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.columns import dyadic
+from ..session import checkpointed, forget
 
 BLOCK = 2_048  # vectors in a block of the exact comparison
+MOST_TASKS = 100_000  # of one comparison
+PACKED = "block int, ids binary, vecs binary"
 
 
-def _kernel(k: int, metric: str, other_than_self: bool):
-    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        none = pd.DataFrame({"u": np.empty(0, np.int64), "v": np.empty(0, np.int64), "sim": np.empty(0)})
-        if left.empty or right.empty:
-            return none
-        u, v = left["id"].to_numpy(), right["id"].to_numpy()
-        a, b = np.stack(left["vec"].to_numpy()).astype(float), np.stack(right["vec"].to_numpy()).astype(float)
-        if metric == "cosine":
-            a /= np.maximum(np.linalg.norm(a, axis=1, keepdims=True), 1e-300)
-            b /= np.maximum(np.linalg.norm(b, axis=1, keepdims=True), 1e-300)
-            s = a @ b.T
-        else:
-            s = -np.sqrt(np.maximum(0, (a * a).sum(1)[:, None] + (b * b).sum(1)[None] - 2 * a @ b.T))
-        s = np.round(s, 6) + 0.0
-        if other_than_self:
-            s[u[:, None] == v[None]] = -np.inf
-        keep = np.zeros(s.shape, bool)
-        # ties go to the smaller id, so sort by it first
-        for m, ids, kept in ((s, v, keep), (s.T, u, keep.T)):
-            order = np.lexsort((np.broadcast_to(ids, m.shape), -m), axis=1)[:, :k]
-            np.put_along_axis(kept, order, True, 1)
-        i, j = np.nonzero(keep & np.isfinite(s))
-        return pd.DataFrame({"u": u[i], "v": v[j], "sim": s[i, j]})
+def packed(y: DataFrame, n: int) -> DataFrame:
+    """The vectors in n blocks, one row each: ids in ascending order, and their vectors end to end."""
+
+    def pack(p: pd.DataFrame) -> pd.DataFrame:
+        p = p.sort_values("id", kind="stable")
+        return pd.DataFrame({"block": p["block"].iloc[:1], "ids": [p["id"].to_numpy(np.int64).tobytes()], "vecs": [np.stack(p["vec"].to_numpy()).astype(float).tobytes()]})
+
+    rows = y.where("id is not null and vec is not null").select(F.col("id").cast("long").alias("id"), "vec", F.pmod(F.xxhash64(F.col("id").cast("long")), F.lit(n)).cast("int").alias("block"))
+    return rows.groupBy("block").applyInPandas(pack, PACKED)
+
+
+def similarities(a: np.ndarray, b: np.ndarray, metric: str) -> np.ndarray:
+    if metric == "cosine":
+        a = a / np.maximum(np.linalg.norm(a, axis=1, keepdims=True), 1e-300)
+        b = b / np.maximum(np.linalg.norm(b, axis=1, keepdims=True), 1e-300)
+        s = a @ b.T
+    else:
+        s = -np.sqrt(np.maximum(0, (a * a).sum(1)[:, None] + (b * b).sum(1)[None] - 2 * a @ b.T))
+    return np.round(s, 6) + 0.0
+
+
+def top_places(s: np.ndarray, k: int) -> np.ndarray:
+    """Marks the k largest of each row; of equal ones the first."""
+    if k >= s.shape[1]:
+        return np.ones(s.shape, bool)
+    least = np.partition(s, s.shape[1] - k, axis=1)[:, s.shape[1] - k, None]
+    more, equal = s > least, s == least
+    return more | equal & (np.cumsum(equal, 1) <= k - more.sum(1, keepdims=True))
+
+
+def _kernel(k: int, metric: str, other_than_self: bool, side: str):
+    """For each pair of blocks: what is among the best k of a row or a column of their product."""
+
+    def run(batches):
+        for batch in batches:
+            for ia, va, ib, vb in zip(*(batch.column(c).to_pylist() for c in ("ids_a", "vecs_a", "ids_b", "vecs_b")), strict=True):
+                u, v = np.frombuffer(ia, np.int64), np.frombuffer(ib, np.int64)
+                s = similarities(np.frombuffer(va).reshape(len(u), -1), np.frombuffer(vb).reshape(len(v), -1), metric)
+                if other_than_self:
+                    s[u[:, None] == v[None]] = -np.inf
+                keep = np.zeros(s.shape, bool)
+                if side != "right":
+                    keep |= top_places(s, k)
+                if side != "left":
+                    keep |= top_places(s.T, k).T
+                i, j = np.nonzero(keep & np.isfinite(s))
+                yield pa.RecordBatch.from_arrays([pa.array(u[i]), pa.array(v[j]), pa.array(s[i, j])], ["u", "v", "sim"])
 
     return run
 
 
-def nearest(ya: DataFrame, yb: DataFrame, k: int, side: str = "union", metric: str = "cosine", plan: str = "exact_blocked", other_than_self: bool = False, block: int = BLOCK, tables: int = 8, bits: int = 10) -> DataFrame:
+def nearest(ya: DataFrame, yb: DataFrame, k: int, side: str = "union", metric: str = "cosine", plan: str = "exact_blocked", other_than_self: bool = False, block: int = BLOCK, tables: int = 16, bits: int = 6) -> DataFrame:
     """u, v, sim: the k most similar of each vertex of one side, both, or either; ties by id.
 
-    exact_blocked: vectors of both sides in blocks, each pair of blocks one matrix product that
-    keeps the best k of each row and column; only those meet in the windows.
+    exact_blocked: vectors of both sides in blocks by a hash of the id, each pair of blocks one
+    matrix product that keeps the best k of each row and column; only those meet in the windows.
     lsh: only pairs that agree on the signs of random projections in some table are compared.
+    Rows with a null id or vector are left out.
     """
     if plan == "lsh":
         pairs = _lsh(ya, yb, tables, bits, other_than_self, metric)
     else:
         na, nb = max(1, math.ceil(ya.count() / block)), max(1, math.ceil(yb.count() / block))
-        left = ya.select("id", "vec", F.pmod("id", F.lit(na)).alias("i"), F.explode(F.sequence(F.lit(0), F.lit(nb - 1))).alias("j"))
-        right = yb.select("id", "vec", F.pmod("id", F.lit(nb)).alias("j"), F.explode(F.sequence(F.lit(0), F.lit(na - 1))).alias("i"))
-        pairs = left.groupBy("i", "j").cogroup(right.groupBy("i", "j")).applyInPandas(lambda a, b: _kernel(k, metric, other_than_self)(a, b), "u long, v long, sim double")
+        spread = lambda y, n, m, name, own, other: packed(y, n).select(F.col("block").alias(own), F.col("ids").alias(f"ids_{name}"), F.col("vecs").alias(f"vecs_{name}"), F.explode(F.sequence(F.lit(0), F.lit(m - 1))).alias(other))
+        met = spread(ya, na, nb, "a", "i", "j").join(spread(yb, nb, na, "b", "j", "i"), ["i", "j"]).select("ids_a", "vecs_a", "ids_b", "vecs_b")
+        pairs = met.repartition(min(na * nb, MOST_TASKS)).mapInArrow(_kernel(k, metric, other_than_self, side), "u long, v long, sim double") if na * nb > 1 else met.mapInArrow(_kernel(k, metric, other_than_self, side), "u long, v long, sim double")
     return best(pairs, k, side)
 
 
@@ -99,14 +128,21 @@ def finalise(pairs: DataFrame, n_b: int, weight=None) -> DataFrame:
 
 
 def by_density(ya: DataFrame, yb: DataFrame, density: float, per_vertex: bool = True) -> DataFrame:
-    """A share of the complete candidate graph: of each vertex of A, or the best over all."""
+    """A share of the complete candidate graph: of each vertex of A, or the best over all (ties by ids)."""
     n_b = yb.count()
     k = max(1, math.ceil(density * n_b))
     if per_vertex:
         return nearest(ya, yb, k, side="left")
-    every = complete(ya, yb, most=1 << 62)
-    cut = every.agg(F.percentile_approx("sim", F.lit(1 - density), F.lit(100_000))).first()[0]
-    return every.where(F.col("sim") >= cut)
+    # the best of all pairs are among the best n of each vertex, for a growing n
+    want = max(1, math.ceil(density * n_b * ya.count()))
+    while True:
+        found = checkpointed(nearest(ya, yb, k, side="left"))
+        cut = found.orderBy(F.desc("sim"), "u", "v").limit(want).agg(F.min("sim")).first()[0]
+        last = found.groupBy("u").agg(F.min("sim").alias("least"), F.count("*").alias("n")).where(f"n = {k} and {k} < {n_b}").agg(F.max("least")).first()[0]
+        if last is None or cut is None or last < cut:
+            return found.orderBy(F.desc("sim"), "u", "v").limit(want)
+        forget(found)
+        k = min(2 * k, n_b)
 
 
 def complete(ya: DataFrame, yb: DataFrame, most: int = 5_000_000) -> DataFrame:

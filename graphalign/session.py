@@ -1,4 +1,4 @@
-"""Session settings and lineage cuts."""
+"""Session settings, the shared folder, and lineage cuts."""
 
 from __future__ import annotations
 
@@ -18,18 +18,37 @@ def local_session(cores: int = 4, partitions: int = 8, **conf: str) -> SparkSess
     return b.getOrCreate()
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Writes a generation of an iteration to the checkpoint folder and goes on from there."""
-    sc = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """The checkpoint folder, which all executors share: spark.checkpoint.dir, or a temporary one where all run in one process."""
+    sc = spark.sparkContext
     if not sc.getCheckpointDir():
-        where = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        where = spark.conf.get("spark.checkpoint.dir", None)
         if not where:
+            if not sc.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             where = tempfile.mkdtemp(prefix="graphalign-")
             atexit.register(shutil.rmtree, where, ignore_errors=True)
         sc.setCheckpointDir(where)
+    return sc.getCheckpointDir()
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Writes a generation of an iteration to the checkpoint folder and goes on from there."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 
+def forget(*frames: DataFrame | None) -> None:
+    """Deletes the files of checkpointed tables that nothing reads any more."""
+    for df in frames:
+        if df is None:
+            continue
+        file = df._jdf.queryExecution().logical().rdd().getCheckpointFile()
+        if file.isDefined():
+            path = df.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(file.get())
+            path.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def fits_broadcast(df: DataFrame, most_rows: int) -> bool:
     """Whether a table has at most so many rows; reads no more than one row beyond."""
     return df.limit(most_rows + 1).count() <= most_rows

@@ -75,9 +75,21 @@ def emb_knn(spark: SparkSession, folder: str, m: int = 4) -> DataFrame:
     return canonical(nearest(v, v, m, side="left", other_than_self=True).select(F.col("u").alias("src"), F.col("v").alias("dst")))
 
 
-def _co_occurring(items: DataFrame, group: str, item: str, least: int) -> DataFrame:
-    """Pairs of items in at least so many common groups; counts are summed before the shuffle."""
+def _co_occurring(items: DataFrame, group: str, item: str, least: int, frequent: bool = False) -> DataFrame:
+    """Pairs of items in at least so many common groups; counts are summed before the shuffle.
+
+    frequent: groups may be very large.  Two items with least groups in common share one that is
+    not among the least - 1 largest of either, so only pairs that meet there are counted.
+    """
     one = items.select(group, item).distinct()
+    if frequent and least > 1:
+        size = one.groupBy(group).agg(F.count("*").alias("size"))
+        rank = F.row_number().over(W.partitionBy(item).orderBy(F.desc("size"), group))
+        rare = one.join(size, group).withColumn("r", rank).where(f"r >= {least}").select(group, item)
+        met = rare.alias("a").join(rare.alias("b"), group).where(f"a.{item} < b.{item}").select(F.col(f"a.{item}").alias("src"), F.col(f"b.{item}").alias("dst")).distinct()
+        held = one.groupBy(item).agg(F.collect_set(group).alias("g"))
+        both = met.join(held.toDF("src", "ga"), "src").join(held.toDF("dst", "gb"), "dst").where(F.size(F.array_intersect("ga", "gb")) >= least)
+        return both.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"))
     return one.alias("a").join(one.alias("b"), group).where(f"a.{item} < b.{item}").groupBy(F.col(f"a.{item}").cast("long").alias("src"), F.col(f"b.{item}").cast("long").alias("dst")).agg(F.count("*").alias("c")).where(F.col("c") >= least).select("src", "dst")
 
 
@@ -89,15 +101,18 @@ def supp_cosupply(spark: SparkSession, folder: str, least: int = 28) -> DataFram
     return _co_occurring(table(spark, folder, "lineitem", "l_orderkey", "l_suppkey"), "l_orderkey", "l_suppkey", least)
 
 
-def doc_shared_line(spark: SparkSession, folder: str, shortest: int = 20, most: int = 20) -> DataFrame:
+def doc_shared_line(spark: SparkSession, folder: str, shortest: int = 20, pairs: int = 20) -> DataFrame:
+    """Documents that share a line: all pairs of up to so many documents; more are joined to the first of them, a star."""
     lines = table(spark, folder, "documents", "doc_id", "text").select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.length("line") >= shortest).select("doc_id", F.md5("line").alias("line")).distinct()
-    shared = lines.groupBy("line").count().where(f"count between 2 and {most}").select("line")
-    return _co_occurring(lines.join(shared, "line", "left_semi"), "line", "doc_id", 1)
+    shared = lines.groupBy("line").agg(F.count("*").alias("n"), F.min("doc_id").alias("first")).where("n > 1")
+    few = _co_occurring(lines.join(shared.where(f"n <= {pairs}"), "line", "left_semi"), "line", "doc_id", 1)
+    many = lines.join(shared.where(f"n > {pairs}"), "line").where("first < doc_id").select(F.col("first").cast("long").alias("src"), F.col("doc_id").cast("long").alias("dst"))
+    return few.union(many).distinct()
 
 
 def page_shared_link(spark: SparkSession, folder: str, least: int = 3) -> DataFrame:
     links = table(spark, folder, "pages", "page_id", "html").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href"))
-    return _co_occurring(links, "href", "page_id", least)
+    return _co_occurring(links, "href", "page_id", least, frequent=True)
 
 
 def user_succession(spark: SparkSession, folder: str, gap: int = 20) -> DataFrame:
