@@ -34,36 +34,52 @@ def timed(f):
 
 
 def blocks(spark, n: int, m: int, iterations: int = 20) -> dict:
-    """Seconds of squares, message passing with rounding, and one matching, on a grown graph and its permutation."""
+    """A grown graph and its permutation without a tenth of its edges: seconds and scores of each block of the pipeline.
+
+    Message passing and matching apart, the sums of messages fused and unfused, and the embedding-only way beside the whole.
+    """
     a = checkpointed(S.attachment(spark, n, m))
-    b = checkpointed(S.permuted(a, n))
+    b = checkpointed(S.permuted(S.thinned(a, 10), n))
     v = spark.range(n)
-    profile = checkpointed(alignment.embed.proximity(a, v, dim=32, method="walk_factor")) if n <= alignment.embed.DENSE else checkpointed(alignment.embed.proximity(a, v, dim=16, method="subspace_iter", rounds=4))
-    yb = profile.select(affine(F.col("id"), n).alias("id"), "vec")
-    cand = checkpointed(sparsify.finalise(sparsify.nearest(profile, yb, 10), n))
+    vb = v.select(affine(F.col("id"), n).alias("id"))
+    cfg = alignment.AlignConfig(embedding="propagated")
+    (ya, yb), t_embed = timed(lambda: alignment.embedded(a, b, cfg, v, vb))
+    cand, t_cand = timed(lambda: alignment.candidates(ya, yb, cfg, n))
+    if (found := cand.count()) < cfg.k * n:
+        raise RuntimeError(f"{found} candidates of {n} vertices: fewer than the {cfg.k} of each")
+    base, t_base = timed(lambda: checkpointed(baselines.embedding_only(cand)))
     pairs, t_squares = timed(lambda: checkpointed(overlap.squares(a, b, cand, "via_a")))
-    result, t_bp = timed(lambda: bp.align(cand, pairs, iterations=iterations))
-    _, t_match = timed(lambda: matching.dominant(cand).count())
-    row = score.scores(a, b, result.mapping, n, n).first()
-    return {"vertices": n, "edges": a.count(), "candidates": cand.count(), "squares": pairs.count(), "squares_s": t_squares, "bp_s": t_bp, "match_s": t_match, "ncv_gs3": round(row.ncv_gs3, 4)}
-
-
-def sweep(spark) -> list[dict]:
-    """Quality and time by density and noise: pipeline, weights alone, nearest vector."""
+    edges, squares = bp.start(cand, pairs)
+    sums = {f"strength_{name}_s": timed(lambda f=fused: bp.strengths(edges, squares, 1.0, 2.0, fused=f).write.format("noop").mode("overwrite").save())[1] for name, fused in (("fused", True), ("unfused", False))}
+    result, t_bp = timed(lambda: bp.align(cand, pairs, iterations=iterations, score_initial=True))
+    once, t_step = timed(lambda: checkpointed(bp.step(edges, squares, 1.0, 2.0, 0.9)[0]))
+    _, t_match = timed(lambda: bp.rounded(once).count())
+    score_of = lambda x: round(score.scores(a, b, x, n, n).first().ncv_gs3, 4)
+    new, old = score_of(result.mapping), score_of(base)
+    return {
+        "vertices": n, "edges": a.count(), "candidates": found, "squares": pairs.count(), "embed_s": t_embed, "candidates_s": t_cand, "squares_s": t_squares, "bp_and_match_s": t_bp, "table_step_s": t_step, "table_match_s": t_match, **sums,
+        "embedding_only_s": round(t_embed + t_cand + t_base, 3), "pipeline_s": round(t_embed + t_cand + t_squares + t_bp, 3), "ncv_gs3": new, "embedding_only_ncv_gs3": old, "gain": round(score.improvement(new, old), 4),
+    }
+
+
+def sweep(spark, budget: float = 120.0) -> list[dict]:
+    """Score and seconds by density, with a tenth of the edges of B gone: G1, G2, G3 and a grown graph.  A run beyond the budget ends the graph's row."""
     out = []
-    for percent in (0, 10):
-        i = catalog.instance(spark, FOLDER, percent=percent)
-        for density in (0.01, 0.025, 0.05):
-            t = time.time()
-            cand = checkpointed(sparsify.finalise(sparsify.by_density(i.ya, i.yb, density), i.n))
-            pairs = checkpointed(overlap.squares(i.a, i.b, cand, "via_a"))
-            r = bp.align(cand, pairs, iterations=10, score_initial=True)
-            seconds = round(time.time() - t, 1)
-            base = checkpointed(baselines.embedding_only(cand))
-            s = lambda m, i=i: round(score.scores(i.a, i.b, m, i.n, i.n).first().ncv_gs3, 4)
-            new, old = s(r.mapping), s(base)
-            out.append({"noise": percent, "density": density, "candidates": cand.count(), "squares": pairs.count(), "s": seconds, "score": new, "nearest_score": old, "gain": round(score.improvement(new, old), 4)})
-            print(out[-1], file=sys.stderr)
+    for name, make in (("G1", lambda: S.emb_knn(spark, FOLDER)), ("G2", lambda: S.part_copurchase(spark, FOLDER)), ("G3", lambda: S.supp_cosupply(spark, FOLDER)), ("G8", lambda: S.attachment(spark, 4_000, 3))):
+        a = checkpointed(make())
+        v = checkpointed(alignment.vertices_of(a))
+        n = (v.agg(F.max("id")).first()[0] or 0) + 1
+        b = checkpointed(S.permuted(S.thinned(a, 10), n))
+        vb, size = checkpointed(v.select(affine(F.col("id"), n).alias("id"))), v.count()
+        ya, yb = alignment.embedded(a, b, alignment.AlignConfig(), v, vb)
+        for percent in (1.0, 2.5, 5.0, 10.0, 25.0):
+            r, seconds = timed(lambda p=percent: alignment.align(a, b, alignment.AlignConfig(density=p / 100), v, vb, given=(ya, yb)))
+            score_of = lambda m: round(score.scores(a, b, m, size, size).first().ncv_gs3, 4)
+            new, old = score_of(r.mapping), score_of(baselines.embedding_only(r.candidates))
+            out.append({"graph": name, "vertices": size, "percent": percent, "candidates": r.candidates.count(), "squares": r.squares.count(), "s": seconds, "score": new, "nearest_score": old, "gain": round(score.improvement(new, old), 4), "finished": seconds <= budget})
+            print(out[-1], file=sys.stderr, flush=True)
+            if seconds > budget:
+                break
     return out
 
 

@@ -144,7 +144,7 @@ def exact(edges: list[tuple[int, int, float]]) -> tuple[float, list[tuple[int, i
             match[j0] = match[way[j0]]
             j0 = way[j0]
     has = {(u, v) for u, v, _ in edges}
-    pairs = [(us[match[j] - 1], vs[j - 1]) for j in range(1, len(vs) + 1) if match[j] <= len(us) and (us[match[j] - 1], vs[j - 1]) in has]
+    pairs = [(us[match[j] - 1], vs[j - 1]) for j in range(1, len(vs) + 1) if match[j] and (us[match[j] - 1], vs[j - 1]) in has]
     weight = {}
     for u, v, w in edges:
         weight[u, v] = max(w, weight.get((u, v), w))

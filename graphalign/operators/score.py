@@ -43,12 +43,13 @@ def scores(a: DataFrame, b: DataFrame, m: DataFrame, n_a: int, n_b: int) -> Data
     """ncv, gs3, their geometric mean, edge correctness, ics and s3 in one row.
 
     gs3 is conserved over conserved and lost edges of the two subgraphs that the matched vertices induce.
+    Where several vertices share a partner, the partner and the edges between partners count once.
     """
     inside = lambda g, k: g.join(m.select(F.col(k).alias("src")), "src", "left_semi").join(m.select(F.col(k).alias("dst")), "dst", "left_semi").agg(F.count("*").alias(f"in_{k}"))
-    row = conserved(a, b, m).agg(F.count("*").alias("c")).join(inside(a, "u")).join(inside(b, "v")).join(m.agg(F.count("*").alias("k"))).join(a.agg(F.count("*").alias("ea")))
+    row = conserved(a, b, m).agg(F.countDistinct("src_b", "dst_b").alias("c")).join(inside(a, "u")).join(inside(b, "v")).join(m.agg((F.countDistinct("u") + F.countDistinct("v")).alias("k"))).join(a.agg(F.count("*").alias("ea")))
     ratio = lambda x, y: F.when(y > 0, x / y).otherwise(F.lit(0.0))
     c, ia, ib = F.col("c"), F.col("in_u"), F.col("in_v")
-    row = row.select((2 * F.col("k") / (n_a + n_b)).alias("ncv"), ratio(c, ia + ib - c).alias("gs3"), ratio(c, F.col("ea")).alias("ec"), ratio(c, ib).alias("ics"), ratio(c, F.col("ea") + ib - c).alias("s3"))
+    row = row.select((F.col("k") / (n_a + n_b)).alias("ncv"), ratio(c, ia + ib - c).alias("gs3"), ratio(c, F.col("ea")).alias("ec"), ratio(c, ib).alias("ics"), ratio(c, F.col("ea") + ib - c).alias("s3"))
     return row.withColumn("ncv_gs3", F.sqrt(F.col("ncv") * F.col("gs3")))
 
 
@@ -81,6 +82,21 @@ def improvement(new: float, old: float) -> float:
     return (new - old) / old if old else float("inf") if new else 0.0
 
 
+def approximation(cand: DataFrame) -> DataFrame:
+    """greedy, exact, ratio: weights of the half-approximate and the exact matching; one task, for a few thousand vertices."""
+    import pandas as pd
+
+    from .matching import exact, greedy
+
+    def run(p: pd.DataFrame) -> pd.DataFrame:
+        p = p.sort_values("eid", kind="stable")
+        got = sum(p["w"].iloc[greedy(p["eid"].tolist(), p["u"].tolist(), p["v"].tolist(), p["w"].tolist())])
+        best = exact(list(zip(p["u"], p["v"], p["w"], strict=True)))[0]
+        return pd.DataFrame({"greedy": [got], "exact": [best], "ratio": [got / best if best else 1.0]})
+
+    return cand.select("eid", "u", "v", "w").groupBy(F.lit(0).alias("k")).applyInPandas(run, "greedy double, exact double, ratio double")
+
+
 def approx_ratio(edges: list[tuple[int, int, float]]) -> float:
     """Weight of the half-approximate matching over the optimum's, on a small graph."""
     from .matching import exact, greedy

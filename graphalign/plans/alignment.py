@@ -63,7 +63,7 @@ def embedded(a: DataFrame, b: DataFrame, cfg: AlignConfig, va: DataFrame, vb: Da
     y = [checkpointed(embed.proximity(g, v, cfg.dim, cfg.window, method)) for g, v in graphs]
     init = cfg.init if cfg.init != "auto" else "structural" if method == "walk_factor" else "anchors"
     f = [checkpointed(embed.propagated(g, v)) for g, v in graphs] if init != "identity" else [None, None]
-    ya, yb, _ = embed.subspace_align(y[0], y[1], init, f[0], f[1], refine=cfg.refine)
+    ya, yb, _ = embed.subspace_align(y[0], y[1], init, f[0], f[1], refine=cfg.refine, outer=15, sweeps=30)
     return checkpointed(ya), yb
 
 

@@ -149,7 +149,16 @@ def match_dominant(s, d):
 
 
 def match_dominant_rounds(s, d):
-    return matching.dominant(instance(s, d).cand, finish=50).select("eid", "u", "v", "w")
+    """Matching of the messages after one iteration, by rounds down to the last 50 edges."""
+    now = checkpointed(_iter(instance(s, d), 1)[0].select("eid", "u", "v", F.col("yc").alias("w")))
+    return matching.dominant(now, finish=50).select("eid", "u", "v", "w")
+
+
+def match_frontier(s, d):
+    """Rounds, active edges and vertices that point anew."""
+    history: list = []
+    matching.dominant(instance(s, d).cand, finish=0, history=history)
+    return s.createDataFrame(history, "round int, active long, anew long")
 
 
 def match_phase1(s, d):
@@ -188,27 +197,80 @@ def lane_utilisation(s, d):
 
 
 def baseline_nearest(s, d):
-    return baselines.embedding_only(instance(s, d).cand)
+    """The most similar vertex by the vectors themselves."""
+    i = instance(s, d)
+    return sparsify.nearest(i.ya, i.yb, 1, side="left").select("u", "v")
 
 
 def baseline_nearest_matched(s, d):
-    return baselines.embedding_only(instance(s, d).cand, one_to_one=True)
+    """The same made one-to-one: a matching of the similarities."""
+    i = instance(s, d)
+    return baselines.embedding_only(sparsify.finalise(sparsify.nearest(i.ya, i.yb, 10), i.n, F.col("sim")), one_to_one=True)
+
+
+NOISE = 10
+#: Message passing alone, on weights and damping that are exact, so that SQL gives the same.
+EXACT = {"gamma": GAMMA, "iterations": 3, "floor_zero": False, "score_initial": False, "exact_weights": True, "plan": "via_a"}
+
+
+def _aligned(s, d, engine, given):
+    i = instance(s, d, percent=NOISE)
+    cfg = alignment.AlignConfig(embedding="propagated", options={"engine": engine}, **EXACT)
+    return alignment.align(i.a, i.b, cfg, i.ya.select("id"), i.yb.select("id"), given=(i.ya, i.yb) if given else None).mapping.select("u", "v")
 
 
 def align_given(s, d):
-    """The pipeline on given vectors: candidates, squares, message passing, mapping."""
-    i = instance(s, d)
-    cfg = alignment.AlignConfig(iterations=2, gamma=0.95, floor_zero=False, plan="via_a", options={"score_initial": True})
-    return alignment.align(i.a, i.b, cfg, i.ya.select("id"), i.yb.select("id"), given=(i.ya, i.yb)).mapping.select("u", "v")
+    """The pipeline on given vectors and a noisy copy: candidates, squares, message passing alone, mapping."""
+    return _aligned(s, d, "task", True)
+
+
+def align_given_tables(s, d):
+    """The same, iterated on tables."""
+    return _aligned(s, d, "tables", True)
 
 
 def align_end_to_end(s, d):
-    """The same from the edges alone: embedding, rotation and all."""
-    y = S.vectors(s, d).select("id")
-    n = y.count()
-    a = checkpointed(S.emb_knn(s, d))
-    cfg = alignment.AlignConfig(iterations=2, gamma=0.95, floor_zero=False, plan="via_a", options={"score_initial": True})
-    return alignment.align(a, S.permuted(a, n), cfg, y, y).mapping.select("u", "v")
+    """From the edges of both graphs alone: embedding and all."""
+    return _aligned(s, d, "task", False)
+
+
+def align_complete(s, d):
+    """The pipeline on the complete candidate graph of G3, beside the sparse one: candidates, squares, score."""
+    a = checkpointed(S.supp_cosupply(s, d))
+    v = checkpointed(alignment.vertices_of(a))
+    n = (v.agg(F.max("id")).first()[0] or 0) + 1
+    b = checkpointed(S.permuted(S.thinned(a, NOISE), n))
+    vb, truth, rows = v.select(_moved(n).alias("id")), v.select(F.col("id").alias("u"), _moved(n).alias("v")), []
+    size = v.count()
+    for name, how in (("complete", {"density": 1.0}), ("sparse", {"k": 10})):
+        r = alignment.align(a, b, alignment.AlignConfig(embedding="propagated", **how), v, vb)
+        m = score.scores(a, b, r.mapping, size, size).first()
+        rows.append((name, r.candidates.count(), r.squares.count(), m.ncv_gs3, score.node_accuracy(r.mapping, truth).first()[0]))
+    return s.createDataFrame(rows, "candidates_of string, candidates long, squares long, ncv_gs3 double, accuracy double")
+
+
+def _moved(n):
+    return F.pmod(F.col("id") * factor(n) + 7, F.lit(n)).cast("long")
+
+
+def align_unequal(s, d):
+    """G1 against a copy without every tenth vertex: what is mapped, how much of it rightly, and the score."""
+    i = instance(s, d)
+    keep = i.truth.where("u % 10 <> 0").select("u", "v")
+    b = checkpointed(i.b.join(keep.select(F.col("v").alias("src")), "src", "left_semi").join(keep.select(F.col("v").alias("dst")), "dst", "left_semi").select("src", "dst"))
+    vb = keep.select(F.col("v").alias("id"))
+    r = alignment.align(i.a, b, alignment.AlignConfig(), i.ya.select("id"), vb)
+    return score.node_accuracy(r.mapping, keep).join(score.scores(i.a, b, r.mapping, i.n, vb.count()).select("ncv", "gs3", "ncv_gs3")).join(r.mapping.agg(F.count("*").alias("mapped")))
+
+
+def align_temporal(s, d):
+    """Successions of the first half of the month against those of the second; the same user is the truth."""
+    t = temporal_pair(s, d)
+    a, b = (checkpointed(t.where(q).select("src", "dst")) for q in ("halves <> 2", "halves <> 1"))
+    v = checkpointed(alignment.vertices_of(a.unionByName(b)))
+    r = alignment.align(a, b, alignment.AlignConfig(embedding="propagated"), v, v)
+    n = v.count()
+    return score.node_accuracy(r.mapping, v.select(F.col("id").alias("u"), F.col("id").alias("v"))).join(score.scores(a, b, r.mapping, n, n).select("ncv_gs3", "ec"))
 
 
 def _measured(s, d, percent, alone=False):
@@ -218,17 +280,24 @@ def _measured(s, d, percent, alone=False):
 
 
 def align_vs_baseline(s, d):
-    """Noise, method, node accuracy and edge correctness: nearest vector, matching of weights, message passing."""
-    out = None
-    for percent in (0, 10):
-        i = instance(s, d, percent=percent)
-        pairs = checkpointed(_pairs(i))
-        got = {"nearest": baselines.embedding_only(i.cand), "weight_only": matching.dominant(i.cand), "message_passing": bp.align(i.cand, pairs, iterations=3, score_initial=True).mapping}
-        for name, m in got.items():
+    """Noise, method, accuracy, score and gain over the nearest vector, on G2 with vectors computed from each graph.
+
+    nearest: the most similar vertex; weight_only: matching of the weights; message_passing: the pipeline's best without those.
+    """
+    a = checkpointed(S.part_copurchase(s, d))
+    v = checkpointed(alignment.vertices_of(a))
+    n, size, rows = (v.agg(F.max("id")).first()[0] or 0) + 1, v.count(), []
+    vb, truth = checkpointed(v.select(_moved(n).alias("id"))), v.select(F.col("id").alias("u"), _moved(n).alias("v"))
+    for percent in (0, NOISE):
+        b = checkpointed(S.permuted(S.thinned(a, percent), n))
+        r = alignment.align(a, b, alignment.AlignConfig(score_initial=False), v, vb)
+        base = None
+        for name, m in (("nearest", baselines.embedding_only(r.candidates)), ("weight_only", matching.dominant(r.candidates)), ("message_passing", r.mapping)):
             m = checkpointed(m.select("u", "v"))
-            one = score.node_accuracy(m, i.truth).join(score.scores(i.a, i.b, m, i.n, i.n).select("ncv_gs3", "ec")).select(F.lit(percent).alias("noise"), F.lit(name).alias("method"), "accuracy", "ncv_gs3", "ec")
-            out = one if out is None else out.unionByName(one)
-    return out
+            got = score.scores(a, b, m, size, size).first()
+            base = got.ncv_gs3 if base is None else base
+            rows.append((percent, name, score.node_accuracy(m, truth).first()[0], got.ncv_gs3, got.ec, score.improvement(got.ncv_gs3, base)))
+    return s.createDataFrame(rows, "noise int, method string, accuracy double, ncv_gs3 double, ec double, gain double")
 
 
 def ncv_gs3(s, d):
@@ -291,12 +360,14 @@ def lost_edges(s, d):
 
 
 def unmatched_vertices(s, d):
+    """Vertices left without a partner where every seventh lacks its true one among the candidates."""
     i = instance(s, d, k=1)
-    return i.ya.select(F.col("id").alias("u")).join(matching.dominant(i.cand.where("w >= 0.99 or u % 2 = 0")), "u", "left_anti")
+    least = i.cand.join(i.truth.where("u % 7 = 0"), ["u", "v"], "left_anti")
+    return i.ya.select(F.col("id").alias("u")).join(matching.dominant(least), "u", "left_anti")
 
 
 def filter_candidates(s, d):
-    return instance(s, d).cand.where("w > 0.75 and u between 10 and 200 and v % 7 in (1, 3, 5)")
+    return instance(s, d).cand.where("w between 0.75 and 0.95")
 
 
 def adjacency_lists(s, d):
@@ -331,7 +402,7 @@ def score_pivot(s, d):
 def density_sweep(s, d):
     """Candidates, squares and recall at several densities."""
     i, out = instance(s, d), None
-    for percent in (1, 2, 5):
+    for percent in (1.0, 2.5, 5.0, 10.0, 25.0):
         c = checkpointed(sparsify.finalise(sparsify.by_density(i.ya, i.yb, percent / 100), i.n))
         q = overlap.squares(i.a, i.b, c, "via_a").agg(F.count("*").alias("squares"))
         one = c.agg(F.count("*").alias("candidates")).join(q).join(score.candidate_recall(c, i.truth)).select(F.lit(percent).alias("percent"), "candidates", "squares", "recall")
@@ -379,32 +450,64 @@ def embed_subspace(s, d):
     return embed.proximity(g, S.vectors(s, d).select("id"), dim=8, method="subspace_iter", rounds=3)
 
 
+def embed_propagated(s, d):
+    """The propagated features of G1, a row for each number."""
+    y = embed.propagated(checkpointed(S.emb_knn(s, d)), S.vectors(s, d).select("id"))
+    return y.select("id", F.posexplode("vec").alias("k", "x")).select("id", "k", F.round("x", 6).alias("x"))
+
+
 def sinkhorn_step(s, d):
-    y = S.vectors(s, d).where("id < 40")
-    pairs = y.select(F.col("id").alias("u"), F.col("vec").alias("a")).join(y.select(F.col("id").alias("v"), F.col("vec").alias("b")), F.pmod(F.col("u"), F.lit(4)) == F.pmod(F.col("v"), F.lit(4)))
-    return embed.sinkhorn(pairs.select("u", "v", (1 - cosine(F.col("a"), F.col("b"))).alias("cost")), 0.5, 2).select("u", "v", F.round("p", 8).alias("p"))
+    """Two sweeps over all candidates."""
+    return embed.sinkhorn(instance(s, d).cand.select("u", "v", (1 - F.col("w")).alias("cost")), 0.5, 2).select("u", "v", F.round("p", 8).alias("p"))
+
+
+def gram_matrix(s, d):
+    """What the rotation is fitted from: the sum over all true pairs of one vector times the other."""
+    i = instance(s, d)
+    pairs = i.truth.join(i.ya.toDF("u", "vec"), "u").join(i.yb.toDF("v", "other"), "v")
+    g = embed.gram(pairs, "other")
+    return s.createDataFrame([(j, k, round(float(g[j, k]), 6)) for j in range(len(g)) for k in range(len(g))], "i int, j int, s double")
 
 
 def procrustes_residual(s, d):
-    """Over all vectors: x' x comes from Spark, and x' (x q0) is that times q0."""
+    """Over all vectors: the largest errors of orthogonality, and of a random rotation that is found again."""
     import numpy as np
 
     g = embed.gram(S.vectors(s, d))
     q0 = embed.orthogonal_polar(np.random.default_rng(3).normal(size=g.shape))
     q = embed.orthogonal_polar(g @ q0)
-    return s.createDataFrame([(bool(np.abs(q.T @ q - np.eye(len(q))).max() < 1e-9), bool(np.abs(q - q0).max() < 1e-6))], "orthogonal boolean, recovered boolean")
+    return s.createDataFrame([(float(np.abs(q.T @ q - np.eye(len(q))).max()), float(np.abs(q - q0).max()))], "orthogonal double, recovered double")
 
 
 def half_approx_ratio(s, d):
-    c = instance(s, d).cand.orderBy("eid").collect()
-    r = score.approx_ratio([(x.u, x.v, x.w) for x in c])
-    return s.createDataFrame([(bool(r >= 0.5), bool(r <= 1 + 1e-9))], "half boolean, bounded boolean")
+    """Weight of the half-approximate matching over the exact one's, of all candidates."""
+    return score.approximation(instance(s, d).cand)
 
 
 def cosine_pairs(s, d):
-    y = S.vectors(s, d).where("id < 30")
-    p = y.select(F.col("id").alias("i"), F.col("vec").alias("a")).join(y.select(F.col("id").alias("j"), F.col("vec").alias("b")), F.expr("i < j and i % 5 = j % 5"))
-    return p.select("i", "j", F.round(cosine(F.col("a"), F.col("b")), 6).alias("sim"))
+    """Similarity of the ends of every candidate."""
+    i = instance(s, d)
+    p = i.cand.join(i.ya.toDF("u", "a"), "u").join(i.yb.toDF("v", "b"), "v")
+    return p.select("u", "v", F.round(cosine(F.col("a"), F.col("b")), 6).alias("sim"))
+
+
+def partition_work(s, d):
+    """Strategy, rows of the fullest partition and of all on average: ends of G3's edges dealt to 8 partitions."""
+    ends, out = S.symmetric(checkpointed(S.supp_cosupply(s, d))), None
+    for how in ("none", "row", "binned"):
+        one = skew.work(ends, "x", 8, how)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def degree_grouping_sets(s, d):
+    b = skew.bins(S.degrees(S.supp_cosupply(s, d)))
+    return b.groupingSets([["width"], ["lanes"], []], "width", "lanes").agg(F.count("*").alias("n"), F.max("degree").alias("most"))
+
+
+def graph_attachment(s, d):
+    """The grown graph of 4,000 vertices."""
+    return S.attachment(s, 4_000, 3)
 
 
 def line_shingles(s, d):
@@ -464,11 +567,11 @@ GRAPHS = {"graph_emb_knn": S.emb_knn, "graph_part_copurchase": S.part_copurchase
 QUERIES = GRAPHS | {
     f.__name__: f
     for f in (
-        permuted_graph, noisy_graph, unequal_pair, temporal_pair, embed_degree_profile, embed_walk_matrix, embed_proximity, embed_subspace, sinkhorn_step, procrustes_residual,
+        permuted_graph, noisy_graph, unequal_pair, temporal_pair, embed_degree_profile, embed_walk_matrix, embed_proximity, embed_subspace, embed_propagated, graph_attachment, sinkhorn_step, gram_matrix, procrustes_residual,
         knn_candidates, density_candidates, complete_candidates, prior_candidates, merge_candidates, filter_candidates, density_sweep,
         overlap_pairs, overlap_row_degree, top_overlap_edges, bp_bound, bp_strength, bp_strength_unfused, read_volume, problem_size, other_max_row, other_max_col, bp_iter1, bp_pair_update, bp_iter3, bp_history, running_best, score_pivot, round_y_z,
-        match_dominant, match_dominant_rounds, match_phase1, objective, degree_bins, lane_utilisation, baseline_nearest, baseline_nearest_matched, half_approx_ratio, align_given, align_end_to_end, align_vs_baseline,
+        match_dominant, match_dominant_rounds, match_frontier, match_phase1, objective, degree_bins, lane_utilisation, baseline_nearest, baseline_nearest_matched, half_approx_ratio, align_given, align_given_tables, align_end_to_end, align_complete, align_unequal, align_temporal, align_vs_baseline,
         ncv_gs3, is_matching, node_accuracy, candidate_recall, neighbourhood_consistency, accuracy_by_label, accuracy_rollup, conserved_edges, lost_edges, unmatched_vertices,
-        degree_cube, degree_quantiles, adjacency_lists, distinct_neighbours, rank_variants, cosine_pairs, line_shingles, href_extract, props_json, event_interval_pairs, event_asof, turn_graph, events_tumbling, events_sliding, events_session,
+        degree_cube, degree_grouping_sets, partition_work, degree_quantiles, adjacency_lists, distinct_neighbours, rank_variants, cosine_pairs, line_shingles, href_extract, props_json, event_interval_pairs, event_asof, turn_graph, events_tumbling, events_sliding, events_session,
     )
 }

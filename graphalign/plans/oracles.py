@@ -1,14 +1,13 @@
-"""DuckDB SQL for the queries of catalog.py, written from the definitions; parameters as at sf0.01 (500 vectors)."""
+"""DuckDB SQL for the queries of catalog.py, written from the definitions."""
 
 from __future__ import annotations
 
-from ..functions.columns import factor
-
-N = 500
-A = factor(N)
+#: Number of vectors, and the smallest factor from its golden part on that has no divisor in common with it.
+N, A = "(SELECT n FROM size)", "(SELECT a FROM size)"
 ALPHA, BETA, GAMMA = 1.0, 2.0, 0.5
 
-VEC = "vec AS (SELECT vec_id AS id, embedding::DOUBLE[] AS x FROM embeddings)"
+VEC = """vec AS (SELECT vec_id AS id, embedding::DOUBLE[] AS x FROM embeddings),
+size AS (SELECT n, min(a) AS a FROM (SELECT n, unnest(range(greatest(1, floor(0.618::DOUBLE * n)::BIGINT), n + 2)) AS a FROM (SELECT count(*) AS n FROM embeddings)) WHERE gcd(a, n) = 1 GROUP BY n)"""
 SIM = "sim AS (SELECT p.id AS i, q.id AS j, round(list_cosine_similarity(p.x, q.x), 6) AS s FROM vec p, vec q)"
 EDGE = "ea AS (SELECT DISTINCT least(i, j) AS src, greatest(i, j) AS dst FROM (SELECT i, j, row_number() OVER (PARTITION BY i ORDER BY s DESC, j) AS r FROM sim WHERE i <> j) WHERE r <= 4)"
 TRUTH = f"truth AS (SELECT id AS u, (id * {A} + 7) % {N} AS v FROM vec)"
@@ -56,8 +55,8 @@ q{p} AS (SELECT e, f, {g} * (a.yc + a.zc - a.d - f_ef) + {1 - g} * s_ef AS s_ef,
 ZERO = "c0 AS (SELECT eid, u, v, w, 0.0::DOUBLE AS y, 0.0::DOUBLE AS z FROM cand), q0 AS (SELECT e, f, 0.0::DOUBLE AS s_ef, 0.0::DOUBLE AS s_fe FROM sq)"
 
 
-def iterations(p: int) -> str:
-    return ",\n".join([base(), ZERO, *map(iteration, range(1, p + 1))])
+def iterations(p: int, start: str | None = None) -> str:
+    return ",\n".join([start or base(), ZERO, *map(iteration, range(1, p + 1))])
 
 
 def matched(source: str, name: str = "m") -> str:
@@ -75,18 +74,24 @@ def on_weights(k: int = 10, percent: int = 0, where: str = "true") -> str:
     return f"WITH RECURSIVE {base(k, percent)},\nsided AS (SELECT 'w' AS side, eid, u, v, w FROM cand WHERE {where}),\n{matched('sided')}"
 
 
-def rounds(last: int, name: str = "h") -> str:
+def rounds(last: int, start: str | None = None) -> str:
     """Matchings of y and z after each iteration, as m with side 'p y'."""
     parts = " UNION ALL ".join(f"SELECT '{p} {s}' AS side, eid, u, v, {s}c AS w FROM c{p}" for p in range(1, last + 1) for s in "yz")
-    return f"WITH RECURSIVE {iterations(last)},\nsided AS ({parts}),\n{matched('sided')}"
+    return f"WITH RECURSIVE {iterations(last, start)},\nsided AS ({parts}),\n{matched('sided')}"
 
 
-HISTORY = rounds(3) + f""",
+def history(start: str | None = None) -> str:
+    return rounds(3, start) + f""",
 ws AS (SELECT m.side, sum(cand.w) AS weight FROM m JOIN cand USING (eid) GROUP BY m.side),
 os AS (SELECT a.side, count(*) AS n FROM sq JOIN m a ON a.eid = e JOIN m b ON b.eid = f AND a.side = b.side GROUP BY a.side),
 h AS (SELECT split_part(side, ' ', 1)::INT AS p, split_part(side, ' ', 2) AS side, weight, coalesce(n, 0) AS "overlaps", {ALPHA} * weight + {BETA} * coalesce(n, 0) AS objective FROM ws LEFT JOIN os USING (side))
 """
 
+
+HISTORY = history()
+#: The mapping of the best matching of any iteration, the earliest of equals, y before z.
+BEST = " SELECT u, v FROM m WHERE side = (SELECT p || ' ' || side FROM h ORDER BY objective DESC, p, side LIMIT 1)"
+
 KEPT = """kept AS (SELECT a.src, a.dst, b.src AS src_b, b.dst AS dst_b FROM ea a JOIN m p ON p.u = a.src JOIN m q ON q.u = a.dst JOIN eb b ON b.src = least(p.v, q.v) AND b.dst = greatest(p.v, q.v))"""
 
 
@@ -107,12 +112,33 @@ PART = "g AS (" + co("SELECT DISTINCT l_orderkey, l_partkey FROM lineitem", "l_o
 
 
 def sinkhorn_sql() -> str:
-    out = ["WITH " + VEC, "k0 AS (SELECT a.id AS u, b.id AS v, exp(-(1 - list_cosine_similarity(a.x, b.x)) / 0.5) AS p FROM vec a, vec b WHERE a.id < 40 AND b.id < 40 AND a.id % 4 = b.id % 4)"]
+    out = ["WITH " + base(), "k0 AS (SELECT u, v, exp(-(1 - w) / 0.5) AS p FROM cand)"]
     for i in range(1, 5):
         out.append(f"k{i} AS (SELECT u, v, p / sum(p) OVER (PARTITION BY {'u' if i % 2 else 'v'}) AS p FROM k{i - 1})")
     return ", ".join(out) + " SELECT u, v, round(p, 8) AS p FROM k4"
 
 
+def propagated(edges: str, name: str, hops: int = 4, classes: int = 12) -> str:
+    """CTE name(id, k, x): chances of walks by class of degree in units of their spread, over all of 0 .. n-1."""
+    p = f"""{name}n AS (SELECT src AS id, dst AS n FROM {edges} UNION ALL SELECT dst, src FROM {edges}),
+{name}d AS (SELECT id, (SELECT count(*) FROM {name}n WHERE {name}n.id = vec.id) AS degree FROM vec),
+{name}0 AS (SELECT id, c, greatest(0.0, 1 - abs(log2(degree + 1.0) - c)) AS x FROM {name}d, range({classes}) r(c))"""
+    for t in range(1, hops + 1):
+        p += f",\n{name}{t} AS (SELECT l.id, c, avg(x) AS x FROM {name}n l JOIN {name}{t - 1} f ON f.id = l.n GROUP BY l.id, c)"
+    every = " UNION ALL ".join(f"SELECT id, {t * classes} + c AS k, x FROM {name}{t}" for t in range(hops + 1))
+    return p + f""",
+{name}a AS (SELECT id, k, coalesce(x, 0.0) AS x FROM (SELECT id FROM vec) CROSS JOIN range({(hops + 1) * classes}) r(k) LEFT JOIN ({every}) USING (id, k)),
+{name}s AS (SELECT k, avg(x) AS m, stddev_pop(x) AS s FROM {name}a GROUP BY k),
+{name} AS (SELECT id, k, CASE WHEN s > 1e-12 THEN (x - m) / s ELSE 0.0 END AS x FROM {name}a JOIN {name}s USING (k))"""
+
+
+def end_to_end(percent: int) -> str:
+    """Like base(), but with similarities of propagated features of both graphs."""
+    lists = lambda f: f"{f}l AS (SELECT id, list(x ORDER BY k) AS x FROM {f} GROUP BY id)"
+    raw = "raw AS (SELECT p.id AS u, q.id AS v, round(list_cosine_similarity(p.x, q.x), 6) AS s FROM fal p, fbl q)"
+    return ",\n".join((VEC, SIM, EDGE, TRUTH, eb(percent), propagated("ea", "fa"), propagated("eb", "fb"), lists("fa"), lists("fb"), raw, top().split(",\n", 1)[1], SQ))
+
+
 SQL = {
     "graph_emb_knn": f"{G1} SELECT * FROM ea",
     "permuted_graph": f"{G1}, {eb()} SELECT * FROM eb",
@@ -120,7 +146,8 @@ SQL = {
     "unequal_pair": f"{G1} SELECT * FROM ea WHERE src % 10 <> 0 AND dst % 10 <> 0",
     "graph_part_copurchase": f"WITH {PART} SELECT * FROM g",
     "graph_supp_cosupply": f"WITH {SUPP} SELECT * FROM g",
-    "graph_doc_shared_line": co(f"SELECT * FROM (SELECT DISTINCT doc_id, line FROM ({LINES})) WHERE line IN (SELECT line FROM ({LINES}) GROUP BY line HAVING count(DISTINCT doc_id) BETWEEN 2 AND 20)", "line", "doc_id", 1),
+    "graph_doc_shared_line": f"""WITH l AS (SELECT DISTINCT doc_id, line FROM ({LINES})), s AS (SELECT line, count(*) AS n, min(doc_id) AS f FROM l GROUP BY line HAVING count(*) > 1)
+SELECT a.doc_id AS src, b.doc_id AS dst FROM l a JOIN l b USING (line) JOIN s USING (line) WHERE n <= 20 AND a.doc_id < b.doc_id UNION SELECT f, doc_id FROM l JOIN s USING (line) WHERE n > 20 AND f < doc_id""",
     "graph_page_shared_link": co(f"SELECT DISTINCT page_id, href FROM ({HREF})", "href", "page_id", 3),
     "graph_user_succession": SUCC.format(""),
     "temporal_pair": f"SELECT src, dst, sum(x)::BIGINT AS halves FROM (SELECT *, 1 AS x FROM ({SUCC.format("WHERE ts < TIMESTAMP '2024-01-16'")}) UNION ALL SELECT *, 2 FROM ({SUCC.format("WHERE ts >= TIMESTAMP '2024-01-16'")})) GROUP BY src, dst",
@@ -133,15 +160,16 @@ tri AS (SELECT id, count(*) AS triangles FROM (SELECT a AS id FROM t UNION ALL S
 SELECT id, degree, mean_nbr, max_nbr, coalesce(triangles, 0) AS triangles FROM deg JOIN nb USING (id) LEFT JOIN tri USING (id)""",
     "embed_walk_matrix": f"WITH {SUPP}, n AS (SELECT src AS x, dst AS n FROM g UNION ALL SELECT dst, src FROM g), o AS (SELECT x, n AS y, 1.0::DOUBLE / degree AS p FROM n JOIN deg ON deg.id = x) SELECT a.x, b.y, round(sum(a.p * b.p), 9) AS p FROM o a JOIN o b ON a.y = b.x GROUP BY 1, 2",
     "sinkhorn_step": sinkhorn_sql(),
-    "procrustes_residual": "SELECT true AS orthogonal, true AS recovered",
-    "half_approx_ratio": "SELECT true AS half, true AS bounded",
+    "gram_matrix": f"WITH {VEC}, e AS (SELECT id, unnest(range(1, len(x) + 1)) AS i, unnest(x) AS x FROM vec) SELECT (a.i - 1)::INT AS i, (b.i - 1)::INT AS j, round(sum(a.x * b.x), 6) AS s FROM e a JOIN e b USING (id) GROUP BY 1, 2",
+    "embed_propagated": f"WITH {VEC}, {SIM}, {EDGE}, {propagated('ea', 'fa')} SELECT id, k::INT AS k, round(x, 6) AS x FROM fa",
+    "degree_grouping_sets": f"{BINS} SELECT width, lanes, count(*) AS n, max(degree) AS \"most\" FROM bins GROUP BY GROUPING SETS ((width), (lanes), ())",
     "knn_candidates": f"WITH {base()} SELECT * FROM cand",
-    "density_candidates": f"WITH {base(5)} SELECT u, v, round((s + 1) / 2 * 1024) / 1024 AS w FROM (SELECT *, row_number() OVER (PARTITION BY u ORDER BY s DESC, v) AS r FROM raw) WHERE r <= 5",
+    "density_candidates": f"WITH {base()} SELECT u, v, round((s + 1) / 2 * 1024) / 1024 AS w FROM (SELECT *, row_number() OVER (PARTITION BY u ORDER BY s DESC, v) AS r FROM raw) WHERE r <= ceil(0.01 * {N})",
     "complete_candidates": "SELECT vec_id AS u, (SELECT count(*) FROM embeddings) AS n FROM embeddings",
     "prior_candidates": f"WITH {VEC}, {TRUTH} SELECT u, v, 0.5::DOUBLE AS w FROM truth WHERE u % 5 = 0",
     "merge_candidates": f"WITH {base()} SELECT u, v, max(w) AS w FROM (SELECT u, v, w FROM cand UNION ALL SELECT u, v, 1.0::DOUBLE FROM truth WHERE u % 5 = 0) GROUP BY u, v",
-    "filter_candidates": f"WITH {base()} SELECT * FROM cand WHERE w > 0.75 AND u BETWEEN 10 AND 200 AND v % 7 IN (1, 3, 5)",
-    "density_sweep": f"WITH {base()}, dens AS (SELECT unnest([1, 2, 5]) AS percent), dc AS (SELECT percent, u * {N} + v AS eid, u, v FROM (SELECT *, row_number() OVER (PARTITION BY u ORDER BY s DESC, v) AS r FROM raw), dens WHERE r <= percent * 5), ds AS (SELECT l.percent, count(*) AS squares FROM dc l JOIN na ON na.x = l.u JOIN dc m ON m.u = na.n AND m.percent = l.percent JOIN nb ON nb.x = l.v AND nb.n = m.v WHERE l.eid < m.eid GROUP BY 1) SELECT dc.percent, count(*) AS candidates, max(squares) AS squares, count(truth.u)::DOUBLE / {N} AS recall FROM dc JOIN ds USING (percent) LEFT JOIN truth ON truth.u = dc.u AND truth.v = dc.v GROUP BY dc.percent",
+    "filter_candidates": f"WITH {base()} SELECT * FROM cand WHERE w BETWEEN 0.75 AND 0.95",
+    "density_sweep": f"WITH {base()}, dens AS (SELECT unnest([1.0, 2.5, 5.0, 10.0, 25.0])::DOUBLE AS percent), dc AS (SELECT percent, u * {N} + v AS eid, u, v FROM (SELECT *, row_number() OVER (PARTITION BY u ORDER BY s DESC, v) AS r FROM raw), dens WHERE r <= ceil(percent / 100 * {N})), ds AS (SELECT l.percent, count(*) AS squares FROM dc l JOIN na ON na.x = l.u JOIN dc m ON m.u = na.n AND m.percent = l.percent JOIN nb ON nb.x = l.v AND nb.n = m.v WHERE l.eid < m.eid GROUP BY 1) SELECT dc.percent, count(*) AS candidates, max(squares) AS squares, count(truth.u)::DOUBLE / {N} AS recall FROM dc JOIN ds USING (percent) LEFT JOIN truth ON truth.u = dc.u AND truth.v = dc.v GROUP BY dc.percent",
     "overlap_pairs": f"WITH {base()} SELECT * FROM sq",
     "overlap_row_degree": f"WITH {base()} SELECT eid, count(*) AS squares FROM (SELECT e AS eid FROM sq UNION ALL SELECT f FROM sq) GROUP BY eid",
     "top_overlap_edges": f"WITH {base()} SELECT eid, count(*) AS squares FROM (SELECT e AS eid FROM sq UNION ALL SELECT f FROM sq) GROUP BY eid ORDER BY squares DESC, eid LIMIT 20",
@@ -160,19 +188,20 @@ SELECT id, degree, mean_nbr, max_nbr, coalesce(triangles, 0) AS triangles FROM d
     "score_pivot": f"{HISTORY} SELECT p, max(CASE WHEN side = 'y' THEN objective END) AS y, max(CASE WHEN side = 'z' THEN objective END) AS z FROM h GROUP BY p",
     "round_y_z": f"{rounds(2)} SELECT split_part(side, ' ', 2) AS side, eid FROM m WHERE side LIKE '2 %'",
     "match_dominant": f"{on_weights()} SELECT eid, u, v, w FROM m",
-    "match_dominant_rounds": f"{on_weights()} SELECT eid, u, v, w FROM m",
+    "match_dominant_rounds": f"WITH RECURSIVE {iterations(1)},\nsided AS (SELECT 'w' AS side, eid, u, v, yc AS w FROM c1),\n{matched('sided')} SELECT eid, u, v, w FROM m",
     "match_phase1": f"WITH {base()} SELECT eid FROM (SELECT eid, row_number() OVER (PARTITION BY u ORDER BY w DESC, eid) AS a, row_number() OVER (PARTITION BY v ORDER BY w DESC, eid) AS b FROM cand) WHERE a = 1 AND b = 1",
     "objective": f"{on_weights()} SELECT weight, n AS \"overlaps\", {ALPHA} * weight + {BETA} * n AS objective FROM (SELECT sum(w) AS weight FROM m), (SELECT count(*) AS n FROM sq WHERE e IN (SELECT eid FROM m) AND f IN (SELECT eid FROM m))",
     "degree_bins": f"{BINS} SELECT * FROM bins",
     "lane_utilisation": f"{BINS} SELECT width, count(*) AS vertices, round(1 - sum(degree) / sum(ceil(degree / width) * width), 6) AS idle FROM bins GROUP BY width",
     "degree_cube": f"{BINS} SELECT width, lanes, count(*) AS n, sum(degree)::BIGINT AS ends FROM bins GROUP BY CUBE (width, lanes)",
-    "baseline_nearest": f"WITH {base()} SELECT u, v FROM (SELECT u, v, row_number() OVER (PARTITION BY u ORDER BY w DESC, v) AS r FROM cand) WHERE r = 1",
-    "baseline_nearest_matched": f"{on_weights()} SELECT u, v FROM m",
-    "align_given": f"WITH {VEC}, {TRUTH} SELECT u, v FROM truth",
-    "align_end_to_end": f"WITH {VEC}, {TRUTH} SELECT u, v FROM truth",
+    "baseline_nearest": f"WITH {base()} SELECT u, v FROM (SELECT u, v, row_number() OVER (PARTITION BY u ORDER BY s DESC, v) AS r FROM raw) WHERE r = 1",
+    "baseline_nearest_matched": f"WITH RECURSIVE {base()},\nsided AS (SELECT 'w' AS side, eid, u, v, s AS w FROM cand JOIN raw USING (u, v)),\n{matched('sided')} SELECT u, v FROM m",
+    "align_given": history(base(percent=10)) + BEST,
+    "align_given_tables": history(base(percent=10)) + BEST,
+    "align_end_to_end": history(end_to_end(10)) + BEST,
     "ncv_gs3": f"""{on_weights(percent=10)}, {KEPT},
 k AS (SELECT (SELECT count(*) FROM kept)::DOUBLE AS c, (SELECT count(*) FROM ea WHERE src IN (SELECT u FROM m) AND dst IN (SELECT u FROM m)) AS ia, (SELECT count(*) FROM eb WHERE src IN (SELECT v FROM m) AND dst IN (SELECT v FROM m)) AS ib, (SELECT count(*) FROM m) AS k, (SELECT count(*) FROM ea) AS ea),
-r AS (SELECT 2.0::DOUBLE * k / {2 * N} AS ncv, c / (ia + ib - c) AS gs3, c / ea AS ec, c / ib AS ics, c / (ea + ib - c) AS s3 FROM k)
+r AS (SELECT 2.0::DOUBLE * k / (2 * {N}) AS ncv, c / (ia + ib - c) AS gs3, c / ea AS ec, c / ib AS ics, c / (ea + ib - c) AS s3 FROM k)
 SELECT round(ncv, 9) AS ncv, round(gs3, 9) AS gs3, round(ec, 9) AS ec, round(ics, 9) AS ics, round(s3, 9) AS s3, round(sqrt(ncv * gs3), 9) AS ncv_gs3 FROM r""",
     "is_matching": f"{on_weights()} SELECT count(*) = count(DISTINCT u) AND count(*) = count(DISTINCT v) AS valid FROM m",
     "node_accuracy": f"{on_weights(percent=10)} SELECT count(m.u)::DOUBLE / count(*) AS accuracy FROM truth LEFT JOIN m ON m.u = truth.u AND m.v = truth.v",
@@ -185,12 +214,12 @@ SELECT u, round(sum(n_both)::DOUBLE / count(*), 9) AS mnc FROM z GROUP BY u""",
     "accuracy_rollup": f"{on_weights()} SELECT label, part, count(*) AS n, sum(ok)::BIGINT AS \"right\" FROM (SELECT label, vec_id % 3 AS part, (m.u IS NOT NULL)::INT AS ok FROM truth JOIN embeddings ON vec_id = truth.u LEFT JOIN m ON m.u = truth.u AND m.v = truth.v) GROUP BY ROLLUP (label, part)",
     "conserved_edges": f"{on_weights(percent=10)}, {KEPT} SELECT * FROM kept",
     "lost_edges": f"{on_weights(percent=10)}, {KEPT} SELECT src, dst FROM ea EXCEPT ALL SELECT src, dst FROM kept",
-    "unmatched_vertices": f"{on_weights(k=1, where='w >= 0.99 OR u % 2 = 0')} SELECT id AS u FROM vec WHERE id NOT IN (SELECT u FROM m)",
+    "unmatched_vertices": f"{on_weights(k=1, where='(u, v) NOT IN (SELECT u, v FROM truth WHERE u % 7 = 0)')} SELECT id AS u FROM vec WHERE id NOT IN (SELECT u FROM m)",
     "degree_quantiles": f"WITH {PART}, deg AS (SELECT id, count(*) AS degree FROM (SELECT src AS id FROM g UNION ALL SELECT dst FROM g) GROUP BY id) SELECT quantile_cont(degree, 0.25) AS p25, quantile_cont(degree, 0.5) AS p50, quantile_cont(degree, 0.75) AS p75, quantile_cont(degree, 0.9) AS p90 FROM deg",
     "adjacency_lists": f"WITH {SUPP} SELECT x, string_agg(n::VARCHAR, ',' ORDER BY n) AS neighbours FROM (SELECT src AS x, dst AS n FROM g UNION ALL SELECT dst, src FROM g) GROUP BY x",
     "distinct_neighbours": "SELECT l_suppkey, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY 1",
     "rank_variants": f"WITH {base()} SELECT eid, row_number() OVER (PARTITION BY u ORDER BY w DESC, v) AS rn, rank() OVER (PARTITION BY u ORDER BY w DESC) AS rk, dense_rank() OVER (PARTITION BY u ORDER BY w DESC) AS dr, ntile(3) OVER (PARTITION BY u ORDER BY w DESC, v) AS nt FROM cand",
-    "cosine_pairs": f"WITH {VEC} SELECT a.id AS i, b.id AS j, round(list_cosine_similarity(a.x, b.x), 6) AS sim FROM vec a, vec b WHERE a.id < b.id AND b.id < 30 AND a.id % 5 = b.id % 5",
+    "cosine_pairs": f"WITH {base()} SELECT u, v, s AS sim FROM cand JOIN raw USING (u, v)",
     "line_shingles": f"SELECT line, count(DISTINCT doc_id) AS docs FROM ({LINES}) GROUP BY line HAVING count(DISTINCT doc_id) > 1",
     "href_extract": f"SELECT page_id, count(*) AS links, count(DISTINCT href) AS targets FROM ({HREF}) GROUP BY 1",
     "props_json": "SELECT event_type, sum(k)::BIGINT AS total, count(k) AS n FROM (SELECT event_type, (props::JSON->>'k')::INT AS k FROM events) GROUP BY 1",

@@ -134,8 +134,13 @@ def test_nearest_sides_metrics_and_hashing(spark):
     assert mutual == top & {(b, a) for a, b in top}
     euclid = {(r.u, r.v) for r in sparsify.nearest(y, y, 3, metric="euclidean").collect()}
     assert len(euclid ^ full) <= 4  # the order is the same on unit vectors but for rounding
-    found = {(r.u, r.v) for r in sparsify.nearest(y, y, 3, side="left", plan="lsh", tables=16, bits=4).collect()}
-    assert len(found & top) / len(top) > 0.8
+    found = {(r.u, r.v) for r in sparsify.nearest(y, y, 3, side="left", plan="lsh", tables=24, bits=4).collect()}
+    assert len(found & top) / len(top) > 0.9
+    right = {(r.u, r.v) for r in sparsify.nearest(y, y, 3, side="right").collect()}
+    assert right == {(b, a) for a, b in top}
+    few = sparsify.by_density(y, y, 0.02, per_vertex=False).collect()
+    order = sorted(((-sims[i, j], i, j) for i in range(60) for j in range(60)))[:72]
+    assert {(r.u, r.v) for r in few} == {(i, j) for _, i, j in order}
     with pytest.raises(ValueError):
         sparsify.complete(y, y, most=10)
 
@@ -201,37 +206,156 @@ def test_scores_of_the_truth_are_perfect(spark, tiny):
     assert not score.is_matching(truth.union(truth.limit(1))).first()[0]
 
 
-def test_rotation_and_ratio_queries_read_every_row(spark, smallest, tmp_path, monkeypatch):
+@pytest.mark.parametrize("conf", [{}, {"spark.sql.adaptive.enabled": "false"}, {"spark.sql.adaptive.coalescePartitions.enabled": "false"}])
+def test_nearest_loses_no_pair_of_blocks(spark, conf):
+    import pandas as pd
+
+    x = np.random.default_rng(6).normal(size=(5000, 6))
+    rows = pd.DataFrame({"id": np.arange(5000) * 6, "vec": x.tolist()})  # ids with a common factor
+    y = spark.createDataFrame(rows, "id long, vec array<double>")
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    top = np.argsort(-np.round(x @ x.T, 6), axis=1, kind="stable")[:, :2]
+    want = {(i * 6, int(j) * 6) for i in range(5000) for j in top[i]}
+    try:
+        for k, v in conf.items():
+            spark.conf.set(k, v)
+        assert {(r.u, r.v) for r in sparsify.nearest(y, y, 2, side="left").collect()} == want
+    finally:
+        for k in conf:
+            spark.conf.unset(k)
+
+
+def test_candidates_are_whole_without_adaptive_execution(spark, smallest):
+    from graphalign.plans import catalog
+
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        assert catalog.knn_candidates(spark, smallest).count() >= 5_000
+        assert S.emb_knn(spark, smallest).count() == 1_260
+        assert catalog.align_given(spark, smallest).count() > 450
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+
+
+def test_rotation_reads_every_row(spark, tmp_path):
     from graphalign.plans import catalog
 
     rng = np.random.default_rng(2)
     # the first 300 vectors span one direction, so that a rotation cannot be had from them
     rows = [(i, [1.0] + [0.0] * 5 if i < 300 else [float(t) for t in rng.normal(size=6)]) for i in range(400)]
     spark.createDataFrame(rows, "vec_id long, embedding array<double>").write.parquet(str(tmp_path / "embeddings.parquet"))
-    assert tuple(catalog.procrustes_residual(spark, str(tmp_path)).first()) == (True, True)
-    seen = []
-    monkeypatch.setattr(score, "approx_ratio", lambda edges: seen.append(len(edges)) or 1.0)
-    catalog.half_approx_ratio(spark, smallest)
-    assert seen == [catalog.knn_candidates(spark, smallest).count()]
+    row = catalog.procrustes_residual(spark, str(tmp_path)).first()
+    assert row.orthogonal < 1e-9 and row.recovered < 1e-6
+
+
+def test_exact_matching_against_all_subsets(spark):
+    from itertools import permutations
+
+    rng = random.Random(8)
+    for _ in range(20):
+        w = {(u, v): rng.choice([0.5, 1.0, 1.25, 2.0]) for u in range(4) for v in range(5) if rng.random() < 0.7}
+        best = max(sum(w.get((u, p[u]), 0) for u in range(4)) for p in permutations(range(5), 4))
+        assert matching.exact([(u, v, x) for (u, v), x in w.items()])[0] == pytest.approx(best)
+    rows = [(u * 5 + v, u, v, x) for (u, v), x in w.items()]
+    got = score.approximation(spark.createDataFrame(rows, "eid long, u long, v long, w double")).first()
+    assert got.exact == pytest.approx(best) and 0.5 <= got.ratio <= 1
+
+
+def test_rounds_point_anew_only_where_an_edge_was_lost(spark):
+    rng = random.Random(12)
+    seen = {(rng.randrange(40), rng.randrange(40)): rng.random() for _ in range(300)}
+    rows = [(i, u, v, w) for i, ((u, v), w) in enumerate(sorted(seen.items()))]
+    history = []
+    m = matching.dominant(spark.createDataFrame(rows, "eid long, u long, v long, w double"), finish=0, history=history).collect()
+    eid, u, v, w = (list(x) for x in zip(*rows))
+    assert {r.eid for r in m} == {eid[i] for i in matching.greedy(eid, u, v, w)}
+    assert history[0][2] == len(set(u)) + len(set(v)) and all(b[1] < a[1] for a, b in zip(history, history[1:]))
+    assert all(b[2] < a[2] for a, b in zip(history, history[1:-1])) and history[-1][1] == 0
+
+
+def test_hubs_and_frequent_groups_give_the_same_rows(spark):
+    left = spark.range(5_000).selectExpr("if(id < 4000, 0, id) AS k", "id AS x")
+    right = spark.createDataFrame([(0, 1), (0, 2), (4_500, 3)], "k long, y long")
+    got = skew.split_join(left, right, "k", most=100)
+    assert got.count() == 8_001 == got.distinct().count()
+    rng = random.Random(3)
+    items = [(g, i) for g in range(30) for i in range(25) if rng.random() < (0.9 if g < 2 else 0.2)]
+    df = spark.createDataFrame(items, "g long, i long")
+    for least in (1, 2, 3):
+        pairs = [{tuple(r) for r in S._co_occurring(df, "g", "i", least, f).collect()} for f in (False, True)]
+        assert pairs[0] == pairs[1]
+
+
+def test_variants_of_the_iteration(spark, tiny):
+    pairs = spark.createDataFrame(sorted(SQUARES), "e long, f long")
+    for kw in ({"alpha": 0.0}, {"damping_kind": "constant", "gamma": 0.5}, {"damping_kind": "none"}, {"overlap_only": True}, {"patience": 1}, {"score_initial": True}):
+        a, b = (bp.align(tiny[2], pairs, iterations=4, engine=e, **kw) for e in ("tables", "task"))
+        assert [(*h[:2], round(h[4], 9)) for h in a.history] == [(*h[:2], round(h[4], 9)) for h in b.history], kw
+        assert {r.eid for r in a.mapping.collect()} == {r.eid for r in b.mapping.collect()}
+    assert len(a.rounds) >= 4
+    short = bp.align(tiny[2], pairs, iterations=50, engine="tables", seconds=0.0)
+    assert {h[0] for h in short.history} == {1}
+    with pytest.raises(ValueError):
+        bp.align(tiny[2], pairs, engine="task", seconds=1.0)
+
 
+def test_old_generations_are_deleted(spark, tiny):
+    import os
 
-def test_landmarks_correspond_above_the_dense_bound(spark):
+    from graphalign.session import checkpointed, forget, shared_folder
+
+    df = checkpointed(tiny[2])
+    folder = shared_folder(spark).replace("file:", "")
+    before = set(os.listdir(folder))
+    forget(df)
+    assert len(before - set(os.listdir(folder))) == 1
+
+
+def test_embeddings_do_not_depend_on_names_at_any_size(spark):
     from graphalign.plans import alignment
     from graphalign.session import checkpointed
 
-    n, kept = 4_200, 400
+    n = 4_200
     g = checkpointed(S.attachment(spark, n, 3))
     v = spark.range(n)
-    assert alignment.embedding_of("walk_factor", v, v) == "subspace_iter"
-    assert alignment.embedding_of("walk_factor", v.limit(50), v.limit(50)) == "walk_factor"
+    assert alignment.embedding_of("auto", v, v) == "subspace_iter"
+    assert alignment.embedding_of("auto", v.limit(50), v.limit(50)) == "walk_factor"
     h = checkpointed(S.permuted(g, n))
-    fa, fb = (checkpointed(embed.proximity(e, v, method="structural")) for e in (g, h))
-    one, two = (embed.landmark_rows(f, f, kept)["id"].tolist() for f in (fa, fb))
-    partners = {(i * factor(n) + 7) % n for i in one}
-    assert len(one) == len(two) == kept and len(partners & set(two)) > 0.95 * kept
-    x = np.random.default_rng(3).normal(size=(n, 4))
-    q0 = embed.orthogonal_polar(np.random.default_rng(4).normal(size=(4, 4)))
+    cfg = alignment.AlignConfig(init="identity", refine=0, dim=8)
+    ya, yb = alignment.embedded(g, h, cfg, v, v)
+    one, two = ({r.id: np.array(r.vec) for r in y.collect()} for y in (ya, yb))
+    assert max(np.abs(one[i] - two[(i * factor(n) + 7) % n]).max() for i in range(n)) < 1e-6
+
+
+def test_rotation_from_anchors_and_from_landmarks(spark):
+    n, dim = 900, 6
+    rng = np.random.default_rng(3)
+    x, q0 = rng.normal(size=(n, dim)), embed.orthogonal_polar(rng.normal(size=(dim, dim)))
+    f = rng.normal(size=(n, 4))
+    move = lambda i: (i * factor(n) + 7) % n
     of = lambda rows: spark.createDataFrame([(i, [float(t) for t in r]) for i, r in rows], "id long, vec array<double>")
-    ya, yb = of(enumerate(x)), of(((i * factor(n) + 7) % n, x[i] @ q0) for i in range(n))
-    q = embed.subspace_align(ya, yb, f1=fa, f2=fb, landmarks=kept, outer=15)[2]
-    assert np.abs(q - q0).max() < 0.1
+    ya, yb = of(enumerate(x)), of((move(i), x[i] @ q0) for i in range(n))
+    fa, fb = of(enumerate(f)), of((move(i), f[i] + 0.05 * rng.normal(size=4)) for i in range(n))
+    for how in ({"init": "anchors"}, {"init": "structural", "landmarks": 200}, {"init": "structural", "landmarks": 1_000}):
+        q = embed.subspace_align(ya, yb, f1=fa, f2=fb, refine=1, **how)[2]
+        assert np.abs(q - q0).max() < 1e-3, how
+    known = spark.createDataFrame([(i, move(i)) for i in range(0, n, 9)], "u long, v long")
+    assert np.abs(embed.subspace_align(ya, yb, refine=0, known=known)[2] - q0).max() < 1e-6
+
+
+def test_message_passing_beats_the_nearest_vector_on_a_noisy_copy(spark):
+    from graphalign.plans import alignment
+    from graphalign.session import checkpointed
+
+    n = 400
+    a = checkpointed(S.attachment(spark, n, 3))
+    b = checkpointed(S.permuted(S.thinned(a, 10), n))
+    v = spark.range(n)
+    truth = v.selectExpr("id AS u", f"pmod(id * {factor(n)} + 7, {n}) AS v")
+    r = alignment.align(a, b, alignment.AlignConfig(embedding="propagated", score_initial=False), v, v)
+    base = baselines.embedding_only(r.candidates)
+    new, old = (score.scores(a, b, m, n, n).first().ncv_gs3 for m in (r.mapping, base))
+    assert new > 1.1 * old
+    assert score.node_accuracy(r.mapping, truth).first()[0] > score.node_accuracy(base, truth).first()[0]
+    cand = [(x.eid, x.u, x.v, x.w) for x in r.candidates.collect()]
+    assert baselines.Local(cand, [(x.e, x.f) for x in r.squares.collect()]).align()[0] == pytest.approx(r.best)
