@@ -192,8 +192,9 @@ def fit_rotation(y1: np.ndarray, y2: np.ndarray, f1: np.ndarray | None = None, f
     """Q and a transport P that bring y1 Q to P y2, in turn; the start is a transport of structural features if given."""
     unit = lambda x: x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
     if f1 is not None and f2 is not None:
-        scale = np.vstack([f1, f2]).std(0) + 1e-9
-        a, b = f1 / scale, f2 / scale
+        both = np.vstack([f1, f2])
+        middle, scale = both.mean(0), both.std(0) + 1e-9
+        a, b = (f1 - middle) / scale, (f2 - middle) / scale
         p = transport((a * a).sum(1)[:, None] + (b * b).sum(1)[None] - 2 * a @ b.T, reg * a.shape[1], sweeps)
         q = orthogonal_polar(y1.T @ p @ y2)
     else:
