@@ -39,10 +39,12 @@ def ascii_lower(c: Column) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir, which all executors share; where it is unset, a temporary one."""
+    """The folder of spark.checkpoint.dir, which all executors share; where it is unset and all run in one process, a temporary one."""
     sc = spark.sparkContext
     found = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not found:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = tempfile.mkdtemp(prefix="ga-shared-")
         atexit.register(shutil.rmtree, found, ignore_errors=True)
         spark.conf.set("spark.checkpoint.dir", f"file://{found}")
@@ -52,6 +54,24 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, each with as many underscores behind it as it takes to differ from all columns."""
+    there, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in there:
+            name += "_"
+        out.append(name)
+    return out
+
+
+def spread_join(many: DataFrame, few: DataFrame, key: str, parts: int = 16) -> DataFrame:
+    """The inner join on key, where many may have very many rows of one key and few has few: each key of many is dealt to
+    parts tasks by a hash of its rows, and few's rows go to each of them."""
+    one = many.withColumn("_part", F.pmod(F.xxhash64(*many.columns), F.lit(parts)))
+    other = few.withColumn("_part", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))))
+    return one.join(other, [key, "_part"]).drop("_part")
+
+
 class Scratch:
     """Tables written in the shared folder: they cut lineage, and a lost executor costs no more than a reread.
 

@@ -11,7 +11,7 @@ with the smallest and the one before; what is still unconnected after that is th
 full, so that no link between components is lost while large groups stay linear.
 
 Edge cases: null and empty texts, and texts without words, have no shingles and link with
-nothing; fewer than five words are one shingle; rows of one doc_id count as one document each;
+nothing; where rows of different texts have one doc_id, keep_one() decides row by row; fewer than five words are one shingle; rows of one doc_id count as one document each;
 extra columns are ignored; an empty table gives an empty result.
 """
 
@@ -21,12 +21,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
-from .common import Scratch, Words, grams, mix, table, texts, trimmed
+from .common import Scratch, Words, grams, mix, table, texts, trimmed, unused
 from .components import components
 
 SHINGLE = 5
@@ -34,6 +36,7 @@ TABLE_ROWS = 1 << 17  # most entries of the table of frequent tokens, which is b
 LOCAL_LEAST = 3  # times that a token must occur in CHUNK tokens of one task to be counted
 CHUNK = 1_500_000
 TRIPLES = 1024  # documents from which a token is used in threes
+FAMILY = 64  # nodes of a large family that one task compares with all of that family
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
 MAP, DENSE = 32, 700  # longs of the bit map of a set of up to DENSE tokens; twice as many for each doubling beyond
@@ -257,6 +260,12 @@ def links(docs: DataFrame, pairs: DataFrame, maps: DataFrame, reps: DataFrame, s
 
 def join_documents(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles and component_id of every document."""
+    base, classes = classified(docs)
+    return base.select("doc_id", "n", "node").join(classes, "node", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def classified(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """profile() of the documents; and of every node (an equal set of theirs) its class' smallest doc_id and the least node that has it."""
     spark = docs.sparkSession
     scratch = Scratch(spark)
     common = spark.sparkContext.broadcast(frequent(docs))
@@ -284,8 +293,11 @@ def join_documents(docs: DataFrame) -> DataFrame:
     rows = member.join(roots, "node", "left").select("lo", "node", F.coalesce("root", "node").alias("root"))
     mixed = rows.groupBy("lo").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("lo")
     left = scratch.put(rows.join(mixed, "lo", "left_semi").join(maps, "node").select("lo", "node", "root", "n", "bits"), "mixed")
-    one, other = left.toDF("lo", "a", "ra", "na", "ma"), left.toDF("lo", "b", "rb", "nb", "mb")
-    cross = one.join(other, "lo").where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {_near('a', 'b')}")
+    pieces = left.groupBy("lo").agg(F.ceil(F.count("*") / FAMILY).cast("int").alias("pieces"))
+    dealt = left.join(pieces, "lo")
+    one = dealt.withColumn("piece", F.pmod(F.xxhash64("node"), F.col("pieces")).cast("int")).select("lo", "piece", "node", "root", "n", "bits").toDF("lo", "piece", "a", "ra", "na", "ma")
+    other = dealt.withColumn("piece", F.explode(F.sequence(F.lit(0), F.col("pieces") - 1))).select("lo", "piece", "node", "root", "n", "bits").toDF("lo", "piece", "b", "rb", "nb", "mb")
+    cross = one.join(other, ["lo", "piece"]).where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {_near('a', 'b')}")
     rest = scratch.put(_fitting(cross).join(pairs, ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
         more = links(docs, rest, maps, reps, scratch, "rest")
@@ -293,16 +305,35 @@ def join_documents(docs: DataFrame) -> DataFrame:
             roots = components(linked.unionByName(more), scratch, "all-cc")
 
     named = reps.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    least = named.groupBy("root").agg(F.min("rep").alias("component_id"))
-    classes = named.join(least, "root").select("node", "component_id")
-    return base.select("doc_id", "n", "node").join(classes, "node", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    least = named.groupBy("root").agg(F.min(F.struct("rep", "node")).alias("first"))
+    return base, named.join(least, "root").select("node", F.col("first.rep").alias("component_id"), F.col("first.node").alias("chosen"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """One document of each group of near duplicates (the smallest doc_id), with all columns; rows without doc_id stay."""
-    kept = join_documents(docs).where("doc_id = component_id").select("doc_id").distinct()
-    with_id = docs.where("doc_id is not null").join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"])
-    return with_id.unionByName(docs.where("doc_id is null")).select(*docs.columns)
+    """One row of each group of near duplicates (of the smallest doc_id, then of the least set), with all columns.
+
+    Rows are judged by their sets, so rows of one doc_id with different texts are each kept or
+    dropped for what they hold.  Rows without any word are kept, one for each doc_id; rows
+    without doc_id stay.
+    """
+    base, classes = classified(docs.where("doc_id is not null"))
+    texts(docs)
+    at, names = docs.columns.index("text"), docs.columns
+    key, doc = unused(docs, "_node", "_doc")
+    kept = classes.where("node = chosen").select(F.col("component_id").alias(doc), F.col("node").alias(key))
+    kept = kept.unionByName(base.where("node is null").select(F.col("doc_id").alias(doc), F.lit(0).cast("long").alias(key)).distinct())
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Each row with its set's node, made anew, so that the set itself tells rows of one doc_id apart; 0 without words."""
+        hashes = Words(WORDS)
+        for batch in batches:
+            raw = pc.fill_null(batch.column(at), "").cast(pa.binary())
+            node = pa.array([node_of(s) if len(s) else 0 for s in map(shingles, hashes(raw))], pa.int64())
+            yield pa.RecordBatch.from_arrays([*batch.columns, node], [*names, key])
+
+    rows = docs.where("doc_id is not null").mapInArrow(trimmed(run), StructType([*docs.schema.fields, StructField(key, LongType())]))
+    one = rows.withColumn(doc, F.col("doc_id").cast("long")).join(kept, [doc, key], "left_semi").dropDuplicates([doc, key])
+    return one.select(*names).unionByName(docs.where("doc_id is null").select(*names))
 
 
 def op3_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, table
+from .common import Scratch, spread_join, table, unused
 
 #: The kinds of base spans in their order, and their patterns.  They match what
 #: the plain patterns match; possessive loops and the look-behind only spare retries that fail.
@@ -29,7 +29,7 @@ BASE = {
 KINDS = (*BASE, "secret")
 #: Words that make the value behind them a seed, with "=" or ":" between.
 SEED_WORDS = ("token", "secret", "password", "passwd", "apikey", "key", "auth", "credential")
-MENTION = r"(?<![A-Za-z0-9_-])[A-Za-z_-]{0,20}[0-9][A-Za-z0-9_-]{6,}+"
+MENTION = r"(?<![A-Za-z0-9_-])[A-Za-z_-]*+[0-9][A-Za-z0-9_-]{6,}+"
 SPAN = "array<struct<kind:string,start:int,end:int,value:string,cue:string>>"
 SUPPORT, TRUST, ROUNDS = 5, 0.8, 2
 
@@ -100,25 +100,26 @@ def bootstrap(rows: DataFrame, rounds: int = ROUNDS, support: int = SUPPORT, tru
     """Mentions of marked() documents that trusted patterns give a kind: doc_id, text_key, kind, start, end.
 
     Sums by pattern and by value are made before the shuffle, so a common pattern or value
-    costs one row a task.
+    costs one row a task; joins on them deal each to several tasks.
     """
+    scratch = Scratch(rows.sparkSession)
     every = rows.select("doc_id", "text_key", F.explode(F.concat("base", "mentions")).alias("s")).select("doc_id", "text_key", "s.*")
     word = F.regexp_extract("cue", "^([a-z]+)[=:]", 1)
     seed = F.when(F.col("kind") != "mention", F.col("kind")).when(word.isin(*SEED_WORDS) & (F.length("value") >= 16), "secret")
     every = every.select("doc_id", "text_key", "start", "end", F.sha2("value", 256).alias("value"), F.concat_ws("|", "cue", shape(F.col("value"))).alias("pattern"), F.length("cue").alias("cued"), seed.alias("seed"))
-    edges = every.where("cued > 0").groupBy("pattern", "value").agg(F.max("seed").alias("seed"))
+    edges = scratch.put(every.where("cued > 0").groupBy("pattern", "value").agg(F.max("seed").alias("seed")), "edges")
     sizes = edges.groupBy("pattern").agg(F.count("*").alias("n")).where(F.col("n") >= support)
     values = edges.where("seed is not null").groupBy("value").agg(F.max("seed").alias("kind")).withColumn("conf", F.lit(1.0))
     for _ in range(rounds):
-        good = edges.join(values, "value").groupBy("pattern", "kind").agg(F.sum("conf").alias("pos")).join(sizes, "pattern")
+        good = spread_join(edges, values, "value").groupBy("pattern", "kind").agg(F.sum("conf").alias("pos")).join(sizes, "pattern")
         good = good.withColumn("conf", F.least(F.lit(0.999), F.col("pos") / F.col("n"))).where(F.col("conf") >= trust)
-        new = edges.where("seed is null").select("pattern", "value").join(good.select("pattern", "kind", "conf"), "pattern")
+        new = spread_join(edges.where("seed is null").select("pattern", "value"), good.select("pattern", "kind", "conf"), "pattern")
         new = new.groupBy("value", "kind").agg((1 - F.exp(F.sum(F.log(1 - F.col("conf"))))).alias("conf")).where(F.col("conf") >= trust)
         best = new.groupBy("value").agg(F.max(F.struct("conf", "kind")).alias("b")).select("value", "b.kind", "b.conf")
         values = edges.where("seed is not null").groupBy("value").agg(F.max("seed").alias("kind")).withColumn("conf", F.lit(1.0)).unionByName(best)
     named = values.groupBy("value").agg(F.max(F.struct("conf", "kind")).alias("b")).select("value", F.col("b.kind").alias("kind"))
     others = rows.select("doc_id", "text_key", F.explode("mentions").alias("s")).select("doc_id", "text_key", F.col("s.start").alias("start"), F.col("s.end").alias("end"), F.sha2("s.value", 256).alias("value"))
-    return others.join(named, "value").select("doc_id", "text_key", "kind", "start", "end")
+    return spread_join(others, named, "value").select("doc_id", "text_key", "kind", "start", "end")
 
 
 def by_document(found: DataFrame) -> DataFrame:
@@ -152,11 +153,12 @@ def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 def redact(docs: DataFrame) -> DataFrame:
     """The documents with every span replaced by its kind in angle brackets; all columns stay."""
     rows = Scratch(docs.sparkSession).put(marked(docs), "marked")
-    found = by_document(bootstrap(rows)).select(F.col("doc_id").alias("_doc"), F.col("text_key").alias("_key"), "found").withColumnRenamed("found", "_found")
+    doc, key, more, every = unused(docs, "_doc", "_key", "_found", "_spans")
+    found = by_document(bootstrap(rows)).select(F.col("doc_id").alias(doc), F.col("text_key").alias(key), F.col("found").alias(more))
     text = F.coalesce(F.col("text"), F.lit(""))
     base = F.transform(base_spans(text), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind")))
-    more = F.transform(F.col("_found"), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind")))
-    spans = F.array_sort(F.concat(base, F.coalesce(more, F.array().cast("array<struct<start:int,end:int,kind:string>>"))))
+    added = F.transform(F.col(more), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind")))
+    spans = F.array_sort(F.concat(base, F.coalesce(added, F.array().cast("array<struct<start:int,end:int,kind:string>>"))))
 
     def step(acc, s):
         ahead = s["start"] >= acc["at"]
@@ -165,6 +167,6 @@ def redact(docs: DataFrame) -> DataFrame:
 
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     whole = F.aggregate(spans, start, step, lambda acc: F.concat(acc["out"], text.substr(acc["at"] + 1, F.length(text))))
-    joined = docs.join(found, (F.col("doc_id").cast("long") == F.col("_doc")) & (F.xxhash64(text) == F.col("_key")), "left")
-    changed = joined.withColumn("_spans", spans).withColumn("text", F.when(F.size("_spans") > 0, whole).otherwise(F.col("text")))
+    joined = docs.join(found, (F.col("doc_id").cast("long") == F.col(doc)) & (F.xxhash64(text) == F.col(key)), "left")
+    changed = joined.withColumn(every, spans).withColumn("text", F.when(F.size(every) > 0, whole).otherwise(F.col("text")))
     return changed.select(*docs.columns)

@@ -26,7 +26,7 @@ from .common import table, texts
 
 BUCKETS = 1 << 16
 DIM = 4
-WINDOW = 16  # words; equal ones count once
+WINDOW, STRIDE = 16, 8  # words, equal ones of a window count once; windows overlap, so that words close together are in one
 SAMPLE = (1_200, 4_000)  # most toxic and most other labelled documents that are learnt from
 RARE = 6, 0.008  # n-grams keep a zero vector that occur less often than so many times and than in this share of the toxic documents
 REMEMBERED = 400_000  # words in each of the two generations that a worker keeps
@@ -38,6 +38,11 @@ def words(raw: bytes) -> list[bytes]:
     return raw.translate(_LETTERS).split()
 
 
+def places(n: int) -> range:
+    """Where the windows of n words begin."""
+    return range(0, max(1, n - WINDOW + STRIDE), STRIDE) if n else range(0)
+
+
 def buckets(word: bytes) -> list[int]:
     """Buckets of a word's n-grams of 3 to 5 characters, its ends marked, and of the whole word; of a very long word, all too."""
     text = "<" + word.decode("utf-8", "replace") + ">"
@@ -56,7 +61,7 @@ def sample(docs: DataFrame, labels: DataFrame, column: str, held: int, bounds: t
     """Whole texts and labels of a bounded sample, drawn by a hash of the id among rows that are not held out."""
     known = labels.where(f"{column} is not null and doc_id is not null").select("doc_id", F.col(column).cast("int").alias("y")).where(remainder(F.col("doc_id"), held) != 0)
     drawn = lambda y, n: known.where(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
-    ids = drawn(1, bounds[0]).unionByName(drawn(0, bounds[1])).dropDuplicates(["doc_id"])  # bounded, so that it may be broadcast
+    ids = drawn(1, bounds[0]).unionByName(drawn(0, bounds[1])).groupBy("doc_id").agg(F.max("y").alias("y"))  # bounded, so that it may be broadcast; of several labels the larger
     rows = texts(docs).join(F.broadcast(ids), "doc_id").orderBy("doc_id").limit(2 * sum(bounds)).collect()
     return [(bytes(r.text), r.y) for r in rows]
 
@@ -84,8 +89,8 @@ class Model:
     def odds(self, raw: bytes) -> float:
         ws, known = words(raw), self.known
         at = -np.inf
-        for i in range(0, len(ws), WINDOW):
-            at = max(at, sum([known[w] if w in known else self.word(w) for w in set(ws[i : i + WINDOW])]))
+        for i in places(len(ws)):
+            at = max(at, math.fsum([known[w] if w in known else self.word(w) for w in set(ws[i : i + WINDOW])]))
         return self.bias + (at / WINDOW if ws else 0.0)
 
     def score(self, raw: bytes) -> float:
@@ -118,7 +123,7 @@ def _train(rows: list[tuple[bytes, int]], steps: int, seed: int = 7) -> Model:
     tokens, starts, owner = array("i"), [], []
     for d, (raw, _) in enumerate(rows):
         ws = words(raw)
-        for i in range(0, len(ws), WINDOW):
+        for i in places(len(ws)):
             starts.append(len(tokens))
             owner.append(d)
             tokens.extend([index.setdefault(w, len(index)) for w in sorted(set(ws[i : i + WINDOW]))])
