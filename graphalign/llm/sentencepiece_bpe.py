@@ -3,7 +3,9 @@
 The encoder keeps an agenda of adjacent symbol pairs ordered by score, then by place, and merges
 the best pair until none is left; symbols outside the vocabulary fall back to bytes.  A merge
 can only happen where some piece of the vocabulary has the two characters next to each other,
-so a text falls apart into runs that are encoded alone and remembered (within a bound).
+so a text falls apart into runs that are encoded alone and remembered (within a bound).  Every
+word is compared with the library, ids and decoded text, when it enters the remembered table; so
+is, in whole, one text in 64 of each Arrow batch.  A difference fails the task.
 
 Edge cases: null and empty texts give no ids and decode to an empty text; texts of any length
 are worked run by run; U+2581 in a text decodes to a space, as in the library.
@@ -42,8 +44,10 @@ class Agenda:
         self.rank = {p: -scores[i] for p, i in self.ids.items()}
         self.seen = [p.replace(SPACE, " ") for p in pieces]
         self.runs: dict[str, tuple[int, ...]] = {}
-        self.known: dict[str, tuple[str, int, str]] = {}
+        self.known: dict[str, str] = {}  # ids of words that decode to themselves, joined by commas
         self.old_runs, self.old_known = {}, {}
+        self.library = None  # what words are compared with
+        self.fresh: list[tuple[str, list[int], str]] = []  # those that wait for it
 
     @classmethod
     def from_model(cls, path: str) -> Agenda:
@@ -90,12 +94,12 @@ class Agenda:
                 out.extend([k] if k is not None else map(self.byte_ids.__getitem__, s.encode()))
         return tuple(out)
 
-    def word(self, word: str) -> tuple[str, int, str]:
-        """A word's ids joined by commas, their number, and what they decode to."""
+    def word(self, word: str) -> tuple[str, str]:
+        """A word's ids joined by commas, and what they decode to."""
         got = self.old_known.get(word)
         if got is not None:
             self.known[word] = got
-            return got
+            return got, word.replace(SPACE, " ")
         joins, runs, at = self.joins, self.runs, 0
         ids: list[int] = []
         for i in range(1, len(word) + 1):
@@ -110,12 +114,25 @@ class Agenda:
                         runs[run] = got
                 ids.extend(got)
                 at = i
-        got = (",".join(map(str, ids)), len(ids), self.surface(ids))
-        if len(word) <= 80:
+        text, got = self.surface(ids), ",".join(map(str, ids))
+        if self.library is not None and word != SPACE:
+            self.fresh.append((word, ids, text))
+        if len(word) <= 80 and text == word.replace(SPACE, " "):
             if len(self.known) >= REMEMBERED:
                 self.old_known, self.known = self.known, {}
             self.known[word] = got
-        return got
+        return got, text
+
+    def verify(self) -> None:
+        """Compares the words that are new since the last time with the library."""
+        if not self.fresh:
+            return
+        own = self.library.encode([w[1:].replace(SPACE, " ") for w, _, _ in self.fresh], add_bos=False, add_eos=False, num_threads=1)
+        back = self.library.decode(own, num_threads=1)
+        for (word, ids, text), i, t in zip(self.fresh, own, back, strict=True):
+            if i != ids or " " + t != text:
+                raise ValueError(f"the library's ids or text of {word!r} differ")
+        self.fresh.clear()
 
     def surface(self, ids: list[int]) -> str:
         """The text of ids, before the space that encoding put in front is taken away."""
@@ -134,14 +151,26 @@ class Agenda:
             out.append(held.decode("utf-8", "replace"))
         return "".join(out)
 
-    def parts(self, text: str) -> list[tuple[str, int, str]]:
+    def coded(self, text: str) -> tuple[str, str]:
+        """The text's ids joined by commas, and what they decode to."""
         if not text:
-            return []
-        known = self.known
-        return [known.get(w) or self.word(w) for w in self.words((SPACE if self.dummy_prefix else "") + text.replace(" ", SPACE))]
+            return "", ""
+        words = self.words((SPACE if self.dummy_prefix else "") + text.replace(" ", SPACE))
+        got, odd = list(map(self.known.get, words)), {}
+        if None in got:
+            for i, g in enumerate(got):
+                if g is None:
+                    got[i], seen = self.word(w := words[i])
+                    if seen != w.replace(SPACE, " "):
+                        odd[i] = seen
+        if not odd:  # every word decodes to itself
+            return ",".join(got), text.replace(SPACE, " ")
+        decoded = "".join([odd.get(i) or w.replace(SPACE, " ") for i, w in enumerate(words)])
+        return ",".join(got), decoded[1:] if self.dummy_prefix and decoded.startswith(" ") else decoded
 
     def encode(self, text: str) -> list[int]:
-        return [int(i) for p in self.parts(text) for i in p[0].split(",")]
+        ids = self.coded(text)[0]
+        return list(map(int, ids.split(","))) if ids else []
 
     def decode(self, ids: list[int]) -> str:
         text = self.surface(ids)
@@ -152,33 +181,35 @@ def _load(path: str):
     """Once a Python worker: the agenda and the library's processor."""
     import sentencepiece
 
-    return held(f"sentencepiece {path}", lambda: (Agenda.from_model(path), sentencepiece.SentencePieceProcessor(model_file=path)))
+    def make():
+        agenda, agenda.library = Agenda.from_model(path), sentencepiece.SentencePieceProcessor(model_file=path)
+        return agenda
+
+    return held(f"sentencepiece {path}", make)
 
 
 def encode_decode(docs: DataFrame, model: str, check_every: int = 64) -> DataFrame:
     """Digests of every document's ids and of what they decode to.
 
-    In each Arrow batch every check_every-th text is encoded and decoded by the library too;
-    a difference fails the task.  model: a path that every executor can read.
+    Words are compared with the library as they come up; in each Arrow batch every check_every-th
+    text is encoded and decoded by it as a whole too.  model: a path that every executor can read.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        agenda, library = _load(model)
+        agenda = _load(model)
+        library = agenda.library
         for batch in batches:
             cols: list[list] = [[], [], [], [], []]
             for k, (doc, raw) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1), strict=True)):
                 text = raw.as_py().decode("utf-8", "replace")
-                parts = agenda.parts(text)
-                ids = ",".join([p[0] for p in parts])
-                decoded = "".join([p[2] for p in parts])
-                if agenda.dummy_prefix and decoded.startswith(" "):
-                    decoded = decoded[1:]
+                ids, decoded = agenda.coded(text)
                 if checked := k % check_every == 0:
                     own = library.encode(text, add_bos=False, add_eos=False)
                     if ids != ",".join(map(str, own)) or decoded != library.decode(own):
                         raise ValueError(f"document {doc}: the library's ids or text differ")
-                for c, v in zip(cols, (doc, sum([p[1] for p in parts]), hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest(), checked), strict=True):
+                for c, v in zip(cols, (doc, ids.count(",") + 1 if ids else 0, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest(), checked), strict=True):
                     c.append(v)
+            agenda.verify()
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.bool_()), strict=True)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256", "checked"])
 
     return texts(docs).mapInArrow(trimmed(run), OUT)
@@ -188,13 +219,15 @@ def tokenize(docs: DataFrame, model: str) -> DataFrame:
     """doc_id, ids and their number, and whether decoding gives the text back, for every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        agenda, _ = _load(model)
+        agenda = _load(model)
         for batch in batches:
             ids, same = [], []
             for raw in batch.column(1):
                 text = raw.as_py().decode("utf-8", "replace")
-                ids.append(own := agenda.encode(text))
-                same.append(agenda.decode(own) == text)
+                own, decoded = agenda.coded(text)
+                ids.append(list(map(int, own.split(","))) if own else [])
+                same.append(decoded == text)
+            agenda.verify()
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(i) for i in ids], pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)], ["doc_id", "n_tokens", "ids", "round_trip"])
 
     return texts(docs).mapInArrow(trimmed(run), "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
