@@ -4,8 +4,8 @@ The encoder keeps an agenda of adjacent symbol pairs ordered by score, then by p
 the best pair until none is left; symbols outside the vocabulary fall back to bytes.  A merge
 can only happen where some piece of the vocabulary has the two characters next to each other,
 so a text falls apart into runs that are encoded alone and remembered (within a bound).  Every
-word is compared with the library, ids and decoded text, when it enters the remembered table; so
-is, in whole, one text in 64 of each Arrow batch.  A difference fails the task.
+word's ids are compared with the library when it enters the remembered table, and its text too
+unless the pieces just spell it; so is, in whole, one text in 64 of each Arrow batch.  A difference fails the task.
 
 Edge cases: null and empty texts give no ids and decode to an empty text; texts of any length
 are worked run by run; U+2581 in a text decodes to a space, as in the library.
@@ -127,11 +127,12 @@ class Agenda:
         """Compares the words that are new since the last time with the library."""
         if not self.fresh:
             return
-        own = self.library.encode([w[1:].replace(SPACE, " ") for w, _, _ in self.fresh], add_bos=False, add_eos=False, num_threads=1)
-        back = self.library.decode(own, num_threads=1)
-        for (word, ids, text), i, t in zip(self.fresh, own, back, strict=True):
-            if i != ids or " " + t != text:
-                raise ValueError(f"the library's ids or text of {word!r} differ")
+        words, ids = [f[0] for f in self.fresh], [f[1] for f in self.fresh]
+        if self.library.encode([w[1:].replace(SPACE, " ") for w in words], add_bos=False, add_eos=False, num_threads=1) != ids:
+            raise ValueError("the library gives other ids for one of " + " ".join(map(repr, words[:1_000])))
+        odd = [f for f in self.fresh if f[2] != f[0].replace(SPACE, " ")]
+        if odd and self.library.decode([f[1] for f in odd], num_threads=1) != [f[2][1:] for f in odd]:
+            raise ValueError("the library decodes otherwise one of " + " ".join(repr(f[0]) for f in odd[:1_000]))
         self.fresh.clear()
 
     def surface(self, ids: list[int]) -> str:
