@@ -127,14 +127,14 @@ class Agenda:
         """Compares the words that are new since the last time with the library."""
         if not self.fresh:
             return
-        for i in range(0, len(self.fresh), 64):
-            some = self.fresh[i : i + 64]
-            # words begin with a space, so that end to end they are a text whose words they are
+        # words begin with a space and end with another sign, so that end to end they are a text whose words they are
+        whole = [f for f in self.fresh if f[0][-1] != SPACE]
+        for some in [whole[i : i + 64] for i in range(0, len(whole), 64)] + [[f] for f in self.fresh if f[0][-1] == SPACE]:
             if self.library.encode("".join([f[0] for f in some])[1:].replace(SPACE, " "), add_bos=False, add_eos=False) != [k for f in some for k in f[1]]:
-                raise ValueError("the library gives other ids for one of " + " ".join(repr(f[0]) for f in some))
+                raise ValueError("the library gives other ids for one of " + " ".join(repr(f[0][:40]) for f in some))
         odd = [f for f in self.fresh if f[2] != f[0].replace(SPACE, " ")]
         if odd and self.library.decode([f[1] for f in odd], num_threads=1) != [f[2][1:] for f in odd]:
-            raise ValueError("the library decodes otherwise one of " + " ".join(repr(f[0]) for f in odd[:1_000]))
+            raise ValueError("the library decodes otherwise one of " + " ".join(repr(f[0][:40]) for f in odd[:64]))
         self.fresh.clear()
 
     def surface(self, ids: list[int]) -> str:
