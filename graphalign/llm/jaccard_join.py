@@ -56,7 +56,7 @@ def node_of(s: np.ndarray) -> int:
     return xxhash.xxh3_64_intdigest(s.tobytes()) - (1 << 63)
 
 
-def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+def frequent(docs: DataFrame, least: int = LOCAL_LEAST) -> tuple[np.ndarray, np.ndarray]:
     """Tokens that many documents have, with their counts; exact for those that are common in the tasks.
 
     Only the order of tokens depends on this table, never which documents link.
@@ -68,7 +68,7 @@ def frequent(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
 
         def flush():
             t, n = np.unique(np.concatenate(held), return_counts=True)
-            t, n = t[n >= LOCAL_LEAST], n[n >= LOCAL_LEAST]
+            t, n = t[n >= least], n[n >= least]
             return pa.RecordBatch.from_arrays([pa.array(t.view(np.int64)), pa.array(n.astype(np.int64))], ["token", "n"])
 
         for batch in batches:
@@ -117,7 +117,7 @@ def _combined(tokens: np.ndarray, k: int, tag: int) -> list[np.ndarray]:
     return out
 
 
-def signatures(s: np.ndarray, common: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def signatures(s: np.ndarray, common: np.ndarray, count: np.ndarray, triples: int = TRIPLES) -> tuple[np.ndarray, np.ndarray]:
     """Signatures of a set: single rare tokens, and combinations of frequent ones."""
     n, none = len(s), np.empty(0, np.uint64)
     need = n // 5 + 1  # a partner misses n // 5 tokens at most
@@ -133,7 +133,7 @@ def signatures(s: np.ndarray, common: np.ndarray, count: np.ndarray) -> tuple[np
         return rare[:need], none
     often, times = s[hit], count[at[hit]]
     order = np.lexsort((often, times))
-    often, kind = often[order], np.where(times[order] >= TRIPLES, 3, 2)
+    often, kind = often[order], np.where(times[order] >= triples, 3, 2)
     level, out = int(np.searchsorted(LEVELS, n, "right")) - 1, []
     for lv in (level, level + 1):
         parts = max(1, int(LEVELS[lv]) // 20)
@@ -166,7 +166,7 @@ def bit_map(s: np.ndarray) -> np.ndarray:
     return np.packbits(out).view(np.int64)
 
 
-def profile(docs: DataFrame, common) -> DataFrame:
+def profile(docs: DataFrame, common, triples: int = TRIPLES) -> DataFrame:
     """doc_id, size of its set, node (a hash of the set, null if it is empty), signatures, bit map; a task gives those of equal sets once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -188,7 +188,7 @@ def profile(docs: DataFrame, common) -> DataFrame:
                 if len(seen) >= 100_000:
                     seen.clear()
                 seen.add(k)
-                a, b = signatures(s, tokens, count)
+                a, b = signatures(s, tokens, count, triples)
                 one.append(a.view(np.int64))
                 more.append(b.view(np.int64))
                 bits.append(bit_map(s))
@@ -258,18 +258,18 @@ def links(docs: DataFrame, pairs: DataFrame, maps: DataFrame, reps: DataFrame, s
     return scratch.put(met.where(100 * both >= 80 * (F.col("na") + F.col("nb") - both)).select("a", "b"), f"{name}-links")
 
 
-def join_documents(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles and component_id of every document."""
-    base, classes = classified(docs)
+def join_documents(docs: DataFrame, least: int = LOCAL_LEAST, triples: int = TRIPLES) -> DataFrame:
+    """doc_id, n_shingles and component_id of every document.  least and triples only shape the order of tokens and the signatures."""
+    base, classes = classified(docs, least, triples)
     return base.select("doc_id", "n", "node").join(classes, "node", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-def classified(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+def classified(docs: DataFrame, least: int = LOCAL_LEAST, triples: int = TRIPLES) -> tuple[DataFrame, DataFrame]:
     """profile() of the documents; and of every node (an equal set of theirs) its class' smallest doc_id and the least node that has it."""
     spark = docs.sparkSession
     scratch = Scratch(spark)
-    common = spark.sparkContext.broadcast(frequent(docs))
-    base = scratch.put(profile(docs, common), "profile")
+    common = spark.sparkContext.broadcast(frequent(docs, least))
+    base = scratch.put(profile(docs, common, triples), "profile")
     reps = base.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("rep"))
 
     single = base.select("node", "n", F.explode("single").alias("sig"))

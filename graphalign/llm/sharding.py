@@ -1,7 +1,8 @@
 """Sharding by fixed virtual slots.
 
 Every record hashes into one of thousands of slots; a small versioned table says which shard
-holds each slot.  Rebalancing edits that table, so whole slots move and other records stay.
+holds each slot.  Every version is stored.  Growing and rebalancing (by the bytes of slots) edit
+that table, so whole slots move and other records stay.
 
 Edge cases: a null doc_id hashes like the word "null"; a null text has size 1; repeated rows
 share a slot and get neighbouring positions; an empty table gives an empty result; columns
@@ -120,7 +121,7 @@ def slot_sizes(rows: DataFrame) -> DataFrame:
     return rows.groupBy("vslot").agg(F.count("*").alias("n"), F.sum("size").alias("bytes"))
 
 
-def assign(rows: DataFrame, now: SlotMap, later: SlotMap | None = None) -> DataFrame:
+def assign(rows: DataFrame, now: SlotMap, later: SlotMap | None = None, balanced: SlotMap | None = None, sizes: DataFrame | None = None) -> DataFrame:
     """Puts sized() rows into shards; slot is the row's place in its shard, from 0 and without gaps.
 
     Places come from a sum over the few thousand slots and a count within each slot, so no
@@ -128,19 +129,27 @@ def assign(rows: DataFrame, now: SlotMap, later: SlotMap | None = None) -> DataF
     """
     spark = rows.sparkSession
     m = now.frame(spark).select("vslot", "shard")
-    if later is not None:
-        m = m.join(later.frame(spark).select("vslot", F.col("shard").alias("grown_shard")), "vslot")
-    else:
-        m = m.withColumn("grown_shard", F.lit(None).cast("int"))
+    for name, other in (("grown_shard", later), ("balanced_shard", balanced)):
+        m = m.join(other.frame(spark).select("vslot", F.col("shard").alias(name)), "vslot") if other is not None else m.withColumn(name, F.lit(None).cast("int"))
     before = W.partitionBy("shard").orderBy("vslot").rowsBetween(W.unboundedPreceding, -1)
-    m = m.join(slot_sizes(rows), "vslot", "left").withColumn("first", F.coalesce(F.sum("n").over(before), F.lit(0)))
+    m = m.join(sizes if sizes is not None else slot_sizes(rows), "vslot", "left").withColumn("first", F.coalesce(F.sum("n").over(before), F.lit(0)))
     place = F.row_number().over(W.partitionBy("vslot").orderBy("doc_id", "text_crc32", "size"))
-    return rows.withColumn("place", place).join(F.broadcast(m.select("vslot", "shard", "grown_shard", "first")), "vslot").select(
-        "doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", (F.col("first") + F.col("place") - 1).alias("slot"), "grown_shard", "vslot"
+    return rows.withColumn("place", place).join(F.broadcast(m.select("vslot", "shard", "grown_shard", "balanced_shard", "first", F.col("bytes").alias("slot_bytes"))), "vslot").select(
+        "doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", (F.col("first") + F.col("place") - 1).alias("slot"), "grown_shard", "vslot", "slot_bytes", F.lit(now.version).alias("map_version"), "balanced_shard"
     )
 
 
 def op10_sharding(spark: SparkSession, sf_dir: str, shards: int = 8) -> DataFrame:
-    rows = Scratch(spark).put(sized(table(spark, sf_dir, "documents")), "sized")
+    """The stored map of the shards decides; the next version has one more shard, and the one after is edited by the bytes of the slots."""
+    scratch = Scratch(spark)
+    rows = scratch.put(sized(table(spark, sf_dir, "documents")), "sized")
+    sizes = scratch.put(slot_sizes(rows), "sizes")
+    maps = f"{scratch.root}/maps"
     now = SlotMap.of(shards)
-    return assign(rows, now, now.grow())
+    save(spark, now, maps)
+    save(spark, later := now.grow(), maps)
+    bytes_of = {r.vslot: r.bytes for r in sizes.collect()}  # one row a slot
+    edited = now.rebalance(bytes_of)
+    save(spark, SlotMap(edited.shards, edited.owner, later.version + 1), maps)
+    held = [load(spark, maps, v) for v in (now.version, later.version, later.version + 1)]
+    return assign(rows, *held, sizes=sizes)

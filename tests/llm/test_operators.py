@@ -73,7 +73,9 @@ def check_fingerprints(df):
         wanted.append((i, len(t), hashlib.sha256(e.encode()).hexdigest(), fp, fe, fingerprint.likeness(fp, fe), fingerprint.likeness(fp, fn)))
     key = lambda r: (r[0] is not None, r[0] or 0, r[1], r[2])
     for a, b in zip(sorted(map(tuple, got), key=key), sorted(wanted, key=key), strict=True):
-        assert a[:5] == b[:5] and a[5:] == pytest.approx(b[5:])
+        assert a[:5] == b[:5] and a[5:7] == pytest.approx(b[5:])
+        places = fingerprint.edits(a[3], a[4])
+        assert a[7:] == (len(places), ":".join(map(str, places[0])) if places else None)
 
 
 def test_fingerprints(odd, none, docs):
@@ -164,15 +166,13 @@ def near_copies(seed=3):
     return out
 
 
-@pytest.mark.parametrize("least", [None, 5])
+@pytest.mark.parametrize("least", [None, 1])
 def test_jaccard_join_equals_brute_force(spark, odd, none, monkeypatch, least):
-    if least:  # frequent tokens in pairs and threes, also where they are few
-        monkeypatch.setattr(jaccard_join, "TRIPLES", 20)
-        found = jaccard_join.frequent
-        monkeypatch.setattr(jaccard_join, "frequent", lambda d: found(d))
+    how = {"least": least, "triples": 20} if least else {}  # every token counts as frequent, in pairs and threes
+    monkeypatch.setattr(jaccard_join, "FAMILY", 7)  # families in several pieces
     rows = near_copies()
     df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
-    assert Counter(map(tuple, jaccard_join.join_documents(df).collect())) == brute_components(rows)
+    assert Counter(map(tuple, jaccard_join.join_documents(df, **how).collect())) == brute_components(rows)
     if not least:
         assert Counter(map(tuple, jaccard_join.join_documents(odd).collect())) == brute_components(ODD)
         assert jaccard_join.join_documents(none).count() == 0
@@ -449,3 +449,108 @@ def test_sharding_law_and_maps(spark, odd, none, docs, tmp_path):
     assert sharding.load(spark, str(tmp_path / "maps"), even.version).owner == even.owner
     with pytest.raises(Exception):  # noqa: B017  a version is never rewritten
         sharding.save(spark, even, str(tmp_path / "maps"))
+
+
+def test_one_row_of_each_group_by_what_rows_hold(spark):
+    t = " ".join(f"w{i}" for i in range(30))
+    rows = [(1, t, "a"), (1, "another text that has nothing in common with it", "b"), (2, t + " more", "c"), (2, "and one of its own that only this row holds", "d"), (3, "", "e"), (3, "", "f"), (4, None, "g"), (None, t, "h")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _node string")
+    got = jaccard_join.keep_one(df)
+    assert got.columns == df.columns
+    kept = Counter((r.doc_id, r.text) for r in got.collect())
+    assert kept == Counter({rows[0][:2]: 1, rows[1][:2]: 1, rows[3][:2]: 1, (3, ""): 1, (4, None): 1, (None, t): 1})
+
+
+def test_likeness_by_descent_equals_the_bag_of_leaves():
+    rng = np.random.default_rng(4)
+    line = lambda: " ".join("".join(rng.choice(list("abc"), 3)) for _ in range(int(rng.integers(1, 30)))) + "."
+    for _ in range(40):
+        a = [line() for _ in range(int(rng.integers(0, 12)))]
+        b = [x for x in a if rng.random() < 0.7] + [line() for _ in range(int(rng.integers(0, 4)))]
+        x, y = ("\n".join(t).encode() for t in (a, b))
+        bags = [Counter(leaf for s in fingerprint.tree(t) for _, leaves in s for leaf in leaves) for t in (x, y)]
+        total = sum(n * k for bag in bags for (_, n), k in bag.items())
+        common_bytes = sum(n * min(k, bags[1][h, n]) for (h, n), k in bags[0].items())
+        near = fingerprint.likeness(*map(fingerprint.fingerprint, (x, y)))
+        assert 0 <= near <= 1 and near <= (2 * common_bytes / total if total else 1) + 1e-9
+        assert near >= (2 * common_bytes / total if total else 1) - 0.1
+
+
+def test_toxicity_equals_plain_windows_and_separates_given_rows(spark):
+    rng = np.random.default_rng(1)
+    model = toxicity.Model(rng.normal(size=toxicity.BUCKETS), -0.3)
+    for n in (0, 1, 15, 16, 17, 30, 100):
+        ws = ["".join(rng.choice(list("abcd"), 4)) for _ in range(n)]
+        value = lambda w: model.weight[toxicity.buckets(w.encode())].mean()
+        each = [sum(value(w) for w in set(ws[i : i + 16])) / 16 for i in toxicity.places(n)]
+        assert model.odds(" ".join(ws).encode()) == pytest.approx(-0.3 + max(each, default=0.0))
+        assert not n or {i for a in toxicity.places(n) for i in range(a, min(n, a + 16))} == set(range(n))
+    folder = "/root/testdata/sf0.01"
+    lab = {r.doc_id: r.toxic for r in spark.read.parquet(f"{folder}/labels.parquet").where("toxic is not null").collect()}
+    got = [(r.score, lab[r.doc_id]) for r in toxicity.op2_toxicity(spark, folder).collect() if r.held_out and r.doc_id in lab]
+    bad, good = [s for s, y in got if y], [s for s, y in got if not y]
+    assert np.mean([x > y for x in bad for y in good]) > 0.75 and np.mean([s < 0.5 for s in good]) > 0.95
+
+
+def test_co_training_equals_arrays_over_all_rows(spark, monkeypatch):
+    rng = np.random.default_rng(6)
+    word = lambda bad: "".join(rng.choice(list("#@0XQ" if bad else "abcde"), int(rng.integers(2, 7))))
+    rows, lab = [], []
+    for i in range(400):
+        bad = i % 3 == 0
+        rows.append((i, " ".join(word(bad if rng.random() < 0.8 else not bad) for _ in range(20)), "en", "spam" if bad and rng.random() < 0.8 else "web", int(rng.integers(10, 400))))
+        if i < 90:
+            lab.append((i, int(not bad)))
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").repartition(5)
+    labels = spark.createDataFrame(lab, "doc_id long, quality int")
+    model = quality.learn(df, labels)
+    made = {r.doc_id: bytes(r.f) for r in quality.features(df).collect()}
+    drawn = [r.doc_id for r in labels.where(toxicity.remainder(quality.F.col("doc_id"), quality.HELD) != 0).orderBy(quality.F.xxhash64("doc_id"), "doc_id").collect()]
+    order = {r.doc_id: k for k, r in enumerate(df.orderBy(quality.F.xxhash64("doc_id"), "doc_id").collect())}
+    free = [i for i in made if i >= 90]
+    given = [set(), set()]
+
+    def surest(ws):
+        out, least = [], np.log(quality.SURE / (1 - quality.SURE))
+        views = quality.rows_of([made[i] for i in free])
+        for v in (0, 1):
+            z, new = np.round(quality.logit(views[v], ws[v]), 9), {}
+            for k, sign in ((1, 1), (0, -1)):
+                best = sorted((-sign * x, i) for x, i in zip(z, free) if sign * x >= least and i not in given[1 - v])[: quality.SHARED]
+                new |= {i: k for _, i in best}
+            given[1 - v].update(new)
+            ids = sorted(new, key=order.get)
+            out.append((quality.rows_of([made[i] for i in ids]), np.array([new[i] for i in ids], float)))
+        return out
+
+    twin = quality.co_train(quality.rows_of([made[i] for i in drawn]), np.array([dict(lab)[i] for i in drawn], float), surest)
+    assert all(len(g) > 50 for g in given)
+    for a, b in zip(model.w, twin.w, strict=True):
+        assert np.allclose(a, b, atol=1e-6)
+    again = [quality.meta("en", "web", n) for n in (None, 0, 10)]
+    assert not again[0][:16].any() and again[2][:16].any()
+
+
+def test_long_names_before_identifiers_are_found(spark):
+    rows = [(i, f"the token = ABCDEFGHIJKLMNOPQRSTUVWXYZabcdef{i:08d}") for i in range(12)] + [(100, "the token = " + "k" * 60 + "01234567abcdef")]
+    got = {r.doc_id: r.found for r in pii.detect(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all(len(got[d]) == 1 and got[d][0].kind == "secret" and (got[d][0].start, got[d][0].end) == (12, len(t)) for d, t in rows)
+
+
+def test_spread_join_is_the_inner_join(spark):
+    many = spark.createDataFrame([(i % 3, i) for i in range(50)], "k long, x long")
+    few = spark.createDataFrame([(0, "a"), (1, "b"), (1, "c"), (7, "d")], "k long, y string")
+    assert Counter(map(tuple, common.spread_join(many, few, "k").collect())) == Counter(map(tuple, many.join(few, "k").collect()))
+    assert common.unused(many, "x", "X", "z") == ["x_", "X_", "z"]
+
+
+def test_maps_of_the_sharding_query(spark, smallest):
+    got = sharding.op10_sharding(spark, smallest).collect()
+    total = Counter()
+    for r in got:
+        total[r.vslot] += r.size
+    assert all(r.slot_bytes == total[r.vslot] for r in got)
+    load = lambda k: Counter({s: sum(r.size for r in got if getattr(r, k) == s) for s in range(8)})
+    gap = lambda c: max(c.values()) - min(c.values())
+    assert gap(load("balanced_shard")) < gap(load("shard"))
+    assert len({r.map_version for r in got}) == 1 and all(r.grown_shard in (r.shard, 8) for r in got)

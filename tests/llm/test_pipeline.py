@@ -28,3 +28,19 @@ def test_each_stage_on_what_the_one_before_kept(spark, smallest, tmp_path):
     own = sentencepiece_bpe.Agenda.from_model(sentencepiece_bpe.default_model())
     whole = dict(rows_of(hidden))
     assert {r.doc_id: list(r.ids) for r in ids.collect()} == {d: own.encode(t) for d, t in whole.items()}
+
+
+def test_the_whole_run_on_odd_rows(spark, smallest, tmp_path):
+    from test_operators import ODD
+
+    extra = [(i, t, "en", None, len(t or ""), f"x{i}", 1.0) for i, t in ODD] + [(50 + i, r, "en", "web", len(r), None, 2.0) for i, r in enumerate(["One plain text of several words, which goes on for a while."] * 3)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, _node string, _found double"
+    lab = spark.createDataFrame([(1, 1, 0), (50, 1, 0), (7, 0, 0), (7, None, 0)], "doc_id long, quality int, toxic int")
+    for name, rows in (("full", extra), ("empty", [])):
+        folder = tmp_path / name
+        spark.createDataFrame(rows, schema).write.parquet(str(folder / "documents.parquet"))
+        lab.write.parquet(str(folder / "labels.parquet"))
+        spark.read.parquet(f"{smallest}/benchmark.parquet").write.parquet(str(folder / "benchmark.parquet"))
+        got = corpus_pipeline.run(spark, str(folder)).collect()
+        assert (not got) if not rows else sum(r.doc_id in (50, 51, 52) for r in got) == 1
+        assert all(r.n_tokens == len(r.ids) for r in got)
