@@ -12,10 +12,9 @@ the other; repeated rows are scored each; extra columns are ignored.
 
 from __future__ import annotations
 
-import math
 import zlib
 from array import array
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -29,6 +28,7 @@ DIM = 4
 WINDOW, STRIDE = 16, 8  # words, equal ones of a window count once; windows overlap, so that words close together are in one
 SAMPLE = (1_200, 4_000)  # most toxic and most other labelled documents that are learnt from
 RARE = 6, 0.008  # n-grams keep a zero vector that occur less often than so many times and than in this share of the toxic documents
+TOGETHER = 200_000  # words of texts that are scored together
 REMEMBERED = 400_000  # words in each of the two generations that a worker keeps
 
 _LETTERS = bytes(b + 32 if 65 <= b <= 90 else b if 97 <= b <= 122 or b > 127 else 32 for b in range(256))
@@ -53,6 +53,41 @@ def buckets(word: bytes) -> list[int]:
     return sorted(out)
 
 
+def _crc_table() -> np.ndarray:
+    t = np.arange(256, dtype=np.uint32)
+    for _ in range(8):
+        t = (t >> 1) ^ (t & 1) * np.uint32(0xEDB88320)
+    return t
+
+
+_CRC = _crc_table()
+
+
+def buckets_of(ws: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers of words and their buckets(), each pair once, in rising order: the checksums of all n-grams grow a character at a time."""
+    whole = [b"<" + w.decode("utf-8", "replace").encode() + b">" for w in ws]
+    raw = np.frombuffer(b"".join(whole), np.uint8)
+    first = np.flatnonzero((raw & 0xC0) != 0x80)  # bytes at which characters begin
+    owner = np.repeat(np.arange(len(ws)), [len(w) for w in whole])[first]
+    end = np.append(first[1:], len(raw))
+    crc = np.full(len(first), 0xFFFFFFFF, np.uint32)
+    pairs = [np.arange(len(ws)) * BUCKETS + (np.array([zlib.crc32(w) for w in whole], np.int64) & (BUCKETS - 1))]
+    for n in range(1, 6):
+        here = np.flatnonzero(owner[: len(owner) - n + 1] == owner[n - 1 :])
+        for j in range(4):
+            at = first[here + n - 1] + j
+            there = at < end[here + n - 1]
+            at, some = at[there], here[there]
+            crc[some] = _CRC[(crc[some] ^ raw[at]) & 255] ^ (crc[some] >> 8)
+            if not len(some):
+                break
+        if n >= 3:
+            pairs.append(owner[here] * BUCKETS + (~crc[here] & (BUCKETS - 1)))
+    pairs = np.sort(np.concatenate(pairs))
+    pairs = pairs[np.diff(pairs, prepend=-1) != 0]
+    return pairs // BUCKETS, pairs % BUCKETS
+
+
 def remainder(doc_id: Column, n: int) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % n
 
@@ -66,35 +101,93 @@ def sample(docs: DataFrame, labels: DataFrame, column: str, held: int, bounds: t
     return [(bytes(r.text), r.y) for r in rows]
 
 
+class Known(dict):
+    """Numbers of words, in the order in which they were met, and their values; values of the generation before are taken over."""
+
+    def __init__(self, weight: np.ndarray, old: Known | None = None):
+        self.weight, self.old, self.fresh = weight, old, []
+        self.values = array("d")
+
+    def __missing__(self, w: bytes) -> int:
+        self.fresh.append(w)
+        self[w] = len(self)
+        return len(self) - 1
+
+    def settle(self) -> None:
+        """Values of the words met since the last call, all at once."""
+        old = {} if self.old is None else self.old
+        at = [old.get(w) for w in self.fresh]
+        new = [w for w, k in zip(self.fresh, at, strict=True) if k is None]
+        if new:
+            word, bucket = buckets_of(new)
+            mean = iter((np.bincount(word, self.weight[bucket]) / np.bincount(word)).tolist())
+        self.values.extend([next(mean) if k is None else self.old.values[k] for k in at])
+        self.fresh = []
+
+
 class Model:
     """Bucket vectors E and outputs W, b of the softmax; only their product is needed to score."""
 
     def __init__(self, weight: np.ndarray, bias: float):
-        self.weight, self.bias = weight, bias
-        self.known: dict[bytes, float] = {}
-        self.old: dict[bytes, float] = {}
+        self.weight, self.bias, self.known = weight, bias, Known(weight)
 
     def __getstate__(self):
-        return {"weight": self.weight, "bias": self.bias, "known": {}, "old": {}}
-
-    def word(self, w: bytes) -> float:
-        got = self.old.get(w)
-        if got is None:
-            got = float(self.weight[buckets(w)].mean())
-        if len(self.known) >= REMEMBERED:
-            self.old, self.known = self.known, {}
-        self.known[w] = got
-        return got
+        return {"weight": self.weight, "bias": self.bias, "known": None}
+
+    def all_odds(self, raws: Iterable[bytes]) -> np.ndarray:
+        """Log odds of whole texts, some at a time."""
+        out, held, size = [], [], 0
+        for raw in raws:
+            if self.known is None or len(self.known) >= REMEMBERED and not held:
+                if self.known is not None:
+                    self.known.old = None
+                self.known = Known(self.weight, self.known)
+            ws = words(raw)
+            held.append(np.fromiter(map(self.known.__getitem__, ws), np.int32, len(ws)))
+            size += len(ws)
+            if size >= TOGETHER:
+                out.append(self._worst(held))
+                held, size = [], 0
+        if held:
+            out.append(self._worst(held))
+        return self.bias + np.concatenate(out or [np.empty(0)]) / WINDOW
 
     def odds(self, raw: bytes) -> float:
-        ws, known = words(raw), self.known
-        at = -np.inf
-        for i in places(len(ws)):
-            at = max(at, math.fsum([known[w] if w in known else self.word(w) for w in set(ws[i : i + WINDOW])]))
-        return self.bias + (at / WINDOW if ws else 0.0)
+        return float(self.all_odds([raw])[0])
+
+    def _worst(self, texts: list[np.ndarray]) -> np.ndarray:
+        """The largest sum of distinct words' values in a window, for each text of numbers of words; 0 for one without words.
+
+        Texts are filled up to whole strides, and a window is two of them side by side: a word counts in the first
+        where none before it in the stride equals it, in the second where none in both strides does.
+        """
+        self.known.settle()
+        n = np.array([len(t) for t in texts])
+        strides = np.maximum(1, -(-n // STRIDE))
+        start = np.cumsum(strides) - strides
+        at = np.arange(n.sum()) + np.repeat(start * STRIDE - (np.cumsum(n) - n), n)
+        number, value = np.full(strides.sum() * STRIDE, -1, np.int32), np.zeros(strides.sum() * STRIDE)
+        number[at] = every = np.concatenate(texts)
+        value[at] = np.frombuffer(self.known.values, np.float64)[every] if len(every) else 0.0
+        place = (np.arange(len(number)) % STRIDE).astype(np.int8)
+        alone, new = np.ones(len(number), bool), np.ones(len(number), bool)
+        for d in range(1, min(WINDOW, len(number))):
+            same = number[d:] == number[:-d]
+            new[d:] &= ~(same & (place[d:] >= d - STRIDE))
+            if d < STRIDE:
+                alone[d:] &= ~(same & (place[d:] >= d))
+        total = (value * alone).reshape(-1, STRIDE).sum(1)
+        more = (value * new).reshape(-1, STRIDE).sum(1)
+        single = total[start]
+        total[:-1] += more[1:]
+        total[start + strides - 1] = np.where(strides == 1, single, -np.inf)
+        return np.maximum.reduceat(total, start)
+
+    def scores(self, raws: Iterable[bytes]) -> np.ndarray:
+        return 1 / (1 + np.exp(-np.clip(self.all_odds(raws), -30.0, 30.0)))
 
     def score(self, raw: bytes) -> float:
-        return 1 / (1 + math.exp(-min(30.0, max(-30.0, self.odds(raw)))))
+        return float(self.scores([raw])[0])
 
 
 def train(rows: list[tuple[bytes, int]], steps: int = 40) -> Model:
@@ -104,7 +197,7 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40) -> Model:
         return _train(rows, steps)
     model = _train(rest, steps)
     y = np.array([t for _, t in aside])
-    odds = np.array([model.odds(raw) for raw, _ in aside])
+    odds = model.all_odds(raw for raw, _ in aside)
     order = np.argsort(odds, kind="stable")
     wrong = np.r_[0, np.cumsum(np.where(y[order] == 1, 1, -2))] + 2 * (y == 0).sum()  # with the cut before each place
     z = np.r_[odds[order[0]] - 1, odds[order], odds[order[-1]] + 1]
@@ -129,13 +222,9 @@ def _train(rows: list[tuple[bytes, int]], steps: int, seed: int = 7) -> Model:
             tokens.extend([index.setdefault(w, len(index)) for w in sorted(set(ws[i : i + WINDOW]))])
     tokens, starts, owner = np.array(tokens), np.array(starts, np.int64), np.array(owner, np.int64)
     window = np.repeat(np.arange(len(starts), dtype=np.int32), np.diff(np.append(starts, len(tokens))))
-    flat, lens = array("i"), array("i")
-    for w in index:
-        flat.extend(own := buckets(w))
-        lens.append(len(own))
-    flat, lens = np.array(flat), np.array(lens)
-    grams = len(lens)
-    word = np.repeat(np.arange(grams, dtype=np.int32), lens)
+    grams = len(index)
+    word, flat = buckets_of(list(index))
+    lens = np.bincount(word, minlength=grams)
     often = np.bincount(flat, np.bincount(tokens, minlength=grams)[word], BUCKETS) >= max(RARE[0], RARE[1] * y.sum())
     keep = often[flat]
     flat, word = flat[keep], word[keep]
@@ -176,7 +265,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = held.value
         for batch in batches:
-            out = [m.score(raw.as_py()) for raw in batch.column(1)]
+            out = m.scores(raw.as_py() for raw in batch.column(1))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.float64())], ["doc_id", "score"])
 
     return texts(docs).mapInArrow(run, "doc_id long, score double")
