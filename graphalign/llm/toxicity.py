@@ -73,7 +73,7 @@ def buckets_of(ws: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     crc = np.full(len(first), 0xFFFFFFFF, np.uint32)
     pairs = [np.arange(len(ws)) * BUCKETS + (np.array([zlib.crc32(w) for w in whole], np.int64) & (BUCKETS - 1))]
     for n in range(1, 6):
-        here = np.flatnonzero(owner[: len(owner) - n + 1] == owner[n - 1 :])
+        here = np.flatnonzero(owner[: max(0, len(owner) - n + 1)] == owner[n - 1 :])
         for j in range(4):
             at = first[here + n - 1] + j
             there = at < end[here + n - 1]
@@ -203,7 +203,8 @@ def train(rows: list[tuple[bytes, int]], steps: int = 40) -> Model:
     z = np.r_[odds[order[0]] - 1, odds[order], odds[order[-1]] + 1]
     best = np.flatnonzero(wrong == wrong.min())
     at = best[np.argmax(z[best + 1] - z[best])]  # the widest gap of those
-    return Model(model.weight, model.bias - float(z[at] + z[at + 1]) / 2)
+    # unseen spellings get less than the toxic words learnt from: the cut is nearer to what is not toxic
+    return Model(model.weight, model.bias - float(2 * z[at] + z[at + 1]) / 3)
 
 
 def _train(rows: list[tuple[bytes, int]], steps: int, seed: int = 7) -> Model:

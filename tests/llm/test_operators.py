@@ -476,6 +476,20 @@ def test_likeness_by_descent_equals_the_bag_of_leaves():
         assert near >= (2 * common_bytes / total if total else 1) - 0.1
 
 
+def test_toxicity_works_words_together_as_one_by_one(monkeypatch):
+    ws = [b"", b"a", b"ab", b"idiot", "\u00e9\u4e2dx\U0001f600".encode(), b"\xff\xfeabc", b"x" * 5_000]
+    for some in (ws, *([w] for w in ws), []):
+        word, bucket = toxicity.buckets_of(some)
+        assert [bucket[word == k].tolist() for k in range(len(some))] == [toxicity.buckets(w) for w in some]
+    model = toxicity.Model(np.random.default_rng(4).normal(size=toxicity.BUCKETS), 0.1)
+    raws = [b"", b" . ", *(b" ".join(ws[1:] * k) for k in range(5)), b"q " * 40, *(f"w{k} w{k % 7}".encode() for k in range(50))]
+    want = [model.odds(r) for r in raws]
+    for remembered, together in ((10, 5), (10, 1_000), (1_000, 7)):
+        monkeypatch.setattr(toxicity, "REMEMBERED", remembered)
+        monkeypatch.setattr(toxicity, "TOGETHER", together)
+        assert toxicity.Model(model.weight, 0.1).all_odds(raws).tolist() == pytest.approx(want)
+
+
 def test_toxicity_equals_plain_windows_and_separates_given_rows(spark):
     rng = np.random.default_rng(1)
     model = toxicity.Model(rng.normal(size=toxicity.BUCKETS), -0.3)
