@@ -267,3 +267,22 @@ def times(y: DataFrame, m: np.ndarray) -> DataFrame:
 
 
 rotated = times
+
+
+def vector_sums(rows: DataFrame, key: str, most: int = 65_536) -> DataFrame:
+    """key, n, vec: the sum of the vectors of each key by a grouped Arrow function.
+
+    Keys with more than most rows are summed in pieces first, so no task holds more of them at
+    once.  Rows with a null key or vector are left out.
+    """
+
+    @F.pandas_udf("array<double>")
+    def total(v: pd.Series) -> list:
+        return np.stack(v.to_numpy()).sum(0).tolist()
+
+    with_count = rows.where(F.col(key).isNotNull() & F.col("vec").isNotNull()).select(key, F.concat(F.col("vec").cast("array<double>"), F.array(F.lit(1.0))).alias("vec"))
+    size = with_count.groupBy(key).agg(F.ceil(F.count("*") / most).cast("int").alias("pieces"))
+    piece = F.pmod(F.xxhash64("vec"), F.col("pieces")).cast("int").alias("piece")
+    parts = with_count.join(size, key).select(key, "vec", piece).groupBy(key, "piece").agg(total("vec").alias("vec"))
+    whole = parts.groupBy(key).agg(total("vec").alias("vec"))
+    return whole.select(key, F.element_at("vec", -1).cast("long").alias("n"), F.slice("vec", F.lit(1), F.size("vec") - 1).alias("vec"))

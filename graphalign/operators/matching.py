@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from ..session import checkpointed, forget
 
 FINISH = 200_000  # active edges that one task may finish
+EXACT = 8_000  # vertices of a component that one task may match exactly
 
 
 def pointers(edges: DataFrame, by: str) -> DataFrame:
@@ -150,3 +151,46 @@ def exact(edges: list[tuple[int, int, float]]) -> tuple[float, list[tuple[int, i
         weight[u, v] = max(w, weight.get((u, v), w))
     pairs = [p for p in pairs if weight[p] > 0]
     return sum(weight[p] for p in pairs), pairs
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """node, c: the smallest node of its component; vertex u is node 2u, vertex v is node 2v + 1.
+
+    Every round takes the smallest label next door and then that label's own label, so the number
+    of rounds grows with the logarithm of a path, and labels that many nodes have are dealt to several tasks.
+    """
+    from .skew import split_join
+
+    ends = edges.where("u is not null and v is not null").select((2 * F.col("u")).alias("p"), (2 * F.col("v") + 1).alias("q")).distinct()
+    both = checkpointed(ends.select(F.explode(F.array(F.struct(F.col("p").alias("node"), F.col("q").alias("to")), F.struct(F.col("q").alias("node"), F.col("p").alias("to")))).alias("x")).select("x.node", "x.to"))
+    labels = checkpointed(both.groupBy("node").agg(F.min("to").alias("c")).select("node", F.least("node", "c").alias("c")))
+    while True:
+        near = both.join(labels.toDF("to", "m"), "to").groupBy("node").agg(F.min("m").alias("m"))
+        low = checkpointed(labels.join(near, "node").select("node", F.least("c", "m").alias("c")))
+        new = checkpointed(split_join(low, low.toDF("c", "root"), "c").select("node", F.col("root").alias("c")))
+        moved = new.join(labels.toDF("node", "old"), "node").where("c <> old").limit(1).count()
+        forget(labels, low)
+        labels = new
+        if not moved:
+            forget(both)
+            return labels
+
+
+def exact_matching(edges: DataFrame, most: int = EXACT) -> DataFrame:
+    """c, u, v, w, of a maximum-weight matching, each connected component in a task of its own.
+
+    Of equal edges the heaviest counts; a component of more than most vertices is refused.  Rows
+    with a null end or weight are left out.
+    """
+    parts = components(edges)
+    largest = parts.groupBy("c").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    if largest > most:
+        raise ValueError(f"a component has {largest} vertices, more than the {most} that one task may match")
+
+    def run(p: pd.DataFrame) -> pd.DataFrame:
+        weight = p.groupby(["u", "v"])["w"].max()
+        pairs = exact([(u, v, w) for (u, v), w in weight.items()])[1]
+        return pd.DataFrame([(p["c"].iloc[0], u, v, weight[u, v]) for u, v in pairs], columns=["c", "u", "v", "w"])
+
+    rows = edges.where("v is not null and w is not null").select("u", "v", "w", (2 * F.col("u")).alias("node")).join(parts, "node")
+    return rows.select("c", "u", "v", "w").groupBy("c").applyInPandas(run, "c long, u long, v long, w double")

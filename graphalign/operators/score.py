@@ -83,18 +83,12 @@ def improvement(new: float, old: float) -> float:
 
 
 def approximation(cand: DataFrame) -> DataFrame:
-    """greedy, exact, ratio: weights of the half-approximate and the exact matching; one task, for a few thousand vertices."""
-    import pandas as pd
+    """greedy, exact, ratio: weights of the half-approximate and the exact matching, the exact one by connected component."""
+    from .matching import dominant, exact_matching
 
-    from .matching import exact, greedy
-
-    def run(p: pd.DataFrame) -> pd.DataFrame:
-        p = p.sort_values("eid", kind="stable")
-        got = sum(p["w"].iloc[greedy(p["eid"].tolist(), p["u"].tolist(), p["v"].tolist(), p["w"].tolist())])
-        best = exact(list(zip(p["u"], p["v"], p["w"], strict=True)))[0]
-        return pd.DataFrame({"greedy": [got], "exact": [best], "ratio": [got / best if best else 1.0]})
-
-    return cand.select("eid", "u", "v", "w").groupBy(F.lit(0).alias("k")).applyInPandas(run, "greedy double, exact double, ratio double")
+    one = dominant(cand.select("eid", "u", "v", "w")).agg(F.coalesce(F.sum("w"), F.lit(0.0)).alias("greedy"))
+    both = one.join(exact_matching(cand).agg(F.coalesce(F.sum("w"), F.lit(0.0)).alias("exact")))
+    return both.select("greedy", "exact", F.when(F.col("exact") > 0, F.col("greedy") / F.col("exact")).otherwise(1.0).alias("ratio"))
 
 
 def approx_ratio(edges: list[tuple[int, int, float]]) -> float:

@@ -158,6 +158,15 @@ def from_prior(pairs: DataFrame, weight: float = 1.0) -> DataFrame:
     return pairs.select(F.col("u").cast("long").alias("u"), F.col("v").cast("long").alias("v"), F.lit(float(weight)).alias("sim")).distinct()
 
 
+def weighed_by_name(pairs: DataFrame, names_a: DataFrame, names_b: DataFrame) -> DataFrame:
+    """Known pairs (u, v) with a prior weight from the ends' names (id, name): 1 less the edits a letter; 1 for two empty
+    names, 0 where a name is null or missing."""
+    both = pairs.select("u", "v").distinct().join(names_a.toDF("u", "a"), "u", "left").join(names_b.toDF("v", "b"), "v", "left")
+    longest = F.greatest(F.length("a"), F.length("b"))
+    alike = F.when(longest > 0, 1 - F.levenshtein("a", "b") / longest).when(longest == 0, 1.0).otherwise(0.0)
+    return both.select("u", "v", F.when(F.col("a").isNull() | F.col("b").isNull(), 0.0).otherwise(alike).alias("sim"))
+
+
 def merged(a: DataFrame, b: DataFrame) -> DataFrame:
     """Candidates of either, with the better weight."""
     return a.select("u", "v", "sim").union(b.select("u", "v", "sim")).groupBy("u", "v").agg(F.max("sim").alias("sim"))

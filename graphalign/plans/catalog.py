@@ -500,6 +500,40 @@ def partition_work(s, d):
     return out
 
 
+def label_centroids(s, d):
+    """Mean vector of each label, a row for each place in it."""
+    sums = embed.vector_sums(S.vectors(s, d).join(S.table(s, d, "embeddings", "vec_id", "label").withColumnRenamed("vec_id", "id"), "id"), "label")
+    return sums.select("label", "n", F.posexplode("vec").alias("place", "x")).select("label", "place", "n", F.round(F.col("x") / F.col("n"), 6).alias("mean"))
+
+
+def name_weights(s, d):
+    """Prior weights of the pairs that G3 joins, from the suppliers' names."""
+    names = S.table(s, d, "supplier", "s_suppkey", "s_name")
+    pairs = S.supp_cosupply(s, d).toDF("u", "v")
+    return sparsify.weighed_by_name(pairs, names, names).select("u", "v", F.round("sim", 6).alias("sim"))
+
+
+def label_profile(s, d):
+    """Each vertex of G1: labels among its neighbours, and those that it has more than once with their numbers, as a map."""
+    labels = S.table(s, d, "embeddings", "vec_id", "label").toDF("n", "label")
+    each = S.symmetric(S.emb_knn(s, d)).join(labels, "n").groupBy("x", "label").agg(F.count("*").alias("c"))
+    maps = each.groupBy("x").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("label", "c")))).alias("m"))
+    often = F.map_entries(F.map_filter("m", lambda k, c: c > 1))
+    return maps.select("x", F.size("m").alias("labels"), F.array_join(F.transform(often, lambda e: F.concat_ws(":", e["key"], e["value"])), ",").alias("often"))
+
+
+def accuracy_by_region(s, d):
+    """G3 against a noisy copy: how many suppliers of each region are mapped rightly."""
+    a = checkpointed(S.supp_cosupply(s, d))
+    v = checkpointed(alignment.vertices_of(a))
+    n = (v.agg(F.max("id")).first()[0] or 0) + 1
+    b = checkpointed(S.permuted(S.thinned(a, NOISE), n))
+    m = alignment.align(a, b, alignment.AlignConfig(embedding="propagated"), v, v.select(_moved(n).alias("id"))).mapping
+    right = v.select(F.col("id").alias("u"), _moved(n).alias("v")).join(m.select("u", "v", F.lit(1).alias("ok")), ["u", "v"], "left")
+    region = S.table(s, d, "supplier", "s_suppkey", "s_nationkey").join(F.broadcast(S.table(s, d, "nation", "n_nationkey", "n_regionkey")), F.col("s_nationkey") == F.col("n_nationkey"), "left")
+    return right.join(region, F.col("u") == F.col("s_suppkey"), "left").groupBy(F.col("n_regionkey").alias("region")).agg(F.count("*").alias("n"), F.count("ok").alias("right"))
+
+
 def degree_grouping_sets(s, d):
     b = skew.bins(S.degrees(S.supp_cosupply(s, d)))
     return b.groupingSets([["width"], ["lanes"], []], "width", "lanes").agg(F.count("*").alias("n"), F.max("degree").alias("most"))
@@ -572,6 +606,6 @@ QUERIES = GRAPHS | {
         overlap_pairs, overlap_row_degree, top_overlap_edges, bp_bound, bp_strength, bp_strength_unfused, read_volume, problem_size, other_max_row, other_max_col, bp_iter1, bp_pair_update, bp_iter3, bp_history, running_best, score_pivot, round_y_z,
         match_dominant, match_dominant_rounds, match_frontier, match_phase1, objective, degree_bins, lane_utilisation, baseline_nearest, baseline_nearest_matched, half_approx_ratio, align_given, align_given_tables, align_end_to_end, align_complete, align_unequal, align_temporal, align_vs_baseline,
         ncv_gs3, is_matching, node_accuracy, candidate_recall, neighbourhood_consistency, accuracy_by_label, accuracy_rollup, conserved_edges, lost_edges, unmatched_vertices,
-        degree_cube, degree_grouping_sets, partition_work, degree_quantiles, adjacency_lists, distinct_neighbours, rank_variants, cosine_pairs, line_shingles, href_extract, props_json, event_interval_pairs, event_asof, turn_graph, events_tumbling, events_sliding, events_session,
+        label_centroids, label_profile, name_weights, accuracy_by_region, degree_cube, degree_grouping_sets, partition_work, degree_quantiles, adjacency_lists, distinct_neighbours, rank_variants, cosine_pairs, line_shingles, href_extract, props_json, event_interval_pairs, event_asof, turn_graph, events_tumbling, events_sliding, events_session,
     )
 }

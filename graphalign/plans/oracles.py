@@ -220,6 +220,9 @@ SELECT u, round(sum(n_both)::DOUBLE / count(*), 9) AS mnc FROM z GROUP BY u""",
     "distinct_neighbours": "SELECT l_suppkey, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY 1",
     "rank_variants": f"WITH {base()} SELECT eid, row_number() OVER (PARTITION BY u ORDER BY w DESC, v) AS rn, rank() OVER (PARTITION BY u ORDER BY w DESC) AS rk, dense_rank() OVER (PARTITION BY u ORDER BY w DESC) AS dr, ntile(3) OVER (PARTITION BY u ORDER BY w DESC, v) AS nt FROM cand",
     "cosine_pairs": f"WITH {base()} SELECT u, v, s AS sim FROM cand JOIN raw USING (u, v)",
+    "label_centroids": "SELECT label, place::INTEGER AS place, count(*) AS n, round(avg(x), 6) AS mean FROM (SELECT label, unnest(embedding::DOUBLE[]) AS x, unnest(range(len(embedding))) AS place FROM embeddings) GROUP BY label, place",
+    "label_profile": f"WITH {VEC}, {SIM}, {EDGE}, c AS (SELECT x, label, count(*) AS c FROM (SELECT src AS x, dst AS n FROM ea UNION ALL SELECT dst, src FROM ea) JOIN embeddings ON vec_id = n GROUP BY x, label) SELECT x, count(*)::INTEGER AS labels, coalesce(string_agg(label || ':' || c, ',' ORDER BY label) FILTER (WHERE c > 1), '') AS often FROM c GROUP BY x",
+    "name_weights": f"WITH {SUPP} SELECT src AS u, dst AS v, round(1 - levenshtein(a.s_name, b.s_name)::DOUBLE / greatest(length(a.s_name), length(b.s_name)), 6) AS sim FROM g JOIN supplier a ON a.s_suppkey = src JOIN supplier b ON b.s_suppkey = dst",
     "line_shingles": f"SELECT line, count(DISTINCT doc_id) AS docs FROM ({LINES}) GROUP BY line HAVING count(DISTINCT doc_id) > 1",
     "href_extract": f"SELECT page_id, count(*) AS links, count(DISTINCT href) AS targets FROM ({HREF}) GROUP BY 1",
     "props_json": "SELECT event_type, sum(k)::BIGINT AS total, count(k) AS n FROM (SELECT event_type, (props::JSON->>'k')::INT AS k FROM events) GROUP BY 1",

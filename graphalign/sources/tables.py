@@ -33,6 +33,11 @@ def write_mapping(df: DataFrame, path: str, parts: int = 16) -> None:
     df.withColumn("part", F.pmod("u", F.lit(parts))).write.mode("overwrite").partitionBy("part").parquet(path)
 
 
+def write_history(spark: SparkSession, history: list[tuple], path: str) -> None:
+    """The trajectory of message passing: a row for each iteration and side."""
+    spark.createDataFrame(history, "iteration int, side string, weight double, overlaps long, objective double").coalesce(1).write.mode("overwrite").parquet(path)
+
+
 def canonical(edges: DataFrame) -> DataFrame:
     """Undirected simple edges: src < dst, no loops, none twice, no null ids."""
     return edges.where("src is not null and dst is not null and src <> dst").select(F.least("src", "dst").cast("long").alias("src"), F.greatest("src", "dst").cast("long").alias("dst")).distinct()

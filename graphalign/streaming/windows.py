@@ -66,3 +66,35 @@ def live_conserved(edges: DataFrame, mapping: DataFrame, b: DataFrame) -> DataFr
 def realigned(stream: DataFrame, step: Callable[[DataFrame, int], None], checkpoint: str):
     """Calls step with each micro-batch, in order; step may align it with the batch before, starting from its mapping."""
     return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def realignment(folder: str, cfg=None) -> Callable[[DataFrame, int], None]:
+    """A step for realigned(): aligns the edges (src, dst) of each micro-batch with those of the batch before.
+
+    Under folder, which all executors must share, edges/k holds the batch and mapping/k the map
+    from batch k - 1 to k.  The map before is put among the candidates (a warm start) where both ends
+    are still there.  A batch that is run again reads and writes the same folders.
+    """
+
+    def step(batch: DataFrame, k: int) -> None:
+        from ..plans import alignment
+        from ..sources.tables import canonical
+
+        read = batch.sparkSession.read.parquet
+        canonical(batch).write.mode("overwrite").parquet(f"{folder}/edges/{k}")
+        if k == 0:
+            return
+        a, b = read(f"{folder}/edges/{k - 1}"), read(f"{folder}/edges/{k}")
+        va, vb = alignment.vertices_of(a), alignment.vertices_of(b)
+        prior = None
+        if k > 1:
+            prior = read(f"{folder}/mapping/{k - 1}").join(va.toDF("u"), "u", "left_semi").join(vb.toDF("v"), "v", "left_semi")
+        alignment.align(a, b, cfg, va, vb, prior=prior).mapping.write.mode("overwrite").parquet(f"{folder}/mapping/{k}")
+
+    return step
+
+
+def late_rows(query) -> int:
+    """Rows that a stream's state operators have dropped behind the watermark; a window's rows are counted after each
+    task has summed its own."""
+    return sum(s.numRowsDroppedByWatermark for p in query.recentProgress for s in p.stateOperators)

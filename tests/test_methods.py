@@ -261,6 +261,34 @@ def test_exact_matching_against_all_subsets(spark):
     assert got.exact == pytest.approx(best) and 0.5 <= got.ratio <= 1
 
 
+def test_exact_matching_by_component(spark):
+    rng = random.Random(15)
+    chain = [(i, i, 1.0 + i % 3) for i in range(30)] + [(i + 1, i, 2.0) for i in range(30)]
+    apart = [(100 + 5 * c + i, 100 + 4 * c + j, rng.choice([0.5, 1.0, 2.0])) for c in range(8) for i in range(4) for j in range(4) if rng.random() < 0.6]
+    rows = chain + apart + apart[:3]
+    df = spark.createDataFrame(rows, "u long, v long, w double").union(spark.createDataFrame([(None, 1, 9.0), (1, None, 9.0)], "u long, v long, w double"))
+    root = {r.node: r.c for r in matching.components(df).collect()}
+    assert {root[2 * u] for u, _, _ in chain} == {0} and all(root[2 * u] == root[2 * v + 1] for u, v, _ in rows)
+    got = matching.exact_matching(df).collect()
+    assert sum(r.w for r in got) == pytest.approx(matching.exact(rows)[0])
+    assert len({r.u for r in got}) == len(got) == len({r.v for r in got})
+    with pytest.raises(ValueError):
+        matching.exact_matching(df, most=10)
+    assert score.approximation(spark.createDataFrame([], "eid long, u long, v long, w double")).first().ratio == 1.0
+
+
+def test_vector_sums_and_names(spark):
+    rows = [(k % 3 if k < 50 else None, [float(k), 1.0]) for k in range(60)] + [(0, None)]
+    df = spark.createDataFrame(rows, "k int, vec array<double>")
+    want = {k: (len(x), [float(sum(x)), float(len(x))]) for k in range(3) for x in [[i for i in range(50) if i % 3 == k]]}
+    for most in (4, 1_000):
+        assert {r.k: (r.n, r.vec) for r in embed.vector_sums(df, "k", most).collect()} == want
+    names = spark.createDataFrame([(1, "abcd"), (2, "abxd"), (3, ""), (4, None)], "id long, name string")
+    pairs = spark.createDataFrame([(1, 2), (1, 1), (3, 3), (1, 3), (1, 4), (1, 9)], "u long, v long")
+    got = {(r.u, r.v): r.sim for r in sparsify.weighed_by_name(pairs, names, names).collect()}
+    assert got == {(1, 2): 0.75, (1, 1): 1.0, (3, 3): 1.0, (1, 3): 0.0, (1, 4): 0.0, (1, 9): 0.0}
+
+
 def test_rounds_point_anew_only_where_an_edge_was_lost(spark):
     rng = random.Random(12)
     seen = {(rng.randrange(40), rng.randrange(40)): rng.random() for _ in range(300)}

@@ -1,6 +1,7 @@
 """SQL functions and table functions, readers and sinks."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from graphalign.functions import sqlapi
 from graphalign.sources import tables as S
@@ -26,6 +27,18 @@ def test_readers_and_sinks(spark, tmp_path):
     m = spark.createDataFrame([(i, i, i, 1.0) for i in range(40)], "eid long, u long, v long, w double")
     S.write_mapping(m, str(tmp_path / "m"), 4)
     assert spark.read.parquet(str(tmp_path / "m")).where("part = 1").count() == 10
+    S.write_history(spark, [(1, "y", 2.0, 3, 8.0)], str(tmp_path / "h"))
+    assert spark.read.parquet(str(tmp_path / "h")).first().objective == 8.0
+
+
+def test_bucketed_tables_meet_without_a_shuffle(spark):
+    try:
+        a, b = (S.write_bucketed(spark.range(1_000).select(F.col("id").alias("e"), F.lit(k).alias(f"x{k}")), f"bucketed_{k}", "e", 4) for k in (1, 2))
+        both = a.hint("merge").join(b, "e")
+        assert both.count() == 1_000 and "Exchange" not in both._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for k in (1, 2):
+            spark.sql(f"DROP TABLE IF EXISTS bucketed_{k}")
 
 
 def test_every_query_has_a_stable_schema(spark, smallest):
