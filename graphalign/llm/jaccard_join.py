@@ -39,7 +39,7 @@ TRIPLES = 1024  # documents from which a token is used in threes
 FAMILY = 64  # nodes of a large family that one task compares with all of that family
 SALTS = 16  # parts of the signatures of frequent tokens
 BITS = 1 << 22  # of the filter that picks the texts to read again
-MAP, DENSE = 32, 700  # longs of the bit map of a set of up to DENSE tokens; twice as many for each doubling beyond
+MAP, DENSE = 16, 700  # longs of the bit map of a set of up to DENSE tokens; twice as many for each doubling beyond
 SHARED = "((4 * (na + nb) + 8) div 9)"  # tokens that linked sets of na and nb share at least
 
 
@@ -198,10 +198,10 @@ def profile(docs: DataFrame, common, triples: int = TRIPLES) -> DataFrame:
 
 
 def _starred(rows: DataFrame, *by: str) -> DataFrame:
-    """Rows that share by with another node, with the smallest node (lo) and the one before (prev)."""
+    """Rows that share by with another node, with the smallest node (lo), the one before (prev) and the number of rows (size)."""
     every = W.partitionBy(*by)
     ahead = every.orderBy("node")
-    return rows.withColumn("lo", F.first("node").over(ahead)).withColumn("prev", F.lag("node").over(ahead)).withColumn("lo_n", F.first("n").over(ahead)).withColumn("prev_n", F.lag("n").over(ahead)).withColumn("hi", F.max("node").over(every)).where("lo <> hi")
+    return rows.withColumn("lo", F.first("node").over(ahead)).withColumn("prev", F.lag("node").over(ahead)).withColumn("lo_n", F.first("n").over(ahead)).withColumn("prev_n", F.lag("n").over(ahead)).withColumn("hi", F.max("node").over(every)).withColumn("size", F.count("*").over(every)).where("lo <> hi")
 
 
 def _pairs(starred: DataFrame) -> DataFrame:
@@ -248,13 +248,17 @@ def _near(x: str, y: str) -> str:
     return f"if(size(m{x}) = {MAP} and size(m{y}) = {MAP}, {room(x, y, short)}, {room(x, y, long)})"
 
 
-def links(docs: DataFrame, pairs: DataFrame, maps: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
-    """Pairs whose sets have 100 * intersection >= 80 * union: those that bit maps cannot rule out are compared on their whole sets."""
+def likely(pairs: DataFrame, maps: DataFrame) -> DataFrame:
+    """a, b, na, nb of the pairs that bit maps cannot rule out."""
     side = lambda k: maps.toDF(k, f"n{k}", f"m{k}")
-    likely = scratch.put(pairs.join(side("a"), "a").join(side("b"), "b").where(_near("a", "b")).select("a", "b", "na", "nb"), f"{name}-likely")
-    sets = _sets(docs, likely, reps, scratch, name)
+    return pairs.join(side("a"), "a").join(side("b"), "b").where(_near("a", "b")).select("a", "b", "na", "nb")
+
+
+def links(docs: DataFrame, some: DataFrame, reps: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+    """Those of a, b, na, nb (a stored table) whose sets have 100 * intersection >= 80 * union, compared on their whole sets."""
+    sets = _sets(docs, some, reps, scratch, name)
     both = F.size(F.array_intersect("sa", "sb"))
-    met = likely.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
+    met = some.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
     return scratch.put(met.where(100 * both >= 80 * (F.col("na") + F.col("nb") - both)).select("a", "b"), f"{name}-links")
 
 
@@ -276,31 +280,32 @@ def classified(docs: DataFrame, least: int = LOCAL_LEAST, triples: int = TRIPLES
     joint = base.select("node", "n", F.explode("joint").alias("sig"), F.pmod(F.col("node"), F.lit(SALTS)).alias("salt"))
     met = scratch.put(_starred(single, "sig"), "met")
     # frequent tokens: stars within each part, then among the parts' smallest
-    by_part = joint.groupBy("sig", "salt").agg(F.min(F.struct("node", "n")).alias("lo"), F.max("node").alias("hi"))
-    spans = by_part.groupBy("sig").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).where("lo.node <> hi")
-    stars = joint.select("sig", "node", "n").join(spans.select("sig", "lo.node", "lo.n").toDF("sig", "lo", "lo_n"), "sig")
-    met2 = scratch.put(stars.select("sig", "node", "n", "lo", "lo_n"), "met-joint")
+    by_part = joint.groupBy("sig", "salt").agg(F.min(F.struct("node", "n")).alias("lo"), F.max("node").alias("hi"), F.count("*").alias("size"))
+    spans = by_part.groupBy("sig").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("size").alias("size")).where("lo.node <> hi")
+    stars = joint.select("sig", "node", "n").join(spans.select("sig", "lo.node", "lo.n", "size").toDF("sig", "lo", "lo_n", "size"), "sig")
+    met2 = scratch.put(stars.select("sig", "node", "n", "lo", "lo_n", "size"), "met-joint")
     star2 = met2.select(F.col("lo").alias("a"), F.col("node").alias("b"), F.col("lo_n").alias("na"), F.col("n").alias("nb"))
     pairs = scratch.put(_pairs(met).unionByName(_fitting(star2)).distinct(), "pairs")
     maps = scratch.put(base.where("single is not null").groupBy("node").agg(F.first("n").alias("n"), F.first("bits").alias("bits")), "maps")
-    linked = links(docs, pairs, maps, reps, scratch, "first")
+    linked = links(docs, scratch.put(likely(pairs, maps), "first-likely"), reps, scratch, "first")
     roots = components(linked, scratch, "first-cc")
 
     # Nodes that meet in a signature also share its smallest node, so that node's family holds all
-    # pairs.  Where a family still has several components, those are compared in full: first by
-    # bit maps in the join itself, which lets only promising pairs out.
-    member = met.select("lo", "node").unionByName(met2.select("lo", "node")).distinct()
+    # pairs.  Star and chain are all pairs of up to three rows, a star alone those of two, so
+    # only larger groups have pairs left.  Where their family still has several components, those are
+    # compared in full: first by bit maps in the join itself, which lets only promising pairs out.
+    member = met.where("size > 3").select("lo", "node").unionByName(met2.where("size > 2").select("lo", "node")).distinct()
     rows = member.join(roots, "node", "left").select("lo", "node", F.coalesce("root", "node").alias("root"))
     mixed = rows.groupBy("lo").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1").select("lo")
-    left = scratch.put(rows.join(mixed, "lo", "left_semi").join(maps, "node").select("lo", "node", "root", "n", "bits"), "mixed")
+    left = rows.join(mixed, "lo", "left_semi")
     pieces = left.groupBy("lo").agg(F.ceil(F.count("*") / FAMILY).cast("int").alias("pieces"))
-    dealt = left.join(pieces, "lo")
+    dealt = scratch.put(left.join(pieces, "lo").join(maps, "node").select("lo", "node", "root", "n", "bits", "pieces"), "mixed")
     one = dealt.withColumn("piece", F.pmod(F.xxhash64("node"), F.col("pieces")).cast("int")).select("lo", "piece", "node", "root", "n", "bits").toDF("lo", "piece", "a", "ra", "na", "ma")
     other = dealt.withColumn("piece", F.explode(F.sequence(F.lit(0), F.col("pieces") - 1))).select("lo", "piece", "node", "root", "n", "bits").toDF("lo", "piece", "b", "rb", "nb", "mb")
     cross = one.join(other, ["lo", "piece"]).where(f"a < b and ra <> rb and 5 * least(na, nb) >= 4 * greatest(na, nb) and {_near('a', 'b')}")
-    rest = scratch.put(_fitting(cross).join(pairs, ["a", "b"], "left_anti"), "rest")
+    rest = scratch.put(cross.select("a", "b", "na", "nb").distinct().join(pairs, ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
-        more = links(docs, rest, maps, reps, scratch, "rest")
+        more = links(docs, rest, reps, scratch, "rest")
         if not more.isEmpty():
             roots = components(linked.unionByName(more), scratch, "all-cc")
 
