@@ -49,3 +49,21 @@ def test_every_query_has_a_stable_schema(spark, smallest):
     for name in ("graph_page_shared_link", "graph_nation_trade", "events_session", "degree_cube", "prior_candidates"):
         df = QUERIES[name](spark, smallest)
         assert len(set(df.columns)) == len(df.columns) and df.count() >= 0
+
+
+def test_grouping_sets_equal_their_sql(spark, tmp_path):
+    """On a graph with edges, and on one without any, of which SQL still gives the whole's row."""
+    import duckdb
+
+    from graphalign.plans.catalog import QUERIES
+    from graphalign.plans.oracles import SQL
+
+    for name, common in (("edges", 30), ("none", 3)):
+        rows = [(o, p) for o in range(common) for p in range(4)] + [(o, 9) for o in range(common - 1)]
+        spark.createDataFrame(rows, "l_orderkey long, l_suppkey long").write.parquet(str(tmp_path / name / "lineitem.parquet"))
+        db = duckdb.connect()
+        db.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path / name}/lineitem.parquet/*.parquet'")
+        for query in ("degree_cube", "degree_grouping_sets"):
+            want = [tuple(r) for r in db.execute(SQL[query]).fetchall()]
+            got = [tuple(r) for r in QUERIES[query](spark, str(tmp_path / name)).collect()]
+            assert sorted(got, key=str) == sorted(want, key=str) and len(got) > (name == "edges")
