@@ -4,9 +4,10 @@ Two views of a document: its content (shapes and endings of its words, words rep
 shares of kinds of characters, lines, lengths) and the page's metadata (the columns language,
 source and number of characters; nothing of the text).  Each view has a logistic classifier.  In
 every round each classifier gives the other those of all unlabelled documents that it is most
-sure of, with its own verdict as label.  At the end both are calibrated on labelled rows kept
-aside, and the sum of their calibrated log-odds, weighted by how well each does there, scores
-all documents.
+sure of, with its own verdict as label.  At the end both are calibrated on what classifiers
+without them say of each fifth of the labelled rows, and the sum of their calibrated log-odds,
+weighted by how well each tells the classes apart there, scores all documents.  Log-odds are
+bounded before that by the number of labelled rows of the rarer class.
 
 Features are made once and written to the shared folder as half-precision numbers; rounds and
 scores read those.
@@ -39,6 +40,7 @@ ROUNDS = 4
 SHARED = 150  # documents of each class that one view gives the other in a round, of all unlabelled ones
 SURE = 0.95
 HELD = 5
+FOLDS = 5
 REMEMBERED = 100_000
 
 _SHAPE = bytes(65 if 65 <= b <= 90 else 97 if 97 <= b <= 122 or b > 127 else 57 if 48 <= b <= 57 else b for b in range(256))
@@ -136,11 +138,11 @@ def calibrate(z: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 
 
 class CoTrained:
-    def __init__(self, content: np.ndarray, metadata: np.ndarray, scale: list[tuple[float, float]], weight: tuple[float, float], prior: float = 0.0):
-        self.w, self.scale, self.weight, self.prior = (content, metadata), scale, weight, prior
+    def __init__(self, content: np.ndarray, metadata: np.ndarray, scale: list[tuple[float, float]], weight: tuple[float, float], prior: float = 0.0, most: float = np.inf):
+        self.w, self.scale, self.weight, self.prior, self.most = (content, metadata), scale, weight, prior, most
 
     def log_odds(self, views: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        each = [a * logit(x, w) + b for x, w, (a, b) in zip(views, self.w, self.scale, strict=True)]
+        each = [a * np.clip(logit(x, w), -self.most, self.most) + b for x, w, (a, b) in zip(views, self.w, self.scale, strict=True)]
         return each[0], each[1], self.prior + self.weight[0] * each[0] + self.weight[1] * each[1]
 
 
@@ -155,19 +157,29 @@ def co_train(labelled: tuple[np.ndarray, np.ndarray], y: np.ndarray, surest: Cal
     if len(y) == 0 or y.min() == y.max():
         share = float(y.mean()) if len(y) else 0.5
         return CoTrained(np.zeros(CONTENT + 1), np.zeros(META + 1), [(0.0, 0.0)] * 2, (0.0, 0.0), float(np.log((share + 1e-3) / (1 - share + 1e-3))))
-    aside = np.arange(len(y)) % 5 == 0
-    pools = [(x[~aside], y[~aside]) for x in labelled]
-    ws = [fit(*pools[0]), fit(*pools[1])]
+    pools = [(x, y) for x in labelled]
+    ws = [fit(*p) for p in pools]
     for _ in range(ROUNDS):
         given = surest(ws)
         for v in (0, 1):
             both, verdict = given[1 - v]
             pools[v] = np.vstack([pools[v][0], both[v]]), np.concatenate([pools[v][1], verdict])
             ws[v] = fit(*pools[v], w=ws[v], steps=60)
-    zs = [logit(x[aside], w) for x, w in zip(labelled, ws, strict=True)]
-    scale = [calibrate(z, y[aside]) for z in zs]
-    right = [max(0.0, ((z * a + b > 0) == (y[aside] == 1)).mean() - 0.5) + 1e-6 for z, (a, b) in zip(zs, scale, strict=True)]
-    return CoTrained(ws[0], ws[1], scale, (2 * right[0] / sum(right), 2 * right[1] / sum(right)))
+    fold = np.empty(len(y), int)
+    for k in (0, 1):
+        fold[y == k] = np.arange((y == k).sum()) % FOLDS
+    most = float(np.log1p(min((y == 0).sum(), (y == 1).sum())))  # so few rows tell no larger odds
+    scale, right = [], []
+    for x, (px, py) in zip(labelled, pools, strict=True):
+        z = np.empty(len(y))
+        for k in range(FOLDS):
+            z[fold == k] = logit(x[fold == k], fit(*(np.concatenate([v[: len(y)][fold != k], v[len(y) :]]) for v in (px, py))))
+        a, b = calibrate(np.clip(z, -most, most), y)
+        scale.append((a, b))
+        # the mean over both classes: a view that calls every document good is right as often as there are good ones, and tells nothing
+        good = np.clip(z, -most, most) * a + b > 0
+        right.append(max(0.0, (good[y == 1].mean() + (~good)[y == 0].mean()) / 2 - 0.5) + 1e-6)
+    return CoTrained(ws[0], ws[1], scale, (2 * right[0] / sum(right), 2 * right[1] / sum(right)), most=most)
 
 
 def views(docs: DataFrame) -> DataFrame:
